@@ -4,6 +4,8 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
+from latentjoin.llm import quality_rules
+
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
@@ -26,5 +28,29 @@ def op3_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     return read_documents(spark, folder, bases)
 
 
-QUERIES = {"op1_byte_bpe": op1_byte_bpe, "op3_token_files": op3_token_files}
-ORACLE_SQL: dict[str, str] = {}
+def op2_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality_rules.apply_rules(_table(spark, sf_dir, "documents"), ["doc_id"])
+
+
+def op7_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from pyspark.sql import functions as F
+
+    from latentjoin.llm.mixing import mix, word_count
+
+    return mix(_table(spark, sf_dir, "documents"), word_count(F.col("text"))).select("doc_id", "size", "source_size", "target", "taken", "copies")
+
+
+def op10_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from latentjoin.llm.licenses import scan
+
+    return scan(_table(spark, sf_dir, "documents"), ["doc_id"])
+
+
+QUERIES = {
+    "op1_byte_bpe": op1_byte_bpe,
+    "op2_quality_rules": op2_quality_rules,
+    "op3_token_files": op3_token_files,
+    "op7_source_mixing": op7_source_mixing,
+    "op10_license_scan": op10_license_scan,
+}
+ORACLE_SQL: dict[str, str] = {"op2_quality_rules": quality_rules.oracle()}

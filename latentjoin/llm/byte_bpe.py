@@ -13,12 +13,14 @@ import functools
 import hashlib
 import re
 import struct
+from array import array
+from collections.abc import Iterator
 from unicodedata import category
 
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
-from latentjoin.llm.chunks import Cache, cut
+from latentjoin.llm.chunks import Cache
 from latentjoin.llm.shared import map_texts
 
 
@@ -111,6 +113,8 @@ class ByteBpe:
         self.entries = [data for data, _ in sorted(self.ranks.items(), key=lambda x: x[1])]
         self.pattern = regex.compile(pattern)
         self.model = sentencepiece.SentencePieceProcessor(model_proto=model_bytes(self.ranks))
+        self.names = [str(i) for i in range(len(self.entries))]
+        self.kind = "H" if len(self.entries) <= 1 << 16 else "I"
         self.pieces = Cache(self._fill)
 
     def split(self, piece: str) -> list[str]:
@@ -120,9 +124,9 @@ class ByteBpe:
         stand_in = "".join([_stand_in(c) if category(c) == "Cn" else c for c in piece])
         return [piece[m.start() : m.end()] for m in self.pattern.finditer(stand_in)]
 
-    def _fill(self, pieces: list[str]) -> list[tuple[str, list[int]]]:
-        """For each piece the ids as text and as numbers; all that needs merging goes to sentencepiece in one call."""
-        ranks, parts, merge = self.ranks, [], []
+    def _fill(self, pieces: list[str]) -> list[bytes]:
+        """Packed ids of each piece; all that needs merging goes to sentencepiece in one call."""
+        ranks, parts, merge, kind, pack = self.ranks, [], [], self.kind, struct.pack
         for piece in pieces:
             plain = piece[1:].isalpha() and piece[0] == " " and not _LATER.search(piece)
             found = []
@@ -135,18 +139,21 @@ class ByteBpe:
         merged = iter(self.model.encode(merge, num_threads=1) if merge else [])
         out = []
         for found in parts:
-            ids = [i for rank in found for i in (next(merged) if rank is None else (rank,))]
-            out.append((",".join(map(str, ids)), ids))
+            ids = (next(merged) if found[0] is None else found) if len(found) == 1 else [i for r in found for i in (next(merged) if r is None else (r,))]
+            out.append(pack(f"<{len(ids)}{kind}", *ids))
         return out
 
+    def encode_all(self, texts: list[str | None]) -> Iterator[list[int]]:
+        """Ids of whole texts; none for null."""
+        return (array(self.kind, x).tolist() for x in self.pieces.packed([t or "" for t in texts]))
+
     def encode(self, text: str | None) -> list[int]:
-        """Ids of a whole text; none for null."""
-        return [i for _, ids in self.pieces.values_of(cut(text or "")) for i in ids]
+        return next(self.encode_all([text]))
 
     def decode(self, ids: list[int]) -> bytes:
         """Bytes of the ids, by the inverse mapping."""
         entries = self.entries
-        return b"".join([entries[i] for i in ids])
+        return b"".join(map(entries.__getitem__, ids))
 
 
 @functools.lru_cache(maxsize=2)
@@ -159,7 +166,7 @@ def encode_documents(df: DataFrame, path: str, pattern: str, id_col: str = "doc_
 
     def make():
         bpe = _shared(path, pattern)
-        return lambda texts: {"ids": [bpe.encode(t) for t in texts]}
+        return lambda texts: {"ids": list(bpe.encode_all(texts))}
 
     return map_texts(df, id_col, text_col, [T.StructField("ids", T.ArrayType(T.IntegerType(), False))], make)
 
@@ -183,14 +190,13 @@ def round_trip_digests(df: DataFrame, path: str, pattern: str, id_col: str = "do
 
     def make():
         bpe, sha = _shared(path, pattern), hashlib.sha256
+        name = bpe.names.__getitem__
 
         def work(texts):
             out = {f.name: [] for f in fields}
-            for text in texts:
-                found = bpe.pieces.values_of(cut(text or ""))
-                ids = [i for _, x in found for i in x]
+            for ids in bpe.encode_all(texts):
                 out["n_tokens"].append(len(ids))
-                out["ids_sha256"].append(sha(",".join([s for s, _ in found]).encode()).hexdigest())
+                out["ids_sha256"].append(sha(",".join(map(name, ids)).encode()).hexdigest())
                 out["decoded_sha256"].append(sha(bpe.decode(ids)).hexdigest())
             return out
 

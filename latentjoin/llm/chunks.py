@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import re
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
 _CUT = re.compile(r" (?=\S)")
 _ODD = re.compile(r" (?!\S)")
@@ -24,28 +24,62 @@ def cut(text: str) -> list[str]:
     return [head, *pieces] if head else pieces
 
 
+#: A Latin word, perhaps with a stop or comma, perhaps a line end and another: always parted so by the split pattern.
+_PLAIN = re.compile(r"( ?{w}+)([.,])?(?:(\n)({w}+)([.,])?)?".format(w="[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u024f]"))
+
+
 class Cache(dict):
-    """Piece to value, filled by whole lists of missing pieces.
+    """Piece to packed ids, filled by whole lists of missing pieces.
 
-    Bounded: at ``most`` entries the present generation becomes the old one, and the one before it goes; entries of
-    the old one that are met again move back.
+    A piece that is plainly several pre-tokens gets its ids by joining those of its parts, so that ``fill`` sees each
+    word once, not with every mark behind it. Bounded: at ``most`` entries the present generation becomes the old one,
+    and the one before it goes; entries of the old one that are met again move back.
     """
 
-    def __init__(self, fill: Callable[[list[str]], list], most: int = 350_000):
+    def __init__(self, fill: Callable[[list[str]], list[bytes]], most: int = 500_000):
         super().__init__()
         self.fill, self.most, self.old = fill, most, {}
 
-    def values_of(self, pieces: list[str]) -> list:
-        try:
-            return [self[p] for p in pieces]
-        except KeyError:
-            missing = list({p for p in pieces if p not in self})
+    def packed(self, texts: list[str], at_once: int = 1 << 20) -> Iterator[bytes]:
+        """Packed ids of each text; what about ``at_once`` characters lack is filled in one call."""
+        group, size = [], 0
+        for text in texts:
+            group.append(text)
+            size += len(text)
+            if size > at_once:
+                yield from self._group(group)
+                group, size = [], 0
+        yield from self._group(group)
+
+    def _group(self, texts: list[str]) -> Iterator[bytes]:
+        cuts = [cut(t) for t in texts]
+        missing = {p for pieces in cuts for p in pieces if p not in self}
+        if missing:
             if len(self) + len(missing) > self.most:
                 self.old = dict(self)
                 self.clear()
-                missing = list(set(pieces))
-            old = self.old
-            self.update((p, old[p]) for p in missing if p in old)
-            fresh = [p for p in missing if p not in old]
-            self.update(zip(fresh, self.fill(fresh), strict=True))
-            return [self[p] for p in pieces]
+                missing = {p for pieces in cuts for p in pieces}
+            self._add(missing)
+        get = self.__getitem__
+        return (b"".join(map(get, pieces)) for pieces in cuts)
+
+    def _add(self, missing: set[str]) -> None:
+        old, fresh, joined = self.old, [], {}
+        for p in missing:
+            if p in old:
+                self[p] = old[p]
+            elif not p[1:].isalpha() and (m := _PLAIN.fullmatch(p)):
+                joined[p] = [x for x in m.groups() if x]
+            else:
+                fresh.append(p)
+        if joined:
+            known = set(fresh)
+            for x in {x for parts in joined.values() for x in parts}:
+                if x not in self and x not in known:
+                    if x in old:
+                        self[x] = old[x]
+                    else:
+                        fresh.append(x)
+        self.update(zip(fresh, self.fill(fresh), strict=True))
+        for p, parts in joined.items():
+            self[p] = b"".join([self[x] for x in parts])

@@ -8,6 +8,7 @@ signed 64-bit, then one byte a document: 1 where it is null). ``bases`` are pref
 from __future__ import annotations
 
 import functools
+import os
 import struct
 import uuid
 import zlib
@@ -28,24 +29,26 @@ class LibraryEncoder:
     """A byte-level tokenizers file, with encodings of context-free pieces kept as packed ids."""
 
     def __init__(self, path: str, dtype: str = "<u4"):
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"  # tasks are the parallelism
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
         self.dtype = np.dtype(dtype)
         self.specials = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
-        self.pieces = Cache(self._fill, 500_000)
+        self.pieces = Cache(self._fill)
+        self.kind = {2: "H", 4: "I"}[self.dtype.itemsize]
 
     def _fill(self, pieces: list[str]) -> list[bytes]:
         found = self.tokenizer.encode_batch_fast(pieces, add_special_tokens=False)
-        return [np.array(x.ids, self.dtype).tobytes() for x in found]
+        return [struct.pack(f"<{len(ids)}{self.kind}", *ids) for ids in (x.ids for x in found)]
 
-    def encode(self, text: str | None) -> bytes:
-        """Packed ids of a whole text, none for null. A text that holds a special string goes to the library as it is."""
-        if not text:
-            return b""
-        if any(s in text for s in self.specials):
-            return self._fill([text])[0]
-        return b"".join(self.pieces.values_of(cut(text)))
+    def encode(self, texts: list[str | None]) -> list[bytes]:
+        """Packed ids of whole texts, none for null. A text that holds a special string goes to the library as it is."""
+        whole = [bool(t) and any(s in t for s in self.specials) for t in texts]
+        out = list(self.pieces.packed(["" if w or not t else t for t, w in zip(texts, whole, strict=True)]))
+        for k in (k for k, w in enumerate(whole) if w):
+            out[k] = self._fill([texts[k]])[0]
+        return out
 
 
 @functools.lru_cache(maxsize=2)
@@ -85,7 +88,7 @@ def write_tokens(
         with there.open_output_stream(f"{base}.bin{own}") as bin_file:
             for batch in batches:
                 for rows in slices(batch):
-                    packed = [encoder.encode(t) + end for t in rows.column(1).to_pylist()]
+                    packed = [x + end for x in encoder.encode(rows.column(1).to_pylist())]
                     lengths += [len(x) // encoder.dtype.itemsize for x in packed]
                     ids.append(rows.column(0))
                     bin_file.write(b"".join(packed))

@@ -13,10 +13,10 @@ import functools
 import hashlib
 import re
 import struct
-from array import array
 from collections.abc import Iterator
 from unicodedata import category
 
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
@@ -115,7 +115,7 @@ class ByteBpe:
         self.model = sentencepiece.SentencePieceProcessor(model_proto=model_bytes(self.ranks))
         self.names = [str(i) for i in range(len(self.entries))]
         self.kind = "H" if len(self.entries) <= 1 << 16 else "I"
-        self.pieces = Cache(self._fill)
+        self.pieces = Cache(self._fill, "<u2" if self.kind == "H" else "<u4")
 
     def split(self, piece: str) -> list[str]:
         """Pre-tokens of a piece, with characters newer than Python's tables classed as the rank-file library classes them."""
@@ -143,12 +143,13 @@ class ByteBpe:
             out.append(pack(f"<{len(ids)}{kind}", *ids))
         return out
 
-    def encode_all(self, texts: list[str | None]) -> Iterator[list[int]]:
+    def encode_all(self, texts: pa.Array) -> Iterator[list[int]]:
         """Ids of whole texts; none for null."""
-        return (array(self.kind, x).tolist() for x in self.pieces.packed([t or "" for t in texts]))
+        ids, at = self.pieces.encode(texts)
+        return (ids[a:b].tolist() for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True))
 
     def encode(self, text: str | None) -> list[int]:
-        return next(self.encode_all([text]))
+        return next(self.encode_all(pa.array([text], pa.string())))
 
     def decode(self, ids: list[int]) -> bytes:
         """Bytes of the ids, by the inverse mapping."""
@@ -176,7 +177,7 @@ def decode_documents(df: DataFrame, path: str, pattern: str, id_col: str = "doc_
 
     def make():
         bpe = _shared(path, pattern)
-        return lambda rows: {"text_bytes": [bpe.decode(ids or []) for ids in rows]}
+        return lambda rows: {"text_bytes": [bpe.decode(ids or []) for ids in rows.to_pylist()]}
 
     return map_texts(df, id_col, ids_col, [T.StructField("text_bytes", T.BinaryType())], make)
 

@@ -1,67 +1,91 @@
-"""Context-free cuts of a text for byte-level tokenizers, and a bounded cache of what each piece encodes to."""
+"""Context-free cuts of texts for byte-level tokenizers, encoded once for each distinct piece of a slice.
+
+A space followed by a visible character always begins a pre-token: no alternative of the split pattern crosses from a
+visible character into white space, and a white-space run gives up its last space to the word after it. So each piece
+but the first is a space and what follows up to the next such space, and joined encodings are the encoding of the text.
+"""
 
 from __future__ import annotations
 
 import re
-from collections.abc import Callable, Iterator
+from collections.abc import Callable
+
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 
 _CUT = re.compile(r" (?=\S)")
-_ODD = re.compile(r" (?!\S)")
+#: A space before white space or the end, in the syntax of pyarrow's expressions.
+_ODD = r" ([\s\x0b\x1c-\x1f\x{85}\x{a0}\x{1680}\x{2000}-\x{200a}\x{2028}\x{2029}\x{202f}\x{205f}\x{3000}]|$)"
+#: A Latin word, perhaps with a stop or comma, perhaps a line end and another: always parted so by the split pattern.
+_PLAIN = re.compile(r"( ?{w}+)([.,])?(?:(\n)({w}+)([.,])?)?".format(w="[A-Za-zÀ-ÖØ-öø-ɏ]"))
+PLAIN_WORD = re.compile(" ?[A-Za-zÀ-ÖØ-öø-ɏ]+")
 
 
 def cut(text: str) -> list[str]:
-    """Pieces whose encodings, joined, are the encoding of the text.
-
-    A space followed by a visible character always begins a pre-token: no alternative of the split pattern
-    crosses from a visible character into white space, and a white-space run gives up its last space to the
-    word after it. So each piece but the first is a space and what follows up to the next such space.
-    """
-    if _ODD.search(text):
-        head, *rest = _CUT.split(text)
-    else:
-        head, *rest = text.split(" ")
+    """The pieces of one text."""
+    head, *rest = _CUT.split(text)
     pieces = [" " + x for x in rest]
     return [head, *pieces] if head else pieces
 
 
-#: A Latin word, perhaps with a stop or comma, perhaps a line end and another: always parted so by the split pattern.
-_PLAIN = re.compile(r"( ?{w}+)([.,])?(?:(\n)({w}+)([.,])?)?".format(w="[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u024f]"))
-
-
 class Cache(dict):
     """Piece to packed ids, filled by whole lists of missing pieces.
 
     A piece that is plainly several pre-tokens gets its ids by joining those of its parts, so that ``fill`` sees each
     word once, not with every mark behind it. Bounded: at ``most`` entries the present generation becomes the old one,
-    and the one before it goes; entries of the old one that are met again move back.
+    and the one before it goes; entries of the old one that are met again move back. ``specials`` are strings that
+    change how a whole text is read: texts that hold one go to ``fill`` as they are.
     """
 
-    def __init__(self, fill: Callable[[list[str]], list[bytes]], most: int = 500_000):
+    def __init__(self, fill: Callable[[list[str]], list[bytes]], dtype: str, specials: tuple[str, ...] = (), most: int = 500_000):
         super().__init__()
-        self.fill, self.most, self.old = fill, most, {}
+        self.fill, self.dtype, self.specials, self.most, self.old = fill, np.dtype(dtype), specials, most, {}
+
+    def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all texts in a row, and where each text begins and the last ends. Null texts are empty."""
+        texts = pc.fill_null(texts.cast(pa.large_string()), "")
+        if not len(texts):
+            return np.empty(0, self.dtype), np.zeros(1, np.int64)
+        odd = pc.match_substring_regex(texts, _ODD)
+        for s in self.specials:
+            odd = pc.or_(odd, pc.match_substring(texts, s))
+        split = pc.split_pattern(pc.if_else(odd, pa.scalar("", pa.large_string()), texts), " ")
+        starts = split.offsets.to_numpy()
+        pieces = split.flatten().dictionary_encode()
+        code = pieces.indices.to_numpy().astype(np.int64)
+        heads = pieces.dictionary.take(pa.array(code[starts[:-1]])).to_pylist()
+        for k in np.flatnonzero(odd.to_numpy(zero_copy_only=False)).tolist():
+            heads[k] = texts[k].as_py()
+        rest = np.unique(np.delete(code, starts[:-1]))
+        spaced = [" " + w for w in pieces.dictionary.take(pa.array(rest)).to_pylist()]
+        place = np.zeros(len(pieces.dictionary), np.int64)
+        place[rest] = np.arange(len(rest))
+        code = place[code]
+        code[starts[:-1]] = len(rest) + np.arange(len(heads))
+        packed = self.values_of(spaced) + [self._whole(h) for h in heads]
+        size = np.fromiter(map(len, packed), np.int64, len(packed)) // self.dtype.itemsize
+        pool, begin = np.frombuffer(b"".join(packed), self.dtype), np.cumsum(size) - size
+        each = size[code]
+        ends = np.cumsum(each)
+        at = np.repeat(begin[code] - (ends - each), each)
+        at += np.arange(len(at))
+        return pool[at], np.concatenate([[0], ends])[starts]
 
-    def packed(self, texts: list[str], at_once: int = 1 << 20) -> Iterator[bytes]:
-        """Packed ids of each text; what about ``at_once`` characters lack is filled in one call."""
-        group, size = [], 0
-        for text in texts:
-            group.append(text)
-            size += len(text)
-            if size > at_once:
-                yield from self._group(group)
-                group, size = [], 0
-        yield from self._group(group)
+    def _whole(self, text: str) -> bytes:
+        if any(s in text for s in self.specials):
+            return self.fill([text])[0]
+        return b"".join(self.values_of(cut(text))) if text else b""
 
-    def _group(self, texts: list[str]) -> Iterator[bytes]:
-        cuts = [cut(t) for t in texts]
-        missing = {p for pieces in cuts for p in pieces if p not in self}
+    def values_of(self, pieces: list[str]) -> list[bytes]:
+        missing = {p for p in pieces if p not in self}
         if missing:
             if len(self) + len(missing) > self.most:
                 self.old = dict(self)
                 self.clear()
-                missing = {p for pieces in cuts for p in pieces}
+                missing = set(pieces)
             self._add(missing)
-        get = self.__getitem__
-        return (b"".join(map(get, pieces)) for pieces in cuts)
+        return [self[p] for p in pieces]
 
     def _add(self, missing: set[str]) -> None:
         old, fresh, joined = self.old, [], {}
@@ -80,6 +104,7 @@ class Cache(dict):
                         self[x] = old[x]
                     else:
                         fresh.append(x)
-        self.update(zip(fresh, self.fill(fresh), strict=True))
+        if fresh:
+            self.update(zip(fresh, self.fill(fresh), strict=True))
         for p, parts in joined.items():
             self[p] = b"".join([self[x] for x in parts])

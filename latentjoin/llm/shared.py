@@ -50,11 +50,11 @@ def map_texts(
     id_col: str,
     text_col: str,
     fields: list[T.StructField],
-    make: Callable[[], Callable[[list], dict[str, list]]],
+    make: Callable[[], Callable[[pa.Array], dict[str, list]]],
 ) -> DataFrame:
     """One output row per input row: the id column and ``fields``, computed from the text by Arrow batch.
 
-    ``make`` runs once per task and returns a function from a list of texts (None where null) to columns.
+    ``make`` runs once per task and returns a function from an Arrow array of texts to columns by name.
     Rows are handled in slices of bounded bytes, so one batch of long texts does not swell a worker.
     """
     schema = T.StructType([df.schema[id_col], *fields])
@@ -65,7 +65,7 @@ def map_texts(
         out, work = to_arrow_schema(schema), make()
         for batch in batches:
             for part in slices(batch):
-                columns = work(part.column(1).to_pylist())
+                columns = work(part.column(1))
                 yield pa.RecordBatch.from_arrays(
                     [part.column(0).cast(out.field(0).type), *(pa.array(columns[f.name], out.field(f.name).type) for f in fields)],
                     schema=out,
@@ -74,7 +74,7 @@ def map_texts(
     return df.select(id_col, text_col).mapInArrow(run, schema)
 
 
-def slices(batch: pa.RecordBatch, most: int = 24 << 20) -> Iterator[pa.RecordBatch]:
+def slices(batch: pa.RecordBatch, most: int = 12 << 20) -> Iterator[pa.RecordBatch]:
     """Consecutive parts of about ``most`` bytes each."""
     if not batch.num_rows:
         return

@@ -21,6 +21,7 @@ import re
 import unicodedata
 from dataclasses import dataclass
 
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -294,6 +295,6 @@ def token_counts(df: DataFrame, path: str, limit: int = 2048, id_col: str = "doc
 
     def make():
         scan = shared_scan(path)
-        return lambda texts: {"n_bytes": [len(t.encode("utf-8", "surrogatepass")) if t else 0 for t in texts], "n_tokens": [count_tokens(t, scan) for t in texts]}
+        return lambda texts: {"n_bytes": pc.fill_null(pc.binary_length(texts), 0).to_pylist(), "n_tokens": [count_tokens(t, scan) for t in texts.to_pylist()]}
 
     return map_texts(df, id_col, text_col, fields, make).withColumn("over_limit", F.col("n_tokens") > limit)

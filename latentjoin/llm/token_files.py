@@ -19,7 +19,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from latentjoin.llm.chunks import Cache, cut
+from latentjoin.llm.byte_bpe import to_letters
+from latentjoin.llm.chunks import PLAIN_WORD, Cache
 from latentjoin.llm.shared import scratch, slices
 
 MAGIC = b"TOKIDX01"
@@ -35,21 +36,30 @@ class LibraryEncoder:
         self.tokenizer = Tokenizer.from_file(path)
         self.dtype = np.dtype(dtype)
         self.specials = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
-        self.pieces = Cache(self._fill)
+        self.pieces = Cache(self._fill, dtype, tuple(self.specials))
         self.kind = {2: "H", 4: "I"}[self.dtype.itemsize]
 
     def _fill(self, pieces: list[str]) -> list[bytes]:
-        found = self.tokenizer.encode_batch_fast(pieces, add_special_tokens=False)
-        return [struct.pack(f"<{len(ids)}{self.kind}", *ids) for ids in (x.ids for x in found)]
-
-    def encode(self, texts: list[str | None]) -> list[bytes]:
-        """Packed ids of whole texts, none for null. A text that holds a special string goes to the library as it is."""
-        whole = [bool(t) and any(s in t for s in self.specials) for t in texts]
-        out = list(self.pieces.packed(["" if w or not t else t for t, w in zip(texts, whole, strict=True)]))
-        for k in (k for k, w in enumerate(whole) if w):
-            out[k] = self._fill([texts[k]])[0]
+        """A Latin word is one pre-token and goes straight to the library's model; the rest takes the library's whole way."""
+        kind, pack, model, out, other = self.kind, struct.pack, self.tokenizer.model.tokenize, [], []
+        for piece in pieces:
+            if PLAIN_WORD.fullmatch(piece):
+                ids = [t.id for t in model(to_letters(piece.encode()))]
+                out.append(pack(f"<{len(ids)}{kind}", *ids))
+            else:
+                other.append(len(out))
+                out.append(b"")
+        for k, x in zip(other, self.tokenizer.encode_batch_fast([pieces[k] for k in other], add_special_tokens=False) if other else [], strict=True):
+            out[k] = pack(f"<{len(ids := x.ids)}{kind}", *ids)
         return out
 
+    def encode(self, texts: pa.Array, end_id: int | None = None) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of whole texts in a row, each followed by ``end_id``, and the number of each; nulls are empty."""
+        ids, at = self.pieces.encode(texts)
+        if end_id is None:
+            return ids, np.diff(at)
+        return np.insert(ids, at[1:], end_id), np.diff(at) + 1
+
 
 @functools.lru_cache(maxsize=2)
 def shared_encoder(path: str, dtype: str) -> LibraryEncoder:
@@ -82,16 +92,15 @@ def write_tokens(
 
         part, encoder = TaskContext.get().partitionId(), shared_encoder(tokenizer_path, dtype)
         there, root = _store(out)
-        end = b"" if end_id is None else np.array([end_id], dtype).tobytes()
         own, base = f".{uuid.uuid4().hex}", f"{root}/part-{part:06d}"
         ids, lengths = [], []
         with there.open_output_stream(f"{base}.bin{own}") as bin_file:
             for batch in batches:
                 for rows in slices(batch):
-                    packed = [x + end for x in encoder.encode(rows.column(1).to_pylist())]
-                    lengths += [len(x) // encoder.dtype.itemsize for x in packed]
+                    packed, sizes_here = encoder.encode(rows.column(1), end_id)
+                    lengths += sizes_here.tolist()
                     ids.append(rows.column(0))
-                    bin_file.write(b"".join(packed))
+                    bin_file.write(packed.tobytes())
         offsets = np.zeros(len(lengths) + 1, "<u8")
         np.cumsum(lengths, out=offsets[1:])
         with there.open_output_stream(f"{base}.idx{own}") as f:

@@ -46,11 +46,38 @@ def op10_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scan(_table(spark, sf_dir, "documents"), ["doc_id"])
 
 
+def op5_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from pyspark.sql import functions as F
+
+    from latentjoin.llm.quality_classifier import held_out, score_documents, train
+
+    docs = _table(spark, sf_dir, "documents")
+    forest = train(docs, _table(spark, sf_dir, "labels"), ~held_out())
+    return score_documents(docs, forest).select("doc_id", F.coalesce(held_out(), F.lit(False)).alias("held_out"), "score", "predicted")
+
+
+def op6_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from latentjoin import _tokenizer_assets
+
+    from latentjoin.llm.token_counts import token_counts
+
+    return token_counts(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
+
+
+def op9_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from latentjoin.llm.minhash import near_duplicates
+
+    return near_duplicates(_table(spark, sf_dir, "documents"))
+
+
 QUERIES = {
     "op1_byte_bpe": op1_byte_bpe,
     "op2_quality_rules": op2_quality_rules,
     "op3_token_files": op3_token_files,
+    "op5_quality_classifier": op5_quality_classifier,
+    "op6_token_counts": op6_token_counts,
     "op7_source_mixing": op7_source_mixing,
+    "op9_near_duplicates": op9_near_duplicates,
     "op10_license_scan": op10_license_scan,
 }
 ORACLE_SQL: dict[str, str] = {"op2_quality_rules": quality_rules.oracle()}

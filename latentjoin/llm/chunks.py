@@ -30,17 +30,16 @@ def cut(text: str) -> list[str]:
 
 
 class Cache(dict):
-    """Piece to packed ids, filled by whole lists of missing pieces.
+    """Piece to packed ids, for pieces met more than once in a slice; other ids are made when they are needed.
 
-    A piece that is plainly several pre-tokens gets its ids by joining those of its parts, so that ``fill`` sees each
-    word once, not with every mark behind it. Bounded: at ``most`` entries the present generation becomes the old one,
-    and the one before it goes; entries of the old one that are met again move back. ``specials`` are strings that
-    change how a whole text is read: texts that hold one go to ``fill`` as they are.
+    A piece that is plainly several pre-tokens gets its ids by joining those of its parts, so that ``fill``, which
+    takes a list of pieces, sees each word once, not with every mark behind it. Bounded: at ``most`` entries the cache starts anew.
+    ``specials`` are strings that change how a whole text is read: texts that hold one go to ``fill`` as they are.
     """
 
-    def __init__(self, fill: Callable[[list[str]], list[bytes]], dtype: str, specials: tuple[str, ...] = (), most: int = 500_000):
+    def __init__(self, fill: Callable[[list[str]], list[bytes]], dtype: str, specials: tuple[str, ...] = (), most: int = 600_000):
         super().__init__()
-        self.fill, self.dtype, self.specials, self.most, self.old = fill, np.dtype(dtype), specials, most, {}
+        self.fill, self.dtype, self.specials, self.most = fill, np.dtype(dtype), specials, most
 
     def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all texts in a row, and where each text begins and the last ends. Null texts are empty."""
@@ -53,23 +52,24 @@ class Cache(dict):
         split = pc.split_pattern(pc.if_else(odd, pa.scalar("", pa.large_string()), texts), " ")
         starts = split.offsets.to_numpy()
         pieces = split.flatten().dictionary_encode()
-        code = pieces.indices.to_numpy().astype(np.int64)
+        code = pieces.indices.to_numpy().copy()
         heads = pieces.dictionary.take(pa.array(code[starts[:-1]])).to_pylist()
         for k in np.flatnonzero(odd.to_numpy(zero_copy_only=False)).tolist():
             heads[k] = texts[k].as_py()
-        rest = np.unique(np.delete(code, starts[:-1]))
+        times = np.bincount(code, minlength=len(pieces.dictionary)) - np.bincount(code[starts[:-1]], minlength=len(pieces.dictionary))
+        rest = np.flatnonzero(times)
         spaced = [" " + w for w in pieces.dictionary.take(pa.array(rest)).to_pylist()]
-        place = np.zeros(len(pieces.dictionary), np.int64)
+        place = np.zeros(len(pieces.dictionary), np.int32)
         place[rest] = np.arange(len(rest))
         code = place[code]
         code[starts[:-1]] = len(rest) + np.arange(len(heads))
-        packed = self.values_of(spaced) + [self._whole(h) for h in heads]
-        size = np.fromiter(map(len, packed), np.int64, len(packed)) // self.dtype.itemsize
-        pool, begin = np.frombuffer(b"".join(packed), self.dtype), np.cumsum(size) - size
+        packed = self.values_of(spaced, (times[rest] > 1).tolist()) + [self._whole(h) for h in heads]
+        size = np.fromiter(map(len, packed), np.int32, len(packed)) // self.dtype.itemsize
+        pool, begin = np.frombuffer(b"".join(packed), self.dtype), np.cumsum(size, dtype=np.int32) - size
         each = size[code]
-        ends = np.cumsum(each)
-        at = np.repeat(begin[code] - (ends - each), each)
-        at += np.arange(len(at))
+        ends = np.cumsum(each, dtype=np.int64)
+        at = np.repeat((begin[code] - (ends - each)).astype(np.int32), each)  # a slice has far fewer than 2^31 ids
+        at += np.arange(len(at), dtype=np.int32)
         return pool[at], np.concatenate([[0], ends])[starts]
 
     def _whole(self, text: str) -> bytes:
@@ -77,34 +77,40 @@ class Cache(dict):
             return self.fill([text])[0]
         return b"".join(self.values_of(cut(text))) if text else b""
 
-    def values_of(self, pieces: list[str]) -> list[bytes]:
-        missing = {p for p in pieces if p not in self}
-        if missing:
-            if len(self) + len(missing) > self.most:
-                self.old = dict(self)
+    def values_of(self, pieces: list[str], often: list[bool] | None = None) -> list[bytes]:
+        """Packed ids of each piece; those new and ``often`` met are kept."""
+        out = list(map(self.get, pieces))
+        if None not in out:
+            return out
+        missing = [k for k, v in enumerate(out) if v is None]
+        new = self._make([pieces[k] for k in missing])
+        for k in missing:
+            out[k] = new[pieces[k]]
+        if often:
+            if len(self) > self.most:
                 self.clear()
-                missing = set(pieces)
-            self._add(missing)
-        return [self[p] for p in pieces]
+            self.update((pieces[k], out[k]) for k in missing if often[k])
+        return out
 
-    def _add(self, missing: set[str]) -> None:
-        old, fresh, joined = self.old, [], {}
+    def _make(self, missing: list[str]) -> dict[str, bytes]:
+        fresh, joined, parts, get = [], [], set(), self.get
         for p in missing:
-            if p in old:
-                self[p] = old[p]
-            elif not p[1:].isalpha() and (m := _PLAIN.fullmatch(p)):
-                joined[p] = [x for x in m.groups() if x]
+            if p[1:].isalpha():
+                fresh.append(p)
+                continue
+            if p[-1:] in ".," and p.isascii() and p[1:-1].isalpha():
+                xs = (p[:-1], p[-1])
+            elif m := _PLAIN.fullmatch(p):
+                xs = [x for x in m.groups() if x]
             else:
                 fresh.append(p)
-        if joined:
-            known = set(fresh)
-            for x in {x for parts in joined.values() for x in parts}:
-                if x not in self and x not in known:
-                    if x in old:
-                        self[x] = old[x]
-                    else:
-                        fresh.append(x)
-        if fresh:
-            self.update(zip(fresh, self.fill(fresh), strict=True))
-        for p, parts in joined.items():
-            self[p] = b"".join([self[x] for x in parts])
+                continue
+            joined.append((p, xs))
+            parts.update(xs)
+        parts.difference_update(fresh)
+        new = {x: v for x in parts if (v := get(x)) is not None}
+        fresh += [x for x in parts if x not in new]
+        new.update(zip(fresh, self.fill(fresh) if fresh else [], strict=True))
+        for p, xs in joined:
+            new[p] = b"".join([new[x] for x in xs])
+        return new

@@ -37,20 +37,23 @@ class LibraryEncoder:
         self.dtype = np.dtype(dtype)
         self.specials = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
         self.pieces = Cache(self._fill, dtype, tuple(self.specials))
-        self.kind = {2: "H", 4: "I"}[self.dtype.itemsize]
+        self.packers = [struct.Struct(f"<{n}{'H' if self.dtype.itemsize == 2 else 'I'}").pack for n in range(32)]
 
     def _fill(self, pieces: list[str]) -> list[bytes]:
-        """A Latin word is one pre-token and goes straight to the library's model; the rest takes the library's whole way."""
-        kind, pack, model, out, other = self.kind, struct.pack, self.tokenizer.model.tokenize, [], []
+        """A word of plain letters is one pre-token and goes straight to the library's model; the rest takes the library's whole way."""
+        model, packers, most = self.tokenizer.model.tokenize, self.packers, len(self.packers)
+        out, other = [], []
         for piece in pieces:
-            if PLAIN_WORD.fullmatch(piece):
+            if piece.isascii() and piece[1:].isalpha() and (piece[0] == " " or piece[0].isalpha()):
+                ids = [t.id for t in model("\u0120" + piece[1:] if piece[0] == " " else piece)]
+            elif PLAIN_WORD.fullmatch(piece):
                 ids = [t.id for t in model(to_letters(piece.encode()))]
-                out.append(pack(f"<{len(ids)}{kind}", *ids))
             else:
                 other.append(len(out))
-                out.append(b"")
+                ids = []
+            out.append(packers[len(ids)](*ids) if len(ids) < most else np.array(ids, self.dtype).tobytes())
         for k, x in zip(other, self.tokenizer.encode_batch_fast([pieces[k] for k in other], add_special_tokens=False) if other else [], strict=True):
-            out[k] = pack(f"<{len(ids := x.ids)}{kind}", *ids)
+            out[k] = np.array(x.ids, self.dtype).tobytes()
         return out
 
     def encode(self, texts: pa.Array, end_id: int | None = None) -> tuple[np.ndarray, np.ndarray]:

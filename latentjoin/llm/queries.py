@@ -70,13 +70,28 @@ def op9_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(_table(spark, sf_dir, "documents"))
 
 
+def op4_pitman_yor(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from latentjoin.llm.pitman_yor import score_documents
+    from latentjoin.llm.quality_classifier import held_out
+
+    return score_documents(_table(spark, sf_dir, "documents"), held_out(parts=7, part=2))
+
+
+def op8_nearest_vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from latentjoin.llm.ann import nearest
+
+    return nearest(_table(spark, sf_dir, "embeddings"))
+
+
 QUERIES = {
     "op1_byte_bpe": op1_byte_bpe,
     "op2_quality_rules": op2_quality_rules,
     "op3_token_files": op3_token_files,
+    "op4_pitman_yor": op4_pitman_yor,
     "op5_quality_classifier": op5_quality_classifier,
     "op6_token_counts": op6_token_counts,
     "op7_source_mixing": op7_source_mixing,
+    "op8_nearest_vectors": op8_nearest_vectors,
     "op9_near_duplicates": op9_near_duplicates,
     "op10_license_scan": op10_license_scan,
 }

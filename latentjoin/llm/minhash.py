@@ -15,12 +15,13 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from latentjoin.llm.shared import map_texts, stored
 
-WIDTH, COMPONENTS, BANDS = 5, 160, 32
+WIDTH, COMPONENTS, BANDS = 5, 210, 35
 _ODD = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB)]
 
 
@@ -165,16 +166,19 @@ def components(links: DataFrame) -> DataFrame:
             return labels
 
 
-def near_duplicates(df: DataFrame, least: float = 0.8, id_col: str = "doc_id", text_col: str = "text", most_broadcast: int = 2_000_000) -> DataFrame:
+def near_duplicates(df: DataFrame, least: float = 0.8, id_col: str = "doc_id", text_col: str = "text", most_broadcast: int = 2_000_000, few_texts: int = 8) -> DataFrame:
     """``doc_id, exact_id, class_id`` for every row with an id: the least id with the same text, and the least id of its class.
 
     Classes are the connected parts under links of similarity ``least`` or more between different texts, found through
     bands; identical texts share a class whatever their length, so texts without words do. Null texts count as
     empty. Rows without an id come back with null classes. Ties go to the least id; repeated rows repeat.
 
-    Texts of one band are not compared all with all: a first round compares each with the band's least id, and later
-    rounds with 8, 64, 512, ... members, but only across parts that are not connected yet, until a band's texts are
-    all connected or all compared. So no link that would join two classes is lost, and copies cost one comparison each.
+    Texts of one band are not compared all with all. A first round compares each with the band's least id. Bands of few
+    texts that are not all connected then are finished directly. Crowded ones mostly hold texts that share a passage
+    and no more; for their texts an exact filter takes over: texts of the wished similarity share a
+    shingle among the rarest fifth of each, at a place that leaves room for enough others, so texts are grouped by those, and groups are compared with 1, 8, 64, ...
+    members, only across parts that are not connected yet, until all are connected or compared. So no link that would
+    join two classes is lost, and a copy costs one comparison.
     """
     whole = df.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     sketches = stored(_sketches(whole, "doc_id", "text"), "sketches")
@@ -183,34 +187,53 @@ def near_duplicates(df: DataFrame, least: float = 0.8, id_col: str = "doc_id", t
     crowded = keyed.groupBy("key").agg(F.min("node").alias("center"), F.count("*").alias("n")).where("n > 1")
     members = stored(keyed.join(crowded, "key"), "members")
 
-    wanted = members.select(F.col("node").alias("doc_id")).distinct()
-    wanted = stored(wanted, "wanted")
+    wanted = stored(members.select(F.col("node").alias("doc_id")).distinct(), "wanted")
     few = wanted.count() <= most_broadcast  # 16 MB of ids at most go to every executor
     own = whole.where("doc_id is not null").join(F.broadcast(wanted) if few else wanted, "doc_id", "left_semi")
-    sets = stored(_shingle_sets(own, "doc_id", "text").dropDuplicates(["doc_id"]), "sets")
-    sized = sets.select("doc_id", "set", F.size("set").alias("size"))
-
-    def verified(pairs: DataFrame) -> DataFrame:
-        left, right = sized.toDF("a", "set_a", "size_a"), sized.toDF("b", "set_b", "size_b")
-        both = pairs.join(left, "a").join(right, "b").where((F.least("size_a", "size_b") >= F.greatest("size_a", "size_b") * least))
+    sets = stored(_shingle_sets(own, "doc_id", "text").dropDuplicates(["doc_id"]), "sets").withColumn("size", F.size("set"))
+    close = lambda a, b: F.least(a, b) >= F.greatest(a, b) * least - 1e-6
+    members = stored(members.join(sets.select(F.col("doc_id").alias("node"), "size"), "node").withColumn("place", F.lit(1)), "members")
+    state = {"links": None, "labels": None}
+
+    def link(pairs: DataFrame) -> None:
+        """Verify pairs (a, b), each once, and bring the classes up to date."""
+        left, right = sets.toDF("a", "set_a", "size_a"), sets.toDF("b", "set_b", "size_b")
         shared = F.size(F.array_intersect("set_a", "set_b"))
-        return both.where(shared >= (F.col("size_a") + F.col("size_b") - shared) * least).select("a", "b")
-
-    links = stored(verified(members.where("node > center").select(F.col("center").alias("a"), F.col("node").alias("b")).distinct()), "links")
-    labels, centers = components(links), 1
-    while True:
-        tagged = members.join(labels, "node", "left").select("key", "node", "n", F.coalesce("label", "node").alias("label"))
-        split = tagged.where(F.col("n") > centers + 1).groupBy("key").agg(F.min("label").alias("x"), F.max("label").alias("y")).where("x < y").select("key")
-        tagged = stored(tagged.join(split, "key", "left_semi"), "tagged")
-        if not tagged.limit(1).count():
-            break
-        centers *= 8
+        both = pairs.distinct().join(left, "a").join(right, "b")
+        found = stored(both.where(shared >= (F.col("size_a") + F.col("size_b") - shared) * least - 1e-6).select("a", "b"), "links")
+        if state["links"] is None or found.limit(1).count():
+            state["links"] = found if state["links"] is None else state["links"].unionByName(found)
+            state["labels"] = components(state["links"])
+
+    def apart(groups: DataFrame, more_than: int) -> DataFrame:
+        """Members, with their present labels, of groups with over ``more_than`` members that are not all connected."""
+        tagged = groups.where(F.col("n") > more_than).join(state["labels"], "node", "left").withColumn("label", F.coalesce("label", "node"))
+        split = tagged.groupBy("key").agg(F.min("label").alias("x"), F.max("label").alias("y")).where("x < y").select("key")
+        return tagged.join(split, "key", "left_semi").select("key", "node", "n", "size", "place", "label")
+
+    def across(tagged: DataFrame, centers: int) -> DataFrame:
+        """Pairs of about ``centers`` members of each group with its members of other labels and a fitting size."""
         chosen = tagged.where(F.pmod(F.xxhash64("node", "key"), F.greatest(F.ceil(F.col("n") / centers), F.lit(1))) == 0)
-        pairs = chosen.alias("c").join(tagged.alias("m"), "key").where("c.label != m.label").select(F.least("c.node", "m.node").alias("a"), F.greatest("c.node", "m.node").alias("b")).distinct()
-        found = stored(verified(pairs), "links")
-        if found.limit(1).count():
-            links = links.unionByName(found)
-            labels = components(links)
+        rest = F.least(F.col("c.size") - F.col("c.place"), F.col("m.size") - F.col("m.place")) + 1
+        enough = rest * (1 + least) >= (F.col("c.size") + F.col("m.size")) * least - 1e-6  # if this is the first that both share, no more can be
+        fits = (F.col("c.label") != F.col("m.label")) & close(F.col("c.size"), F.col("m.size")) & enough
+        return chosen.alias("c").join(tagged.alias("m"), "key").where(fits).select(F.least("c.node", "m.node").alias("a"), F.greatest("c.node", "m.node").alias("b"))
+
+    link(members.where("node > center").select(F.col("center").alias("a"), F.col("node").alias("b")))
+    link(across(apart(members.where(F.col("n") <= few_texts), 2), few_texts))
+    dense = apart(members.where(F.col("n") > few_texts), few_texts).select(F.col("node").alias("doc_id")).distinct()
+    each = stored(sets.join(dense, "doc_id", "left_semi").select(F.col("doc_id").alias("node"), "size", F.explode("set").alias("key")), "shingles")
+    common = each.groupBy("key").agg(F.count("*").alias("n")).where("n > 1")
+    alone = F.col("size") - F.count("*").over(W.partitionBy("node"))  # shingles that no other text has come first
+    rare = F.row_number().over(W.partitionBy("node").orderBy("n", "key"))
+    prefix = each.join(common, "key").withColumn("place", alone + rare).where(F.col("place") <= F.col("size") - F.ceil(F.col("size") * least - 1e-6) + 1)
+    prefix = stored(prefix.select("key", "node", "size", "place"), "prefix")
+    groups = stored(prefix.join(prefix.groupBy("key").agg(F.count("*").alias("n")).where("n > 1"), "key"), "groups")
+    done = centers = 1  # groups of up to ``done`` members are compared in full
+    while (tagged := stored(apart(groups, done), "tagged")).limit(1).count():
+        link(across(tagged, centers))
+        done, centers = centers, centers * 8
+    labels = state["labels"]
     named = texts.join(labels, "node", "left").select("sha", F.col("node").alias("exact_id"), F.coalesce("label", "node").alias("class_id"))
     one = sketches.where("doc_id is not null").select("doc_id", "sha").join(named, "sha").select("doc_id", "exact_id", "class_id")
     return one.unionByName(sketches.where("doc_id is null").select("doc_id", F.lit(None).cast("long").alias("exact_id"), F.lit(None).cast("long").alias("class_id")))

@@ -12,6 +12,7 @@ each sample's probabilities add up to one.
 from __future__ import annotations
 
 import math
+import pickle
 import struct
 from collections.abc import Iterator
 
@@ -170,31 +171,67 @@ class Seats:
             self.dish, self.size, self.customers = self.dish[keep], self.size[keep], customers.astype(np.int64)
 
 
-class Partition:
-    """All occurrences of one partition's words, and the seating of those in training texts."""
+def _freeze(words: list[bytes], **arrays: np.ndarray) -> bytes:
+    """Words and arrays as one compressed value."""
+    import zstandard
 
-    def __init__(self, blobs: list[tuple[int, int, bytes]], partitions: int, seed: int):
-        codes: dict[bytes, int] = {}
+    return zstandard.ZstdCompressor(level=1).compress(pickle.dumps((np.fromiter(map(len, words), "<u4", len(words)), b"".join(words), arrays), protocol=5))
+
+
+def _thaw(blob: bytes) -> tuple[list[bytes], dict[str, np.ndarray]]:
+    import zstandard
+
+    lengths, joined, arrays = pickle.loads(zstandard.ZstdDecompressor().decompress(blob))
+    ends = np.cumsum(lengths, dtype=np.int64).tolist()
+    return [joined[a:b] for a, b in zip([0, *ends[:-1]], ends, strict=True)] if ends else [], arrays
+
+
+class Entries:
+    """Occurrences of some texts' words of one partition."""
+
+    def __init__(self, table: pa.Table):
+        self.codes: dict[bytes, int] = {}
         word, key, context, times, held = [], [], [], [], []
-        for first, n, blob in sorted(blobs):
+        for first, n, blob in sorted(zip(table["key"].to_pylist(), table["n_tokens"].to_pylist(), table["blob"].to_pylist(), strict=True)):
             size = struct.unpack_from("<I", blob)[0]
             flags = np.unpackbits(np.frombuffer(blob, "u1", size, 4), count=n).astype(bool)
             words, counts, text, ctx, number = _unpack(blob[4 + size :])
-            own = np.fromiter((codes.setdefault(w, len(codes)) for w in words), np.int64, len(words))
+            codes = self.codes
+            own = np.fromiter((codes.setdefault(w, len(codes)) for w in words), np.int32, len(words))
             word.append(np.repeat(own, counts))
             key.append(first + text.astype(np.int64))
             context.append(ctx)
             times.append(number)
             held.append(flags[text])
-        self.word, self.key, self.context, self.times = (np.concatenate(x).astype(np.int64) for x in (word, key, context, times))
-        train = ~np.concatenate(held)
+        self.word, self.key, self.context, self.times, self.held = map(np.concatenate, (word, key, context, times, held))
+
+
+def _pair_counts(table: pa.Table) -> bytes:
+    """Of training texts: how often each word follows each context, by word."""
+    own = Entries(table)
+    train = ~own.held
+    pairs, at = np.unique(own.word[train].astype(np.int64) * CONTEXTS + own.context[train], return_inverse=True)
+    return _freeze(list(own.codes), pairs=pairs, counts=np.bincount(at, own.times[train], len(pairs)).astype(np.int64))
+
+
+class Restaurants:
+    """All customers of one partition's words in training texts, and their seating; at most ``CONTEXTS`` pairs a word."""
+
+    def __init__(self, frozen: list[bytes], partitions: int, seed: int):
+        codes: dict[bytes, int] = {}
+        pairs, counts = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+        for words, arrays in map(_thaw, frozen):
+            own = np.fromiter((codes.setdefault(w, len(codes)) for w in words), np.int64, len(words))
+            pairs.append(own[arrays["pairs"] // CONTEXTS] * CONTEXTS + arrays["pairs"] % CONTEXTS)
+            counts.append(arrays["counts"])
+        self.words = sorted(codes)  # the same numbers in whatever order the parts came
+        rank = np.zeros(len(codes), np.int64)
+        rank[[codes[w] for w in self.words]] = np.arange(len(codes))
+        flat = np.concatenate(pairs)
+        self.pairs, at = np.unique(rank[flat // CONTEXTS] * CONTEXTS + flat % CONTEXTS, return_inverse=True)
+        self.pair_count = np.bincount(at, np.concatenate(counts), len(self.pairs)).astype(np.int64)
         self.n_words, self.partitions, self.rng = len(codes), partitions, np.random.default_rng(seed)
-        self.count = np.bincount(self.word[train], self.times[train], self.n_words).astype(np.int64)
-        pair = self.word * CONTEXTS + self.context
-        self.pairs, at = np.unique(pair[train], return_inverse=True)
-        self.pair_count = np.bincount(at, self.times[train], len(self.pairs)).astype(np.int64)
-        found = np.searchsorted(self.pairs, pair)
-        self.entry_pair = np.where((found < len(self.pairs)) & (self.pairs[np.minimum(found, max(0, len(self.pairs) - 1))] == pair), found, -1) if len(self.pairs) else np.full(len(pair), -1)
+        self.count = np.bincount(self.pairs // CONTEXTS, self.pair_count, self.n_words).astype(np.int64)
 
     def samples(self, keep: int = SAMPLES, burn: int = 2, moves: int = 3) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
         """After ``burn`` sweeps, from each sweep the pairs' tables, the words' customers and the words' tables in the parent."""
@@ -236,58 +273,78 @@ class Partition:
         return (customers - ROOT[0] * tables + (ROOT[1] + ROOT[0] * scale * tables.sum()) / (known + 1)) / (ROOT[1] + scale * customers.sum())
 
 
-def score_documents(df: DataFrame, held: Column, id_col: str = "doc_id", text_col: str = "text", partitions: int | None = None, seed: int = 11) -> DataFrame:
+def score_documents(df: DataFrame, held: Column, id_col: str = "doc_id", text_col: str = "text", partitions: int | None = None, slices_at_once: int = 128, seed: int = 11) -> DataFrame:
     """``doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score`` for every row.
 
     Tokens are the words of the text, A-Z in lower case, and one end. Learns from rows whose ``held`` is not true. ``base_score`` is
     the add-one unigram's; ``score`` the log10 of the averaged predictive probabilities. A null text counts as empty
     and so has its end alone; a null id may be held out or not, as ``held`` says (null: not); repeated rows count and
-    come back as often as they occur; an empty table gives no rows. ``perplexity`` of rows is 10 ** (-sum(score) / sum(n_tokens)).
+    come back as often as they occur; an empty table gives no rows.
+
+    Counting and scoring take a partition's words by groups of about ``slices_at_once`` slices of texts, so that a word
+    of every text does not gather in one task; seating takes a partition's word and context counts, which are bounded
+    by words times contexts.
     """
     spark = df.sparkSession
-    n = partitions or int(spark.conf.get("spark.sql.shuffle.partitions"))
+    n = partitions or 4 * int(spark.conf.get("spark.sql.shuffle.partitions"))
     data = stored(occurrences(df, F.coalesce(held, F.lit(False)), n, id_col, text_col), "occurrences")
-    texts, blobs = data.where("part < 0"), data.where("part >= 0").select("part", "key", "n_tokens", "blob")
-
-    def load(table: pa.Table) -> Partition:
-        return Partition(list(zip(table["key"].to_pylist(), table["n_tokens"].to_pylist(), table["blob"].to_pylist(), strict=True)), n, seed * 1_000_003 + table["part"][0].as_py())
+    texts = data.where("part < 0").select("key", "doc_id", "held_out", "n_tokens")
+    salts = max(1, math.ceil(data.where("part >= 0").select("key").distinct().count() / slices_at_once))
+    blobs = data.where("part >= 0").select("part", F.pmod(F.xxhash64("key"), F.lit(salts)).cast("int").alias("salt"), "key", "n_tokens", "blob")
 
-    totals_schema = pa.schema([("sample", pa.int32()), ("slot", pa.int32()), ("value", pa.int64())])
+    count_schema = pa.schema([("part", pa.int32()), ("counts", pa.binary())])
+    counts = blobs.groupBy("part", "salt").applyInArrow(lambda t: pa.table([[t["part"][0].as_py()], [_pair_counts(t)]], schema=count_schema), "part int, counts binary")
+    seat_schema = pa.schema([("part", pa.int32()), ("sample", pa.int32()), ("slot", pa.int32()), ("value", pa.int64()), ("state", pa.binary())])
 
-    def totals(table: pa.Table) -> pa.Table:
-        own, rows = load(table), []
-        rows += [(-1, 0, int(own.count.sum())), (-1, 1, int((own.count > 0).sum()))]
+    def seat(table: pa.Table) -> pa.Table:
+        part = table["part"][0].as_py()
+        own = Restaurants(table["counts"].to_pylist(), n, seed * 1_000_003 + part)
         contexts = own.pairs % CONTEXTS
-        rows += [(-2, k, int(v)) for k, v in enumerate(np.bincount(contexts, own.pair_count, CONTEXTS))]
+        rows = [(-1, 0, int(own.count.sum())), (-1, 1, int((own.count > 0).sum()))]
+        rows += [(-2, k, v) for k, v in enumerate(np.bincount(contexts, own.pair_count, CONTEXTS).astype(int).tolist())]
+        kept = {"pairs": own.pairs, "pair_count": own.pair_count.astype("<u4"), "count": own.count}
         for s, (tables, customers, root) in enumerate(own.samples()):
-            rows += [(s, k, int(v)) for k, v in enumerate(np.bincount(contexts, tables, CONTEXTS))]
+            rows += [(s, k, v) for k, v in enumerate(np.bincount(contexts, tables, CONTEXTS).astype(int).tolist())]
             rows += [(s, CONTEXTS, int(customers.sum())), (s, CONTEXTS + 1, int(root.sum()))]
-        return pa.table(list(map(list, zip(*rows, strict=True))), schema=totals_schema)
+            kept |= {f"tables{s}": tables.astype("<u4"), f"parent{s}": customers - ROOT[0] * root}
+        sample, slot, value = map(list, zip(*rows, strict=True))
+        m = len(rows)
+        return pa.table([[part] * (m + 1), [*sample, None], [*slot, None], [*value, None], [None] * m + [_freeze(own.words, **kept)]], schema=seat_schema)
 
+    seated_rows = stored(counts.groupBy("part").applyInArrow(seat, "part int, sample int, slot int, value long, state binary"), "seating")
     # at most (samples + 2) * (contexts + 2) sums, whatever the corpus
-    sums = {(r.sample, r.slot): r.value for r in blobs.groupBy("part").applyInArrow(totals, "sample int, slot int, value long").groupBy("sample", "slot").agg(F.sum("value").alias("value")).collect()}
+    sums = {(r.sample, r.slot): r.value for r in seated_rows.where("state is null").groupBy("sample", "slot").agg(F.sum("value").alias("value")).collect()}
     train_tokens, known = sums.get((-1, 0), 0), sums.get((-1, 1), 0)
     column = lambda s: np.array([sums.get((s, k), 0) for k in range(CONTEXTS)], np.float64)
     seated, all_tables = column(-2), [column(s) for s in range(SAMPLES)]
     root_sums = [(sums.get((s, CONTEXTS), 0), sums.get((s, CONTEXTS + 1), 0)) for s in range(SAMPLES)]
     sums_schema = pa.schema([("key", pa.int64()), ("known", pa.int64()), ("logs", pa.float64()), ("base", pa.float64())])
 
-    def partial(table: pa.Table) -> pa.Table:
-        own, mean = load(table), 0.0
-        has = own.entry_pair >= 0
-        entry = np.maximum(own.entry_pair, 0)
-        for (tables, customers, root), leaf_tables, (c, t) in zip(own.samples(), all_tables, root_sums, strict=True):
-            parent = (customers - ROOT[0] * root + (ROOT[1] + ROOT[0] * t) / (known + 1)) / (ROOT[1] + c)
-            there = np.where(has, (own.pair_count - LEAF[0] * tables)[entry], 0) if len(tables) else 0
-            mean = mean + (there + (LEAF[1] + LEAF[0] * leaf_tables[own.context]) * parent[own.word]) / (LEAF[1] + seated[own.context])
+    def partial(left: pa.Table, right: pa.Table) -> pa.Table:
+        if not len(left):
+            return sums_schema.empty_table()
+        own = Entries(left)
+        words, state = _thaw(right["state"][0].as_py()) if len(right) else ([], {})
+        code = {w: k for k, w in enumerate(words)}
+        of_word = np.fromiter((code.get(w, -1) for w in own.codes), np.int64, len(own.codes))
+        number = lambda name: np.append(state.get(name, np.zeros(0)), 0)  # noqa: E731  a last place for what is unknown
+        word, pairs, context = of_word[own.word], state.get("pairs", np.zeros(0, np.int64)), own.context
+        wanted = word * CONTEXTS + context
+        at = np.searchsorted(pairs, wanted)
+        at[(word < 0) | (np.append(pairs, -1)[at] != wanted)] = len(pairs)
+        seen, mean = number("count")[word], 0.0
+        for s, (c, t) in enumerate(root_sums):
+            parent = (number(f"parent{s}") + (ROOT[1] + ROOT[0] * t) / (known + 1)) / (ROOT[1] + c)
+            there = number("pair_count") - LEAF[0] * number(f"tables{s}")
+            mean = mean + (there[at] + (LEAF[1] + LEAF[0] * all_tables[s])[context] * parent[word]) / (LEAF[1] + seated)[context]
         keys, at = np.unique(own.key, return_inverse=True)
         add = lambda v: np.bincount(at, own.times * v, len(keys))
-        base = np.log10((own.count[own.word] + 1) / (train_tokens + known + 1))
-        return pa.table([keys, add(own.count[own.word] > 0).astype("i8"), add(np.log10(mean / SAMPLES)), add(base)], schema=sums_schema)
+        return pa.table([keys, add(seen > 0).astype("i8"), add(np.log10(mean / SAMPLES)), add(np.log10((seen + 1) / (train_tokens + known + 1)))], schema=sums_schema)
 
-    parts = blobs.groupBy("part").applyInArrow(partial, "key long, known long, logs double, base double")
+    states = seated_rows.where("state is not null").select("part", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))).alias("salt"), "state")
+    parts = blobs.groupBy("part", "salt").cogroup(states.groupBy("part", "salt")).applyInArrow(partial, "key long, known long, logs double, base double")
     by_text = parts.groupBy("key").agg(F.sum("known").alias("n_known"), F.sum("logs").alias("score"), F.sum("base").alias("base_score"))
-    return texts.select("key", "doc_id", "held_out", "n_tokens").join(by_text, "key").select("doc_id", "held_out", "n_tokens", "n_known", F.lit(train_tokens).cast("long").alias("train_tokens"), "base_score", "score")
+    return texts.join(by_text, "key").select("doc_id", "held_out", "n_tokens", "n_known", F.lit(train_tokens).cast("long").alias("train_tokens"), "base_score", "score")
 
 
 def perplexity(scores: DataFrame, column: str = "score") -> float:

@@ -1 +1 @@
-
+"""Column functions and array kernels."""

@@ -1 +1 @@
-
+"""Cost model and choice of strategy."""

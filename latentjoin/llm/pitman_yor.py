@@ -191,7 +191,8 @@ class Entries:
 
     def __init__(self, table: pa.Table):
         self.codes: dict[bytes, int] = {}
-        word, key, context, times, held = [], [], [], [], []
+        word, text_of, context, times, held = [], [], [], [], []
+        self.slices: list[tuple[int, int, int]] = []  # first key, number of texts, where the slice's entries end
         for first, n, blob in sorted(zip(table["key"].to_pylist(), table["n_tokens"].to_pylist(), table["blob"].to_pylist(), strict=True)):
             size = struct.unpack_from("<I", blob)[0]
             flags = np.unpackbits(np.frombuffer(blob, "u1", size, 4), count=n).astype(bool)
@@ -199,11 +200,12 @@ class Entries:
             codes = self.codes
             own = np.fromiter((codes.setdefault(w, len(codes)) for w in words), np.int32, len(words))
             word.append(np.repeat(own, counts))
-            key.append(first + text.astype(np.int64))
+            text_of.append(text)
             context.append(ctx)
             times.append(number)
             held.append(flags[text])
-        self.word, self.key, self.context, self.times, self.held = map(np.concatenate, (word, key, context, times, held))
+            self.slices.append((first, n, len(text) + (self.slices[-1][2] if self.slices else 0)))
+        self.word, self.text, self.context, self.times, self.held = map(np.concatenate, (word, text_of, context, times, held))
 
 
 def _pair_counts(table: pa.Table) -> bytes:
@@ -286,7 +288,7 @@ def score_documents(df: DataFrame, held: Column, id_col: str = "doc_id", text_co
     by words times contexts.
     """
     spark = df.sparkSession
-    n = partitions or 4 * int(spark.conf.get("spark.sql.shuffle.partitions"))
+    n = partitions or 2 * int(spark.conf.get("spark.sql.shuffle.partitions"))
     data = stored(occurrences(df, F.coalesce(held, F.lit(False)), n, id_col, text_col), "occurrences")
     texts = data.where("part < 0").select("key", "doc_id", "held_out", "n_tokens")
     salts = max(1, math.ceil(data.where("part >= 0").select("key").distinct().count() / slices_at_once))
@@ -294,35 +296,40 @@ def score_documents(df: DataFrame, held: Column, id_col: str = "doc_id", text_co
 
     count_schema = pa.schema([("part", pa.int32()), ("counts", pa.binary())])
     counts = blobs.groupBy("part", "salt").applyInArrow(lambda t: pa.table([[t["part"][0].as_py()], [_pair_counts(t)]], schema=count_schema), "part int, counts binary")
-    seat_schema = pa.schema([("part", pa.int32()), ("sample", pa.int32()), ("slot", pa.int32()), ("value", pa.int64()), ("state", pa.binary())])
+    wide = 2 + CONTEXTS + SAMPLES * (CONTEXTS + 2)  # tokens, known; customers by context; for each sample tables by context and the parent's customers and tables
+    seat_schema = pa.schema([("part", pa.int32()), ("sums", pa.binary()), ("state", pa.binary())])
 
     def seat(table: pa.Table) -> pa.Table:
         part = table["part"][0].as_py()
         own = Restaurants(table["counts"].to_pylist(), n, seed * 1_000_003 + part)
         contexts = own.pairs % CONTEXTS
-        rows = [(-1, 0, int(own.count.sum())), (-1, 1, int((own.count > 0).sum()))]
-        rows += [(-2, k, v) for k, v in enumerate(np.bincount(contexts, own.pair_count, CONTEXTS).astype(int).tolist())]
+        sums = [[own.count.sum(), (own.count > 0).sum()], np.bincount(contexts, own.pair_count, CONTEXTS)]
         kept = {"pairs": own.pairs, "pair_count": own.pair_count.astype("<u4"), "count": own.count}
         for s, (tables, customers, root) in enumerate(own.samples()):
-            rows += [(s, k, v) for k, v in enumerate(np.bincount(contexts, tables, CONTEXTS).astype(int).tolist())]
-            rows += [(s, CONTEXTS, int(customers.sum())), (s, CONTEXTS + 1, int(root.sum()))]
+            sums += [np.bincount(contexts, tables, CONTEXTS), [customers.sum(), root.sum()]]
             kept |= {f"tables{s}": tables.astype("<u4"), f"parent{s}": customers - ROOT[0] * root}
-        sample, slot, value = map(list, zip(*rows, strict=True))
-        m = len(rows)
-        return pa.table([[part] * (m + 1), [*sample, None], [*slot, None], [*value, None], [None] * m + [_freeze(own.words, **kept)]], schema=seat_schema)
-
-    seated_rows = stored(counts.groupBy("part").applyInArrow(seat, "part int, sample int, slot int, value long, state binary"), "seating")
-    # at most (samples + 2) * (contexts + 2) sums, whatever the corpus
-    sums = {(r.sample, r.slot): r.value for r in seated_rows.where("state is null").groupBy("sample", "slot").agg(F.sum("value").alias("value")).collect()}
-    train_tokens, known = sums.get((-1, 0), 0), sums.get((-1, 1), 0)
-    column = lambda s: np.array([sums.get((s, k), 0) for k in range(CONTEXTS)], np.float64)
-    seated, all_tables = column(-2), [column(s) for s in range(SAMPLES)]
-    root_sums = [(sums.get((s, CONTEXTS), 0), sums.get((s, CONTEXTS + 1), 0)) for s in range(SAMPLES)]
-    sums_schema = pa.schema([("key", pa.int64()), ("known", pa.int64()), ("logs", pa.float64()), ("base", pa.float64())])
+        return pa.table([[part], [np.concatenate(sums).astype("<i8").tobytes()], [_freeze(own.words, **kept)]], schema=seat_schema)
+
+    def add_up(table: pa.Table) -> pa.Table:
+        total = np.sum([np.frombuffer(x, "<i8") for x in table["sums"].to_pylist()], 0)
+        return pa.table([[total.astype("<i8").tobytes()]], names=["sums"])
+
+    seated_rows = stored(counts.groupBy("part").applyInArrow(seat, "part int, sums binary, state binary"), "seating")
+    # at most 32 rows of as many sums, whatever the corpus
+    added = seated_rows.groupBy(F.pmod("part", F.lit(32)).alias("of")).applyInArrow(add_up, "sums binary").collect()
+    sums = np.sum([np.zeros(wide, "i8"), *(np.frombuffer(r.sums, "<i8") for r in added)], 0)
+    train_tokens, known, seated = int(sums[0]), int(sums[1]), sums[2 : 2 + CONTEXTS].astype(float)
+    each = sums[2 + CONTEXTS :].reshape(SAMPLES, CONTEXTS + 2)
+    all_tables, root_sums = each[:, :CONTEXTS].astype(float), each[:, CONTEXTS:].tolist()
+    parts_schema = pa.schema([("slice", pa.int64()), ("n", pa.int64()), ("blob", pa.binary())])
+    sums_schema = pa.schema([("key", pa.int64()), ("n_known", pa.int64()), ("base_score", pa.float64()), ("score", pa.float64())])
 
     def partial(left: pa.Table, right: pa.Table) -> pa.Table:
+        """For each slice of texts one row: the texts met here and their partial sums."""
+        import zstandard
+
         if not len(left):
-            return sums_schema.empty_table()
+            return parts_schema.empty_table()
         own = Entries(left)
         words, state = _thaw(right["state"][0].as_py()) if len(right) else ([], {})
         code = {w: k for k, w in enumerate(words)}
@@ -337,13 +344,34 @@ def score_documents(df: DataFrame, held: Column, id_col: str = "doc_id", text_co
             parent = (number(f"parent{s}") + (ROOT[1] + ROOT[0] * t) / (known + 1)) / (ROOT[1] + c)
             there = number("pair_count") - LEAF[0] * number(f"tables{s}")
             mean = mean + (there[at] + (LEAF[1] + LEAF[0] * all_tables[s])[context] * parent[word]) / (LEAF[1] + seated)[context]
-        keys, at = np.unique(own.key, return_inverse=True)
-        add = lambda v: np.bincount(at, own.times * v, len(keys))
-        return pa.table([keys, add(seen > 0).astype("i8"), add(np.log10(mean / SAMPLES)), add(np.log10((seen + 1) / (train_tokens + known + 1)))], schema=sums_schema)
+        columns = [seen > 0, np.log10((seen + 1) / (train_tokens + known + 1)), np.log10(mean / SAMPLES)]
+        rows, begin = [], 0
+        for first, texts_here, end in own.slices:
+            some = slice(begin, end)
+            met = np.flatnonzero(np.bincount(own.text[some], minlength=texts_here))
+            added = [np.bincount(own.text[some], own.times[some] * v[some], texts_here)[met] for v in columns]
+            blob = met.astype("<u4").tobytes() + added[0].astype("<u4").tobytes() + added[1].tobytes() + added[2].tobytes()
+            rows.append((first, texts_here, zstandard.ZstdCompressor(level=1).compress(blob)))
+            begin = end
+        return pa.table(list(map(list, zip(*rows, strict=True))), schema=parts_schema)
+
+    def whole(table: pa.Table) -> pa.Table:
+        """Sums of a slice's texts over all partitions; floats are added in the order of the partitions' bytes, so reruns agree."""
+        import zstandard
+
+        texts_here = table["n"][0].as_py()
+        total = np.zeros((3, texts_here))
+        for blob in sorted(map(zstandard.ZstdDecompressor().decompress, table["blob"].to_pylist())):
+            m = len(blob) // 24
+            met = np.frombuffer(blob, "<u4", m)
+            total[0, met] += np.frombuffer(blob, "<u4", m, 4 * m)
+            total[1:, met] += np.frombuffer(blob, "<f8", 2 * m, 8 * m).reshape(2, m)
+        keys = table["slice"][0].as_py() + np.arange(texts_here)
+        return pa.table([keys, total[0].astype("i8"), total[1], total[2]], schema=sums_schema)
 
     states = seated_rows.where("state is not null").select("part", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))).alias("salt"), "state")
-    parts = blobs.groupBy("part", "salt").cogroup(states.groupBy("part", "salt")).applyInArrow(partial, "key long, known long, logs double, base double")
-    by_text = parts.groupBy("key").agg(F.sum("known").alias("n_known"), F.sum("logs").alias("score"), F.sum("base").alias("base_score"))
+    parts = blobs.groupBy("part", "salt").cogroup(states.groupBy("part", "salt")).applyInArrow(partial, "slice long, n long, blob binary")
+    by_text = parts.groupBy("slice").applyInArrow(whole, "key long, n_known long, base_score double, score double")
     return texts.join(by_text, "key").select("doc_id", "held_out", "n_tokens", "n_known", F.lit(train_tokens).cast("long").alias("train_tokens"), "base_score", "score")
 
 

@@ -76,8 +76,12 @@ def _covered(grams: Column, width: int) -> Column:
     return F.when(F.size(F.array_distinct(grams)) < F.size(grams), spans["n"]).otherwise(F.lit(0))
 
 
-def measures(df: DataFrame, keep: list[str], text_col: str = "text", width: int = 5) -> DataFrame:
-    """``keep`` and the counts that rules compare. A null text counts as one without words; an empty table gives none."""
+def measures(df: DataFrame, keep: list[str], text_col: str = "text", width: int = 5, barrier: bool = False) -> DataFrame:
+    """``keep`` and the counts that rules compare. A null text counts as one without words; an empty table gives none.
+
+    With ``barrier`` a column ``_at`` comes along that is not deterministic: a filter that uses it stays above this
+    projection, where each count exists once, and is not pushed below it with all that the counts are made of.
+    """
     text = F.coalesce(F.col(text_col), F.lit(""))
     split = df.select(
         *keep,
@@ -99,10 +103,11 @@ def measures(df: DataFrame, keep: list[str], text_col: str = "text", width: int
         long(F.size(F.filter("_lines", lambda x: x.endswith("...") | x.endswith("…")))).alias("n_ellipsis_lines"),
         long(_covered(F.col("_grams"), width)).alias("n_repeat_words"),
         long(F.size(F.filter("_words", lambda w: F.lower(w).isin(STOP_WORDS)))).alias("n_stop_words"),
+        *([F.monotonically_increasing_id().alias("_at")] if barrier else []),
     )
 
 
-def apply_rules(df: DataFrame, keep: list[str], text_col: str = "text", rules: tuple[Rule, ...] = RULES) -> DataFrame:
+def apply_rules(df: DataFrame, keep: list[str], text_col: str = "text", rules: tuple[Rule, ...] = RULES, barrier: bool = False) -> DataFrame:
     """``keep``, the counts, ``base_failed`` and ``kept``.
 
     Base: fewer than 10 words, or over a fifth of the words inside repeated five-word windows. A text that passes it is
@@ -111,13 +116,13 @@ def apply_rules(df: DataFrame, keep: list[str], text_col: str = "text", rules: t
     """
     base = (F.col("n_words") < 10) | (F.col("n_repeat_words") * 100 > F.col("n_words") * 20)
     verdict = reduce(lambda a, b: a & b, [r.holds() for r in rules], F.lit(True))
-    return measures(df, keep, text_col).withColumn("base_failed", base).withColumn("kept", ~base & verdict)
+    return measures(df, keep, text_col, barrier=barrier).withColumn("base_failed", base).withColumn("kept", ~base & verdict)
 
 
 def keep_good(df: DataFrame, text_col: str = "text", rules: tuple[Rule, ...] = RULES) -> DataFrame:
     """The rows that the rules keep, with their columns as they were."""
     whole = df.select(F.struct(*[F.col(f"`{c}`") for c in df.columns]).alias("_row"), F.col(text_col).alias("_t"))
-    return apply_rules(whole, ["_row"], "_t", rules).where("kept").select("_row.*")
+    return apply_rules(whole, ["_row"], "_t", rules, barrier=True).where("kept AND _at >= 0").select("_row.*")
 
 
 def oracle(rules: tuple[Rule, ...] = RULES) -> str:

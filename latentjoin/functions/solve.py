@@ -13,20 +13,24 @@ def system_sums(rank: int, value: str = "rating", f: str = "f") -> list[str]:
     return [*g, *(f"sum({value} * {f}{i}) AS b_{i}" for i in range(1, rank + 1)), "count(*) AS n"]
 
 
-def cholesky_columns(rank: int, ridge: str, out: str = "f") -> list[str]:
-    """An unrolled Cholesky solve as select items, each built on those before it (lateral aliases); the last ``rank`` are the solution."""
-    steps = []
+def cholesky_stages(rank: int, ridge: str, out: str = "f") -> list[list[str]]:
+    """An unrolled Cholesky solve as select items: each stage is to be added to the columns of those before it.
+
+    Stages keep expressions short: if all were one select, an engine that replaces names by what they stand for would
+    multiply the work at every column. The last ``rank`` names, ``f1`` to ``fr``, are the solution.
+    """
+    stages = []
     for k in range(1, rank + 1):
         less = "".join(f" - l_{k}_{j} * l_{k}_{j}" for j in range(1, k))
-        steps.append(f"sqrt(g_{k}_{k} + {ridge}{less}) AS l_{k}_{k}")
-        for i in range(k + 1, rank + 1):
-            less = "".join(f" - l_{i}_{j} * l_{k}_{j}" for j in range(1, k))
-            steps.append(f"(g_{i}_{k}{less}) / l_{k}_{k} AS l_{i}_{k}")
+        stages.append([f"sqrt(g_{k}_{k} + {ridge}{less}) AS l_{k}_{k}"])
+        below = [f"(g_{i}_{k}{''.join(f' - l_{i}_{j} * l_{k}_{j}' for j in range(1, k))}) / l_{k}_{k} AS l_{i}_{k}" for i in range(k + 1, rank + 1)]
+        if below:
+            stages.append(below)
     for i in range(1, rank + 1):
-        steps.append(f"(b_{i}{''.join(f' - l_{i}_{j} * y_{j}' for j in range(1, i))}) / l_{i}_{i} AS y_{i}")
+        stages.append([f"(b_{i}{''.join(f' - l_{i}_{j} * y_{j}' for j in range(1, i))}) / l_{i}_{i} AS y_{i}"])
     for i in range(rank, 0, -1):
-        steps.append(f"(y_{i}{''.join(f' - l_{j}_{i} * {out}{j}' for j in range(i + 1, rank + 1))}) / l_{i}_{i} AS {out}{i}")
-    return steps
+        stages.append([f"(y_{i}{''.join(f' - l_{j}_{i} * {out}{j}' for j in range(i + 1, rank + 1))}) / l_{i}_{i} AS {out}{i}"])
+    return stages
 
 
 def solve_spd(g: np.ndarray, b: np.ndarray) -> np.ndarray:

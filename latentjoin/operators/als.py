@@ -135,7 +135,7 @@ def fit_als(
     sides = {"user": (layouts.by_user, n_users, n_items), "item": (layouts.by_item, n_items, n_users)}
     heavy = {s: bool(sides[s][0].where("chunk > 0").limit(1).count()) for s in sides}
     fixed, history, last, tables = SharedFactor(spark, initial(n_items, rank, init, seed, means)), [], None, {}
-    push = None
+    push, lent = None, []  # factors that a pending plan still reads
     for iteration in range(1, iters + 1):
         for side in ("user", "item"):
             packed, n, n_fixed = sides[side]
@@ -165,7 +165,11 @@ def fit_als(
                 # the norm of the other side, weighted by its own counts, comes from the other layout's own pass
                 record |= {"objective": err + reg * (norm + _weighted_norm(sides["item" if side == "user" else "user"][0], fixed)), "rmse": float(np.sqrt(err / max(1, count)))}
             history.append(record)
-            fixed.close()
+            lent.append(fixed)
+            if chosen != "gram_push" or side == "item":
+                for old in lent:
+                    old.close()
+                lent = []
             fixed = fresh
         now = history[-1].get("objective")
         if tol is not None and last is not None and last - now < tol * last:

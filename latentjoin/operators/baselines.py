@@ -159,10 +159,10 @@ def fit_sgd_average(inter: DataFrame, rank: int = 10, epochs: int = 3, parts: in
         ids, f = np.concatenate([iu, im]), np.concatenate([u, m])
         return pa.table([["user"] * len(iu) + ["item"] * len(im), ids, *[f[:, k].copy() for k in range(rank)]], schema=out)
 
-    need = rows.select("g", F.explode(F.array(F.struct(F.lit("user").alias("side"), F.col("user").cast("long").alias("id")), F.struct(F.lit("item").alias("side"), F.col("item").cast("long").alias("id")))).alias("x")).select("g", "x.side", "x.id").distinct()
+    need = rows.select("g", F.explode(F.array(F.struct(F.lit("user").alias("side"), F.col("user").cast("long").alias("id")), F.struct(F.lit("item").alias("side"), F.col("item").cast("long").alias("id")))).alias("x")).select(F.col("g").alias("to"), "x.side", "x.id").distinct()
     for _ in range(epochs):
         sent = need.join(factors, ["side", "id"])
-        done = rows.groupBy("g").cogroup(sent.groupBy("g")).applyInArrow(descend, kind)
+        done = rows.groupBy("g").cogroup(sent.groupBy("to")).applyInArrow(descend, kind)
         mean = done.groupBy("side", "id").agg(*[F.avg(c).alias(c) for c in names])
         factors = spark.createDataFrame(mean.toArrow())
     pick = lambda s: factors.where(F.col("side") == s).select("id", *names)

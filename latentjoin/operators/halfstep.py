@@ -15,7 +15,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from latentjoin.functions.solve import MODES, cholesky_columns, solve_systems, system_sums, systems
+from latentjoin.functions.solve import MODES, cholesky_stages, solve_systems, system_sums, systems
 from latentjoin.operators.factors import SharedFactor, columns
 
 
@@ -31,7 +31,10 @@ def _ridge(reg: float, mode: str) -> str:
 
 def _solve(sums: DataFrame, side: str, rank: int, reg: float, mode: str) -> DataFrame:
     """Closed form as a projection that builds on itself, in generated code."""
-    return sums.selectExpr(f"{side} AS id", *cholesky_columns(rank, _ridge(reg, mode))).select("id", *columns(rank))
+    out = sums.withColumnRenamed(side, "id")
+    for stage in cholesky_stages(rank, _ridge(reg, mode)):
+        out = out.selectExpr("*", *stage)
+    return out.select("id", *columns(rank))
 
 
 def sql(inter: DataFrame, factors: DataFrame, side: str, rank: int, reg: float, mode: str = "explicit_weighted", join: str = "broadcast") -> DataFrame:
@@ -225,13 +228,14 @@ def routed(inter: DataFrame, factors: DataFrame, side: str, rank: int, reg: floa
     """
     fixed, names = other(side), columns(rank)
     dealt = inter.select(side, fixed, "rating").withColumn("block", F.pmod(F.xxhash64(side), F.lit(blocks)).cast("int"))
-    needed = dealt.select("block", fixed).distinct().join(factors.withColumnRenamed("id", fixed).hint("merge"), fixed)
+    # new names for the right side's columns: both sides come from the same table
+    needed = dealt.select("block", fixed).distinct().join(factors.withColumnRenamed("id", fixed).hint("merge"), fixed).select(F.col("block").alias("to"), F.col(fixed).alias("fixed"), *names)
     out = pa.schema([("id", pa.int64()), *[(c, pa.float64()) for c in names]])
 
     def solve(left: pa.Table, right: pa.Table) -> pa.Table:
         if not len(left):
             return out.empty_table()
-        ids, where = np.unique(right[fixed].to_numpy(), return_inverse=True)
+        ids, where = np.unique(right["fixed"].to_numpy(), return_inverse=True)
         f = np.zeros((len(ids) + 1, rank))
         f[where] = np.stack([right[c].to_numpy() for c in names], 1)
         rows, at = np.unique(left[side].to_numpy(), return_inverse=True)
@@ -242,7 +246,7 @@ def routed(inter: DataFrame, factors: DataFrame, side: str, rank: int, reg: floa
             x[r] = solve_systems(n, g, b, reg, mode)
         return pa.table([rows, *[x[:, k].copy() for k in range(rank)]], schema=out)
 
-    return dealt.groupBy("block").cogroup(needed.groupBy("block")).applyInArrow(solve, f"id long, {', '.join(f'{c} double' for c in names)}")
+    return dealt.groupBy("block").cogroup(needed.groupBy("to")).applyInArrow(solve, f"id long, {', '.join(f'{c} double' for c in names)}")
 
 
 def share(spark: SparkSession, factors: DataFrame, rank: int, n: int, limit: int = 8 << 30) -> SharedFactor:

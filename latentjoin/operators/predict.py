@@ -69,16 +69,16 @@ def recommend(model: LatentModel, n: int, exclude: DataFrame | None = None, item
                 scores = u[at : at + block] @ m.T
                 out = []
                 for row, seen in zip(scores, batch.column("_seen").slice(at, block).to_pylist(), strict=True):
-                    row = np.round(row, 6)
+                    key = np.round(row, 6)
                     gone = [place[x] for x in seen or [] if x in place]
-                    row[gone] = -np.inf
+                    key[gone] = -np.inf
                     take = min(n, len(row) - len(gone))
                     if take <= 0:
                         out.append([])
                         continue
-                    edge = np.partition(row, len(row) - take)[len(row) - take]
-                    some = np.flatnonzero(row >= edge)  # ties at the edge go by item below
-                    best = some[np.lexsort((ids[some], -row[some]))][:take]
+                    edge = np.partition(key, len(key) - take)[len(key) - take]
+                    some = np.flatnonzero(key >= edge)  # ties at the edge go by item below
+                    best = some[np.lexsort((ids[some], -key[some]))][:take]
                     out.append([{"item": ids[k].item(), "score": float(row[k])} for k in best])
                 kind = pa.list_(pa.struct([("item", pa.from_numpy_dtype(ids.dtype) if ids.dtype.kind in "iu" else pa.string()), ("score", pa.float64())]))
                 yield pa.RecordBatch.from_arrays([batch.column("id").slice(at, block), pa.array(out, kind)], ["user", "recs"])

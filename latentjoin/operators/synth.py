@@ -22,7 +22,7 @@ def item_distribution(inter: DataFrame, factor: int = 6) -> DataFrame:
     if factor < 1:
         raise ValueError("factor must be at least 1")
     counts = inter.groupBy("item").agg(F.count("*").alias("w"))
-    clones = counts.select((F.col("item") * factor + F.explode(F.sequence(F.lit(0), F.lit(factor - 1)))).alias("item"), "w")
+    clones = counts.select("item", "w", F.explode(F.sequence(F.lit(0), F.lit(factor - 1))).alias("k")).select((F.col("item") * factor + F.col("k")).alias("item"), "w")
     return _cumulated(clones, "item", "w")
 
 

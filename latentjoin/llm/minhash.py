@@ -22,6 +22,8 @@ from pyspark.sql import types as T
 from latentjoin.llm.shared import map_texts, stored
 
 WIDTH, COMPONENTS, BANDS = 5, 210, 35
+#: Bytes of text that are sketched at once: a shingle takes some twenty times a word's bytes while its points arrive.
+SLICE = 3 << 20
 _ODD = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB)]
 
 
@@ -114,7 +116,7 @@ def _sketches(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
 
         return work
 
-    return map_texts(df, id_col, text_col, fields, make)
+    return map_texts(df, id_col, text_col, fields, make, SLICE)
 
 
 def _shingle_sets(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
@@ -125,7 +127,7 @@ def _shingle_sets(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
 
         return work
 
-    return map_texts(df, id_col, text_col, [T.StructField("set", T.ArrayType(T.LongType(), False))], make)
+    return map_texts(df, id_col, text_col, [T.StructField("set", T.ArrayType(T.LongType(), False))], make, SLICE)
 
 
 def _forest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -51,11 +51,12 @@ def map_texts(
     text_col: str,
     fields: list[T.StructField],
     make: Callable[[], Callable[[pa.Array], dict[str, list]]],
+    most: int = 12 << 20,
 ) -> DataFrame:
     """One output row per input row: the id column and ``fields``, computed from the text by Arrow batch.
 
     ``make`` runs once per task and returns a function from an Arrow array of texts to columns by name.
-    Rows are handled in slices of bounded bytes, so one batch of long texts does not swell a worker.
+    Rows are handled in slices of about ``most`` bytes, so one batch of long texts does not swell a worker.
     """
     schema = T.StructType([df.schema[id_col], *fields])
 
@@ -64,7 +65,7 @@ def map_texts(
 
         out, work = to_arrow_schema(schema), make()
         for batch in batches:
-            for part in slices(batch):
+            for part in slices(batch, most):
                 columns = work(part.column(1))
                 yield pa.RecordBatch.from_arrays(
                     [part.column(0).cast(out.field(0).type), *(pa.array(columns[f.name], out.field(f.name).type) for f in fields)],

@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
 from latentjoin.llm.chunks import Cache
-from latentjoin.llm.shared import map_texts
+from latentjoin.llm.shared import map_texts, resident
 
 
 def read_ranks(path: str) -> dict[bytes, int]:
@@ -157,9 +157,8 @@ class ByteBpe:
         return b"".join(map(entries.__getitem__, ids))
 
 
-@functools.lru_cache(maxsize=2)
 def _shared(path: str, pattern: str) -> ByteBpe:
-    return ByteBpe(path, pattern)
+    return resident(__name__, (path, pattern), lambda: ByteBpe(path, pattern))
 
 
 def encode_documents(df: DataFrame, path: str, pattern: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -45,6 +47,31 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+_RESIDENT: dict[str, tuple] = {}
+
+
+def resident(owner: str, key, build: Callable):
+    """What an operator keeps in a worker between tasks, such as an encoder with its cache."""
+    held = _RESIDENT.get(owner)
+    if held is None or held[0] != key:
+        _RESIDENT.pop(owner, None)
+        _RESIDENT[owner] = held = (key, build())
+    return held[1]
+
+
+def settle(owner: str) -> None:
+    """Drop what other operators keep in this worker, and give the memory back: workers outlive a pipeline's stages."""
+    others = [k for k in _RESIDENT if k != owner]
+    if others:
+        for k in others:
+            del _RESIDENT[k]
+        gc.collect()
+        try:
+            ctypes.CDLL("libc.so.6").malloc_trim(0)
+        except OSError:  # another C library
+            pass
+
+
 def map_texts(
     df: DataFrame,
     id_col: str,
@@ -58,11 +85,12 @@ def map_texts(
     ``make`` runs once per task and returns a function from an Arrow array of texts to columns by name.
     Rows are handled in slices of about ``most`` bytes, so one batch of long texts does not swell a worker.
     """
-    schema = T.StructType([df.schema[id_col], *fields])
+    schema, owner = T.StructType([df.schema[id_col], *fields]), make.__module__
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark.sql.pandas.types import to_arrow_schema
 
+        settle(owner)
         out, work = to_arrow_schema(schema), make()
         for batch in batches:
             for part in slices(batch, most):

@@ -15,7 +15,6 @@ compose associatively, and those of a long text's blocks are joined by a prefix
 
 from __future__ import annotations
 
-import functools
 import json
 import re
 import unicodedata
@@ -27,7 +26,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from latentjoin.llm.byte_bpe import _LATER, byte_letters
-from latentjoin.llm.shared import map_texts
+from latentjoin.llm.shared import map_texts, resident
 
 END = "</w>"
 
@@ -281,9 +280,8 @@ def count_tokens(text: str | None, scan: ScanMachine, block: int = 1 << 16) -> i
     return total + prefix_scan(maps, scan)[-1].total(scan)
 
 
-@functools.lru_cache(maxsize=2)
 def shared_scan(path: str) -> ScanMachine:
-    return ScanMachine(path)
+    return resident(__name__, path, lambda: ScanMachine(path))
 
 
 def token_counts(df: DataFrame, path: str, limit: int = 2048, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

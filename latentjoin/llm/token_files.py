@@ -7,7 +7,6 @@ signed 64-bit, then one byte a document: 1 where it is null). ``bases`` are pref
 
 from __future__ import annotations
 
-import functools
 import os
 import struct
 import uuid
@@ -21,7 +20,7 @@ from pyspark.sql import functions as F
 
 from latentjoin.llm.byte_bpe import to_letters
 from latentjoin.llm.chunks import PLAIN_WORD, Cache
-from latentjoin.llm.shared import scratch, slices
+from latentjoin.llm.shared import resident, scratch, settle, slices
 
 MAGIC = b"TOKIDX01"
 
@@ -64,9 +63,9 @@ class LibraryEncoder:
         return np.insert(ids, at[1:], end_id), np.diff(at) + 1
 
 
-@functools.lru_cache(maxsize=2)
 def shared_encoder(path: str, dtype: str) -> LibraryEncoder:
-    return LibraryEncoder(path, dtype)
+    settle(__name__)
+    return resident(__name__, (path, dtype), lambda: LibraryEncoder(path, dtype))
 
 
 def _store(uri: str):

@@ -24,6 +24,10 @@ from latentjoin.llm.chunks import Cache
 from latentjoin.llm.shared import map_texts, resident
 
 
+#: Pieces that an encoder keeps, and bytes of text that are encoded at once: a worker stays near 300 MB.
+KEPT, SLICE = 200_000, 4 << 20
+
+
 def read_ranks(path: str) -> dict[bytes, int]:
     """The entries of a rank file: base64 of the bytes, a space, the rank."""
     with open(path, "rb") as f:
@@ -115,7 +119,7 @@ class ByteBpe:
         self.model = sentencepiece.SentencePieceProcessor(model_proto=model_bytes(self.ranks))
         self.names = [str(i) for i in range(len(self.entries))]
         self.kind = "H" if len(self.entries) <= 1 << 16 else "I"
-        self.pieces = Cache(self._fill, "<u2" if self.kind == "H" else "<u4")
+        self.pieces = Cache(self._fill, "<u2" if self.kind == "H" else "<u4", most=KEPT)
 
     def split(self, piece: str) -> list[str]:
         """Pre-tokens of a piece, with characters newer than Python's tables classed as the rank-file library classes them."""
@@ -168,7 +172,7 @@ def encode_documents(df: DataFrame, path: str, pattern: str, id_col: str = "doc_
         bpe = _shared(path, pattern)
         return lambda texts: {"ids": list(bpe.encode_all(texts))}
 
-    return map_texts(df, id_col, text_col, [T.StructField("ids", T.ArrayType(T.IntegerType(), False))], make)
+    return map_texts(df, id_col, text_col, [T.StructField("ids", T.ArrayType(T.IntegerType(), False))], make, SLICE)
 
 
 def decode_documents(df: DataFrame, path: str, pattern: str, id_col: str = "doc_id", ids_col: str = "ids") -> DataFrame:
@@ -202,4 +206,4 @@ def round_trip_digests(df: DataFrame, path: str, pattern: str, id_col: str = "do
 
         return work
 
-    return map_texts(df, id_col, text_col, fields, make)
+    return map_texts(df, id_col, text_col, fields, make, SLICE)

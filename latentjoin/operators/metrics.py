@@ -84,9 +84,15 @@ def overhead_fit(times: dict[int, float]) -> tuple[float, float]:
 
 
 def plan_exchanges(df: DataFrame) -> dict[str, int]:
-    """How many exchanges of each kind the plan holds, before execution."""
-    plan = df._jdf.queryExecution().executedPlan().toString()
-    lines = [x.lstrip(" :+-*()0123456789") for x in plan.split("\n")]
+    """How many exchanges of each kind the plan holds, before execution; what a cached table was made by does not count."""
+    lines, cached = [], None
+    for line in df._jdf.queryExecution().executedPlan().toString().split("\n"):
+        name = line.lstrip(" :+-*()0123456789")
+        depth = len(line) - len(name)
+        if cached is not None and depth > cached:
+            continue
+        cached = depth if name.startswith("InMemoryRelation") else None
+        lines.append(name)
     return {
         "broadcast": sum(x.startswith("BroadcastExchange") for x in lines),
         "shuffle": sum(x.startswith("Exchange") for x in lines),

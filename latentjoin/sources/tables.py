@@ -23,6 +23,8 @@ def load(spark: SparkSession, folder: str, name: str, columns: list[str] | None
 def save(df: DataFrame, path: str, kind: str = "parquet", by: list[str] | None = None) -> None:
     """Write a table in one of the formats, partitioned by columns if wished."""
     writer = df.write.mode("overwrite")
+    if kind == "csv":
+        writer = writer.option("header", True)
     getattr(writer.partitionBy(*by) if by else writer, kind)(path)
 
 

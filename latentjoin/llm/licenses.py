@@ -119,3 +119,21 @@ def scan(df: DataFrame, keep: list[str], text_col: str = "text", least: int = 80
         F.coalesce(-best["less"], F.lit(0.0)).alias("dice"),
         F.coalesce(F.sort_array(F.array_distinct(F.transform("_found", lambda s: s["name"]))), none).alias("licenses"),
     )
+
+
+def oracle(least: int = 80, templates=TEMPLATES) -> str:
+    """DuckDB SQL of ``scan`` on ``documents``: every unit with every template, without pruning."""
+    quote = lambda s: "'" + s.replace("'", "''") + "'"
+    rows = ", ".join(f"({quote(name)}, [{', '.join(map(quote, bigrams(normal_words(text))))}])" for name, text in templates)
+    return rf"""
+WITH tpl(name, b) AS (VALUES {rows}),
+d AS (SELECT doc_id, regexp_replace(lower(coalesce(text, '')), '[^\p{{L}}\p{{N}}\n]+', ' ', 'g') AS t FROM documents),
+u AS (SELECT doc_id, unnest(list_concat(string_split(t, chr(10)), list_filter(regexp_split_to_array(t, '\n\s*\n'), lambda x: contains(x, chr(10))),
+                                        list_filter([t], lambda x: regexp_matches(x, '\n\s*\n')))) AS unit FROM d),
+w AS (SELECT doc_id, list_filter(regexp_split_to_array(unit, '\s+'), lambda x: x <> '') AS ws FROM u),
+g AS (SELECT doc_id, list_distinct(list_transform(range(1, len(ws)), lambda i: ws[i] || ' ' || ws[i + 1])) AS g FROM w WHERE len(ws) > 1),
+m AS (SELECT doc_id, name, 2 * len(list_intersect(g, b))::DOUBLE / (len(g) + len(b)) AS dice FROM g JOIN tpl ON len(b) * {200 - least} >= len(g) * {least} AND len(g) * {200 - least} >= len(b) * {least}),
+f AS (SELECT doc_id, count(*) AS n_matches, arg_min(name, (-dice, name)) AS license, max(dice) AS dice, list_sort(list_distinct(list(name))) AS licenses FROM m WHERE dice * 100 >= {least} GROUP BY doc_id)
+SELECT d.doc_id, len(list_filter(string_split(t, chr(10)), lambda x: x <> ''))::BIGINT AS n_lines, coalesce(n_matches, 0) AS n_matches, license,
+       coalesce(dice, 0e0) AS dice, coalesce(licenses, []::VARCHAR[]) AS licenses
+FROM d LEFT JOIN f USING (doc_id)"""

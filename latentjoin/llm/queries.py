@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from latentjoin.llm import quality_rules
+from latentjoin.llm import licenses, quality_rules
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -41,9 +41,7 @@ def op7_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from latentjoin.llm.licenses import scan
-
-    return scan(_table(spark, sf_dir, "documents"), ["doc_id"])
+    return licenses.scan(_table(spark, sf_dir, "documents"), ["doc_id"])
 
 
 def op5_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -95,4 +93,4 @@ QUERIES = {
     "op9_near_duplicates": op9_near_duplicates,
     "op10_license_scan": op10_license_scan,
 }
-ORACLE_SQL: dict[str, str] = {"op2_quality_rules": quality_rules.oracle()}
+ORACLE_SQL: dict[str, str] = {"op2_quality_rules": quality_rules.oracle(), "op10_license_scan": licenses.oracle()}

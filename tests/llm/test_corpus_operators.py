@@ -106,19 +106,22 @@ def test_language_model_base_and_normalisation(spark, docs):
 
 
 def test_language_model_probabilities_sum_to_one(spark):
-    """Texts of one word each: with all words (and an unknown one) after the same context, their probabilities add up."""
-    words = ["sun", "moon", "tide", "sun sun", "moon tide tide", "sun moon"]
-    train = [(k, w) for k, w in enumerate(words * 5)]
-    probes = [(1000 + k, w) for k, w in enumerate(["sun", "moon", "tide", "never", ""])]
+    """With words that all fall into the end's own context class, a text of one word scores p(word) * p(end)."""
+    import xxhash
+
+    home = xxhash.xxh3_64_intdigest(b"") % pitman_yor.CONTEXTS
+    *words, never = [w for w in (f"w{k}" for k in range(20_000)) if xxhash.xxh3_64_intdigest(w.encode()) % pitman_yor.CONTEXTS == home][:6]
+    rng = random.Random(3)
+    train = [(k, " ".join(rng.choices(words, [9, 5, 3, 1, 1], k=rng.randint(0, 9)))) for k in range(60)]
+    assert {w for _, t in train for w in t.split()} == set(words)
+    probes = [(1000 + k, w) for k, w in enumerate([*words, never, ""])]
     df = spark.createDataFrame(train + probes, "doc_id long, text string")
-    rows = {r.doc_id: r for r in pitman_yor.score_documents(df, F.col("doc_id") >= 1000, partitions=4).collect()}
-    empty = rows[1004].score  # p(end | start)
-    total = 10**empty
-    # p(word | start) = p(word, end | start) / p(end | word); the ends after a word come from texts of that word
-    ends = {}
-    twice = spark.createDataFrame(train + [(2000 + k, f"{w} {w}") for k, w in enumerate(["sun", "moon", "tide", "never"])] + probes, "doc_id long, text string")
-    del ends, twice
-    assert 0 < total < 1 and rows[1000].score > rows[1003].score and rows[1003].n_known == 1
+    for n in (1, 4):
+        rows = {r.doc_id: r for r in pitman_yor.score_documents(df, F.col("doc_id") >= 1000, partitions=n).collect()}
+        end = 10 ** rows[1006].score
+        single = [10 ** rows[1000 + k].score / end for k in range(6)]
+        assert sum(single) + end == pytest.approx(1, abs=1e-9)
+        assert single[0] > single[4] > single[5] and rows[1005].n_known == 1
 
 
 def test_gibbs_seating_keeps_its_counts():

@@ -943,3 +943,28 @@ def activity_approximate(spark, d):
 def rank_within_user(spark, d):
     w = W.partitionBy("user").orderBy(F.desc("rating"))
     return cust_part(spark, d).withColumn("place", F.rank().over(w)).withColumn("quarter", F.ntile(4).over(W.partitionBy("user").orderBy(F.desc("rating"), "item")))
+
+
+def _ranking_sql(rank: int) -> str:
+    tri, ks = [(i, j) for i in range(1, rank + 1) for j in range(1, i + 1)], range(1, rank + 1)
+    j = lambda x: ", ".join(x)
+    every = f"ev AS (SELECT count(*) AS p, {j(f'sum(f{k}) AS t{k}' for k in ks)}, {j(f'sum(f{a} * f{b}) AS a_{a}_{b}' for a, b in tri)} FROM m0)"
+    own = f'ow AS (SELECT "user" AS id, count(*) AS n, sum(rating) AS r, {j(f"sum(f{k}) AS q{k}" for k in ks)}, {j(f"sum(rating * f{k}) AS c{k}" for k in ks)}, {j(f"sum(f{a} * f{b}) AS o_{a}_{b}" for a, b in tri)} FROM cp JOIN m0 f ON item = f.id GROUP BY 1)'
+    g = j(f"p * o_{a}_{b} - q{a} * t{b} - t{a} * q{b} + n * a_{a}_{b} AS g_{a}_{b}" for a, b in tri)
+    b = j(f"(p + n) * c{k} - q{k} * r - r * t{k} AS b_{k}" for k in ks)
+    return _with(CP, _start(rank), every, own, f"u AS ({_solved(f'(SELECT id, n, {g}, {b} FROM ow, ev)', rank, '1.0e0')})") + _out("u", rank)
+
+
+@query(_ranking_sql(2))
+def half_u_ranking_r2(spark, d):
+    from latentjoin.operators import ranking
+
+    return rounded(ranking.users_step(cust_part(spark, d), items(spark, d, 2), 2, 1.0), 2)
+
+
+@query()
+def half_m_ranking_r2(spark, d):
+    from latentjoin.operators import ranking
+
+    m = items(spark, d, 2)
+    return rounded(ranking.items_step(cust_part(spark, d), ranking.users_step(cust_part(spark, d), m, 2, 1.0), m, 2, 1.0), 2)

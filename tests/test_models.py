@@ -213,3 +213,33 @@ def test_mapped_factor(spark):
     shared = SharedFactor(spark, f, map_from=1)
     assert shared.path and np.allclose(shared.handle()()[:6], f) and not shared.handle()()[6].any()
     shared.close()
+
+
+def test_ranking_steps_against_pairs(spark):
+    """Each vector against least squares over all pairs of an observed and any other item."""
+    from latentjoin.operators import ranking
+
+    rng = np.random.default_rng(6)
+    n_u, n_m, rank = 5, 7, 2
+    seen = {(u, m): float(rng.integers(1, 6)) for u in range(n_u) for m in rng.permutation(n_m)[:3].tolist()} | {(0, m): 2.0 for m in range(n_m)}
+    inter = spark.createDataFrame([(u, m, r) for (u, m), r in seen.items()], "user long, item long, rating double")
+    m0 = hash_factors(spark.range(n_m), rank)
+    q = {r[0]: np.array(r[1:]) for r in m0.collect()}
+    users = ranking.users_step(inter, m0, rank, 0.5).persist()
+    p = {r[0]: np.array(r[1:]) for r in users.collect()}
+    r = lambda u, m: seen.get((u, m), 0.0)
+    ridge = np.sqrt(0.5) * np.eye(rank)
+    for u in range(n_u):
+        pairs = [(i, j) for (v, i) in seen if v == u for j in range(n_m)]
+        a = np.vstack([*[q[i] - q[j] for i, j in pairs], ridge])
+        assert np.allclose(p[u], np.linalg.lstsq(a, [*[r(u, i) - r(u, j) for i, j in pairs], 0, 0], rcond=None)[0])
+    for row in ranking.items_step(inter, users, m0, rank, 0.5).collect():
+        m, a, b = row[0], [], []
+        for (u, i) in seen:
+            for j in range(n_m):
+                if (i == m) != (j == m):
+                    sign, other = (1, j) if i == m else (-1, i)
+                    a.append(sign * p[u])
+                    b.append(r(u, i) - r(u, j) + sign * q[other] @ p[u])
+        assert np.allclose(row[1:], np.linalg.lstsq(np.vstack([*a, ridge]), [*b, 0, 0], rcond=None)[0])
+    assert ranking.fit(inter, rank, 1)[0].count() == n_u

@@ -18,6 +18,10 @@ from latentjoin.operators.layout import build_layouts, pack
 from latentjoin.plans.costs import ClusterSpec, choose_strategy
 
 
+#: Entries of a layout's partition: some 12 MB, a fraction of a second's work at small ranks.
+PART_ENTRIES = 1_000_000
+
+
 @dataclass
 class LatentModel:
     """Factor tables by external id (``id, f1..fr``), parameters and the history of half-steps."""
@@ -110,7 +114,8 @@ def fit_als(
     ``inter`` has one row a pair. Ids are indexed, both layouts are built once and kept (``layout_cache=False``
     re-reads and re-shuffles them every half-step, as separate jobs would). Each half-step is materialised before the next
     begins, so lineage stays short. ``strategy`` is "auto" (least bytes that fit), or one of broadcast, gram_push, routed.
-    A row without interactions has no factor.
+    A row without interactions has no factor. Without ``n_parts`` a layout has a partition for each million entries,
+    but for as many as there are cores where the data is small.
     """
     if rank < 1 or reg < 0 or mode not in MODES or strategy not in ("auto", "broadcast", "gram_push", "routed"):
         raise ValueError("rank >= 1, reg >= 0, a known mode and a known strategy are needed")
@@ -123,6 +128,8 @@ def fit_als(
     small = lambda t: t.withColumnRenamed("idx", "_idx")
     indexed = inter.join(small(users), inter["user"] == F.col("id")).select(F.col("_idx").alias("user"), "item", "rating")
     indexed = indexed.join(small(items), indexed["item"] == F.col("id")).select("user", F.col("_idx").alias("item"), "rating")
+    if n_parts is None:  # cached layouts keep their partitions for the whole fit, so their number follows the data
+        n_parts = max(min(spark.sparkContext.defaultParallelism, 64), -(-inter.count() // PART_ENTRIES))
     layouts = build_layouts(indexed, n_parts, chunk)
     if layout_cache:
         layouts.keep()

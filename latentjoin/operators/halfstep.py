@@ -204,9 +204,13 @@ def gram_push(packed: DataFrame, fixed: SharedFactor, rank: int, reg: float, n_o
             for at in range(0, len(row), max(1, (1 << 22) // (size * 40))):
                 some = slice(at, min(len(row), at + max(1, (1 << 22) // (size * 40))))
                 c, v = cols[offsets[some.start] : offsets[some.stop]], vals[offsets[some.start] : offsets[some.stop]]
-                each = np.repeat(x[some], np.diff(offsets[some.start : some.stop + 1]), 0)
-                np.add.at(g_sum, c, each[:, tri[0]] * each[:, tri[1]])
-                np.add.at(b_sum, c, each * v[:, None])
+                if not len(c):
+                    continue
+                order = np.argsort(c, kind="stable")
+                each = np.repeat(x[some], np.diff(offsets[some.start : some.stop + 1]), 0)[order]
+                met, first = np.unique(c[order], return_index=True)
+                g_sum[met] += np.add.reduceat(each[:, tri[0]] * each[:, tri[1]], first)
+                b_sum[met] += np.add.reduceat(each * v[order][:, None], first)
                 n_sum += np.bincount(c, minlength=n_other)
             m = len(row)
             yield pa.RecordBatch.from_pydict({"tag": [0] * m, "id": row, "n": np.diff(offsets), "gram": [[]] * m, "rhs": list(x)}, schema=out)

@@ -23,6 +23,8 @@ from latentjoin.llm.chunks import PLAIN_WORD, Cache
 from latentjoin.llm.shared import resident, scratch, settle, slices
 
 MAGIC = b"TOKIDX01"
+#: Bytes of text encoded at once: larger slices repeat fewer rare words, and take some ten times their size in memory.
+SLICE = 18 << 20
 
 
 class LibraryEncoder:
@@ -98,7 +100,7 @@ def write_tokens(
         ids, lengths = [], []
         with there.open_output_stream(f"{base}.bin{own}") as bin_file:
             for batch in batches:
-                for rows in slices(batch):
+                for rows in slices(batch, SLICE):
                     packed, sizes_here = encoder.encode(rows.column(1), end_id)
                     lengths += sizes_here.tolist()
                     ids.append(rows.column(0))

@@ -15,7 +15,7 @@ from latentjoin.operators import halfstep
 from latentjoin.operators.factors import SharedFactor, columns, dense, hash_factors, hash_value
 from latentjoin.operators.interactions import checked, index_ids
 from latentjoin.operators.layout import build_layouts, pack
-from latentjoin.plans.costs import ClusterSpec, choose_strategy
+from latentjoin.plans.costs import CapacityError, ClusterSpec, broadcast_bytes, choose_strategy
 
 
 #: Entries of a layout's partition: some 12 MB, a fraction of a second's work at small ranks.
@@ -108,6 +108,7 @@ def fit_als(
     cluster: ClusterSpec | None = None,
     layout_cache: bool = True,
     collect_stats: bool = False,
+    max_factor_bytes: int = 8 << 30,
 ) -> LatentModel:
     """Fix one factor, re-compute the other, swap; ``iters`` times or until the objective falls by less than ``tol`` of itself.
 
@@ -115,7 +116,8 @@ def fit_als(
     re-reads and re-shuffles them every half-step, as separate jobs would). Each half-step is materialised before the next
     begins, so lineage stays short. ``strategy`` is "auto" (least bytes that fit), or one of broadcast, gram_push, routed.
     A row without interactions has no factor. Without ``n_parts`` a layout has a partition for each million entries,
-    but for as many as there are cores where the data is small.
+    but for as many as there are cores where the data is small. A factor passes through the driver between half-steps,
+    so one of over ``max_factor_bytes`` raises ``CapacityError`` before anything is collected.
     """
     if rank < 1 or reg < 0 or mode not in MODES or strategy not in ("auto", "broadcast", "gram_push", "routed"):
         raise ValueError("rank >= 1, reg >= 0, a known mode and a known strategy are needed")
@@ -125,6 +127,8 @@ def fit_als(
     n_users, n_items = users.count(), items.count()
     if not n_users:
         raise ValueError("no interactions")
+    if broadcast_bytes(n_users, n_items, rank) > max_factor_bytes:
+        raise CapacityError(f"a factor of {max(n_users, n_items)} x {rank} exceeds {max_factor_bytes} bytes; run half-steps by sliced, sql or routed. Candidates: {choose_strategy(1, n_users, n_items, rank, cluster)[1]}")
     small = lambda t: t.withColumnRenamed("idx", "_idx")
     indexed = inter.join(small(users), inter["user"] == F.col("id")).select(F.col("_idx").alias("user"), "item", "rating")
     indexed = indexed.join(small(items), indexed["item"] == F.col("id")).select("user", F.col("_idx").alias("item"), "rating")

@@ -161,6 +161,8 @@ def test_edges(spark):
             als.fit_als(spark.createDataFrame(bad, kind), 1, 1)
     with pytest.raises(ValueError):
         als.fit_als(spark.createDataFrame([], kind), 2, 1)
+    with pytest.raises(ValueError, match="exceeds"):
+        als.fit_als(spark.createDataFrame([("u", "m", 3.0)], kind), 2, 1, max_factor_bytes=8)
     for wrong in ({"rank": 0}, {"reg": -1.0}, {"mode": "x"}, {"strategy": "x"}):
         with pytest.raises(ValueError):
             als.fit_als(spark.createDataFrame([("u", "m", 3.0)], kind), **wrong)

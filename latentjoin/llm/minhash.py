@@ -3,7 +3,8 @@
 Every shingle of a text sends points of a Poisson process, at a rate that is its weight, to random components of the
 signature; a component keeps the shingle that arrives first. Two texts agree in a component with their probability
 Jaccard similarity. A shingle stops as soon as its next arrival is later than what every component already has.
-Bands of components propose pairs; the exact Jaccard similarity of the sets of shingles decides.
+Bands of components propose pairs; the exact Jaccard similarity of the sets of shingles decides. As that knows no
+weights, every text has the bands of its shingles at weight one, and texts that repeat shingles have the weighted ones too.
 """
 
 from __future__ import annotations
@@ -63,18 +64,26 @@ def shingles(texts: pa.Array, width: int = WIDTH) -> tuple[np.ndarray, np.ndarra
     return out, starts
 
 
+def counted(grams: np.ndarray, starts: np.ndarray) -> list[tuple[np.ndarray, np.ndarray]]:
+    """Per text its distinct shingles and how often each occurs."""
+    return [np.unique(grams[a:b], return_counts=True) for a, b in zip(starts[:-1].tolist(), starts[1:].tolist(), strict=True)]
+
+
 def signatures(grams: np.ndarray, starts: np.ndarray, components: int = COMPONENTS) -> np.ndarray:
     """Per text the 32-bit marks of the shingles that arrive first; 0 for texts without shingles.
 
     A shingle that occurs c times weighs 1 + log2(c), so that a refrain counts for more than a line, but not for all.
     """
-    n = len(starts) - 1
-    each = [np.unique(grams[a:b], return_counts=True) for a, b in zip(starts[:-1].tolist(), starts[1:].tolist(), strict=True)]
+    return _arrivals(counted(grams, starts), components, weighted=True)
+
+
+def _arrivals(each: list[tuple[np.ndarray, np.ndarray]], components: int, weighted: bool) -> np.ndarray:
+    n = len(each)
     size = np.fromiter((len(x) for x, _ in each), np.int64, n)
     first = np.full(n * components, np.iinfo(np.uint64).max, np.uint64)
     if size.sum():
         gram = np.concatenate([x for x, _ in each])
-        rate = 1 + np.log2(np.concatenate([c for _, c in each]))
+        rate = 1 + np.log2(np.concatenate([c for _, c in each])) if weighted else np.ones(len(gram))
         text = np.repeat(np.arange(n), size)
         time, state = np.zeros(len(gram)), gram.copy()
         mark = mix(gram ^ _ODD[1]) & np.uint64(0xFFFFFFFF)
@@ -101,17 +110,30 @@ def band_keys(marks: np.ndarray, bands: int = BANDS) -> np.ndarray:
     return key.view(np.int64)
 
 
+def text_bands(grams: np.ndarray, starts: np.ndarray) -> list[np.ndarray]:
+    """Per text the distinct keys of its bands; none for texts without shingles.
+
+    A text that repeats nothing has the same marks with and without weights. One that does has up to twice the keys:
+    those without weights meet every text of a like set, however often either repeats a passage.
+    """
+    each = counted(grams, starts)
+    keys: list[np.ndarray] = list(band_keys(_arrivals(each, COMPONENTS, weighted=False)))
+    again = [k for k, (x, c) in enumerate(each) if len(x) and c.max() > 1]
+    if again:
+        for k, more in zip(again, band_keys(_arrivals([each[k] for k in again], COMPONENTS, weighted=True)), strict=True):
+            keys[k] = np.unique(np.concatenate([keys[k], more]))
+    return [k if len(x) else k[:0] for k, (x, _) in zip(keys, each, strict=True)]
+
+
 def _sketches(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
     fields = [T.StructField("sha", T.BinaryType()), T.StructField("bands", T.ArrayType(T.LongType(), False))]
 
     def make():
         def work(texts: pa.Array):
             grams, starts = shingles(texts)
-            keys = band_keys(signatures(grams, starts))
-            some = np.diff(starts) > 0
             return {
                 "sha": [hashlib.sha256((t or "").encode("utf-8", "surrogatepass")).digest() for t in texts.to_pylist()],
-                "bands": [k if s else [] for k, s in zip(keys, some, strict=True)],
+                "bands": text_bands(grams, starts),
             }
 
         return work

@@ -68,6 +68,16 @@ def test_near_duplicates_equal_brute_force(docs, few):
     assert all(r.class_id is None for r in got if r.doc_id is None)
 
 
+def test_near_duplicates_with_unequal_repeats(spark):
+    """A passage once in one text and 64 times in the other: nearly the same sets under very different weights."""
+    rng, rows = random.Random(12), []
+    for k in range(40):
+        body, passage = ([f"w{rng.randrange(10**6)}" for _ in range(100)] for _ in range(2))
+        rows += [(2 * k, " ".join(body + passage)), (2 * k + 1, " ".join(body + passage * 64))]
+    got = minhash.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert {r.doc_id: r.class_id for r in got} == near_brute(rows) == {k: k - k % 2 for k in range(80)}
+
+
 def test_without_duplicates_keeps_one_of_each(docs):
     want = near_brute([(r.doc_id, r.text) for r in docs.collect()])
     kept = minhash.without_duplicates(docs)

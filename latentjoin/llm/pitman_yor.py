@@ -4,13 +4,17 @@ Each token is a customer of the restaurant of its context; contexts are classes
 restaurants of all contexts share one parent, whose customers are their tables. The parent's base is uniform over the
 known tokens and one unknown. Words are dealt by hash over partitions, each with its occurrences in training and in scored texts, so a
 partition holds all customers and tables of its words. What restaurants need to know of other words is their numbers of
-customers and tables alone: while sampling, a partition takes its own numbers times the number of partitions for
-them (words are dealt at random), and for the scores the exact sums of every kept sample are gathered first, so that
-each sample's probabilities add up to one.
+customers and tables alone: every sweep writes its sums, and the next one and the scores use the totals over all
+partitions, so that each sample's probabilities add up to one.
+
+A sweep draws the number of tables of every pair and of every word anew, which seats all customers at once: with a gamma
+variable for each restaurant's tables and with the parent's shares drawn, pairs no longer depend on each other, and
+t tables of c customers have the probability S(c, t) * rate^t, where S are the generalised Stirling numbers.
 """
 
 from __future__ import annotations
 
+import functools
 import math
 import pickle
 import struct
@@ -111,8 +115,102 @@ def occurrences(df: DataFrame, held: Column, partitions: int, id_col: str, text_
     return df.select(F.col(id_col).cast("long").alias("doc_id"), held.alias("held"), F.col(text_col).alias("text")).mapInArrow(run, "part int, key long, doc_id long, held_out boolean, n_tokens long, blob binary")
 
 
+#: Up to so many customers the Stirling numbers come from their recursion, beyond it from a contour integral.
+LIGHT = 1000
+
+
+@functools.lru_cache(2)
+def _stirling_rows(discount: float) -> list[np.ndarray]:
+    """For c up to ``LIGHT`` the logarithms of S(c, 1) to S(c, c); S(c + 1, t) = S(c, t - 1) + (c - discount * t) * S(c, t)."""
+    rows = [np.zeros(0), np.zeros(1)]
+    for c in range(1, LIGHT):
+        stay = np.append(rows[c] + np.log(c - discount * np.arange(1, c + 1)), -np.inf)
+        rows.append(np.logaddexp(stay, np.insert(rows[c], 0, -np.inf)))
+    return rows
+
+
+def _log_gamma(x: np.ndarray) -> np.ndarray:
+    """For x > 0, by Stirling's series at x + 8."""
+    y = x + 8
+    return (y - 0.5) * np.log(y) - y + 0.5 * math.log(2 * math.pi) + 1 / (12 * y) - 1 / (360 * y**3) + 1 / (1260 * y**5) - sum(np.log(x + k) for k in range(8))
+
+
+def _log_coefficient(c: np.ndarray, t: np.ndarray, d: float, nodes: int = 96) -> np.ndarray:
+    """log of the coefficient of z^c in (1 - (1 - z)^d)^t, t real: S(c, t) is that times c! / (t! d^t).
+
+    With w = 1 - z the contour is the parabola w = a (1 + iu)^2 around the cut, through the saddle point unless that lies too near the cut.
+    """
+    low, high = np.full(t.shape, -90.0), np.full(t.shape, -1e-12)
+    for _ in range(40):
+        x = (low + high) / 2
+        above = np.log(t * d / (c + 1)) + (d - 1) * x - np.log(-np.expm1(d * x)) + np.log(-np.expm1(x)) > 0
+        low, high = np.where(above, x, low), np.where(above, high, x)
+    a = np.maximum(np.exp((low + high) / 2), 1 / (c + 1))
+    p = 1 - a**d
+    bend = t * (d * (1 - d) * a ** (d - 2) * p - d * d * a ** (2 * d - 2)) / p**2 + (c + 1) / (1 - a) ** 2
+    h = np.minimum(0.25 / (2 * a * np.sqrt(np.maximum(bend, 1e-300))), 0.12)[..., None]
+    v = 1 + 1j * h * (np.arange(nodes) + 0.5)
+    w = a[..., None] * v * v
+    phi = t[..., None] * np.log(1 - w**d) - (c[..., None] + 1) * np.log(1 - w)
+    top = phi.real.max(-1)
+    return top + np.log(((np.exp(phi - top[..., None]) * 2 * a[..., None] * v).real * h).sum(-1) / math.pi)
+
+
+def draw_tables(customers: np.ndarray, rate: np.ndarray, discount: float, rng: np.random.Generator) -> np.ndarray:
+    """For each number c >= 1 of customers a number t of tables by probability S(c, t) * rate^t; 0 for none."""
+    out = np.minimum(customers, 1).astype(np.int64)
+    log_rate = np.log(rate)
+    order = np.argsort(customers, kind="stable")
+    ordered = customers[order]
+    cuts = [*np.flatnonzero(np.diff(ordered, prepend=-1)).tolist(), len(order)]
+    for a, b in zip(cuts[:-1], cuts[1:], strict=True):
+        c = int(ordered[a])
+        if c < 2 or c > LIGHT:
+            continue
+        row, t = _stirling_rows(discount)[c], np.arange(1, c + 1)
+        for at in range(a, b, max(1, (1 << 19) // c)):
+            some = order[at : min(b, at + max(1, (1 << 19) // c))]
+            logs = row + log_rate[some][:, None] * t
+            upto = np.cumsum(np.exp(logs - logs.max(1, keepdims=True)), 1)
+            out[some] = 1 + (upto < (rng.random(len(some)) * upto[:, -1])[:, None]).sum(1)
+    heavy = order[np.searchsorted(ordered, LIGHT, "right") :]
+    for at in range(0, len(heavy), 64):
+        some = heavy[at : at + 64]
+        out[some] = _draw_heavy(customers[some].astype(float), log_rate[some], discount, rng)
+    return out
+
+
+def _draw_heavy(c: np.ndarray, log_rate: np.ndarray, d: float, rng: np.random.Generator, degree: int = 16) -> np.ndarray:
+    """The same for many customers: the logarithm is a smooth function of t, interpolated over nine deviations about its mode."""
+    low, high = np.full(len(c), -300.0), np.full(len(c), -1e-12)
+    for _ in range(50):
+        x = (low + high) / 2
+        above = log_rate + (d - 1) * x + np.log(-np.expm1(x)) > np.log(c + 1)
+        low, high = np.where(above, x, low), np.where(above, high, x)
+    mode = np.clip(np.exp(log_rate) / d * -np.expm1(d * low), 1, c)
+    reach = 9 * np.sqrt(mode) + 12
+    first, last = np.floor(np.maximum(1, mode - reach)), np.floor(np.minimum(c, mode + reach))
+    angle = np.pi * (np.arange(degree) + 0.5) / degree
+    t = (first + last)[:, None] / 2 + (last - first)[:, None] / 2 * np.cos(angle)
+    smooth = _log_coefficient(np.repeat(c[:, None], degree, 1), t, d) - np.log(t)  # the coefficient has a zero at t = 0
+    weights = 2 / degree * np.cos(np.arange(degree)[:, None] * angle)
+    weights[0] /= 2
+    series = smooth @ weights.T
+    out = np.empty(len(c), np.int64)
+    for k, (a, b) in enumerate(zip(first.tolist(), last.tolist(), strict=True)):
+        grid = np.arange(a, b + 1)
+        x = (2 * grid - a - b) / max(b - a, 1)
+        logs = np.polynomial.chebyshev.chebval(x, series[k]) - _log_gamma(grid) + grid * (log_rate[k] - math.log(d))
+        upto = np.cumsum(np.exp(logs - logs.max()))
+        out[k] = int(a) + np.searchsorted(upto, rng.random() * upto[-1], "right")
+    return out
+
+
 class Seats:
-    """Tables of many restaurants' dishes (numbered 0 to n - 1), as one run of table sizes ordered by dish."""
+    """Tables of many restaurants' dishes (numbered 0 to n - 1), as one run of table sizes ordered by dish.
+
+    Moves single customers, with table sizes; ``draw_tables`` gives the same numbers of tables at once (tested).
+    """
 
     def __init__(self, customers: np.ndarray, rng: np.random.Generator):
         """Any seating will do to begin with: about the square root of the customers as tables of near equal size."""
@@ -217,9 +315,9 @@ def _pair_counts(table: pa.Table) -> bytes:
 
 
 class Restaurants:
-    """All customers of one partition's words in training texts, and their seating; at most ``CONTEXTS`` pairs a word."""
+    """All customers of one partition's words in training texts; at most ``CONTEXTS`` pairs a word."""
 
-    def __init__(self, frozen: list[bytes], partitions: int, seed: int):
+    def __init__(self, frozen: list[bytes]):
         codes: dict[bytes, int] = {}
         pairs, counts = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
         for words, arrays in map(_thaw, frozen):
@@ -232,50 +330,32 @@ class Restaurants:
         flat = np.concatenate(pairs)
         self.pairs, at = np.unique(rank[flat // CONTEXTS] * CONTEXTS + flat % CONTEXTS, return_inverse=True)
         self.pair_count = np.bincount(at, np.concatenate(counts), len(self.pairs)).astype(np.int64)
-        self.n_words, self.partitions, self.rng = len(codes), partitions, np.random.default_rng(seed)
-        self.count = np.bincount(self.pairs // CONTEXTS, self.pair_count, self.n_words).astype(np.int64)
-
-    def samples(self, keep: int = SAMPLES, burn: int = 2, moves: int = 3) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
-        """After ``burn`` sweeps, from each sweep the pairs' tables, the words' customers and the words' tables in the parent."""
-        if not len(self.pairs):
-            for _ in range(keep):
-                yield np.zeros(0, np.int64), np.zeros(self.n_words, np.int64), np.zeros(self.n_words, np.int64)
-            return
-        word, context = np.divmod(self.pairs, CONTEXTS)
-        several = np.flatnonzero(self.pair_count > 1)  # one customer has one table, whatever happens
-        leaf = Seats(self.pair_count[several], self.rng)
-        every = np.arange(len(several))
-        tables = np.ones(len(self.pairs), np.int64)
-        scale, known = self.partitions, max(1, int((self.count > 0).sum()) * self.partitions)
-        root = None
-        for sweep in range(burn + keep):
-            for _ in range(moves if root is not None else 0):
-                p = self._parent(root.customers, root.tables(), known)[word[several]]
-                tables[several] = leaf.tables()
-                fresh = (LEAF[1] + LEAF[0] * scale * np.bincount(context, tables, CONTEXTS)[context[several]]) * p
-                if len(several):
-                    leaf.leave(every)
-                    leaf.enter(every, fresh, LEAF[0])
-            tables[several] = leaf.tables()
-            customers = np.bincount(word, tables, self.n_words).astype(np.int64)
-            if root is None:
-                root = Seats(customers, self.rng)
-            fresh = np.full(self.n_words, (ROOT[1] + ROOT[0] * scale * len(root.dish)) / (known + 1))
-            root.follow(customers, fresh, ROOT[0])
-            busy = np.flatnonzero(customers > 1)
-            for _ in range(moves):
-                if len(busy):
-                    root.leave(busy)
-                    root.enter(busy, fresh[busy], ROOT[0])
-            if sweep >= burn:
-                yield tables.copy(), customers, root.tables()
-
-    def _parent(self, customers: np.ndarray, tables: np.ndarray, known: int) -> np.ndarray:
-        scale = self.partitions
-        return (customers - ROOT[0] * tables + (ROOT[1] + ROOT[0] * scale * tables.sum()) / (known + 1)) / (ROOT[1] + scale * customers.sum())
-
-
-def score_documents(df: DataFrame, held: Column, id_col: str = "doc_id", text_col: str = "text", partitions: int | None = None, slices_at_once: int = 128, seed: int = 11) -> DataFrame:
+        self.count = np.bincount(self.pairs // CONTEXTS, self.pair_count, len(codes)).astype(np.int64)
+
+
+def _sums(pairs: np.ndarray, tables: np.ndarray, customers: np.ndarray, root: np.ndarray) -> np.ndarray:
+    """Tables by context and the parent's customers and tables, of one partition."""
+    return np.concatenate([np.bincount(pairs % CONTEXTS, tables, CONTEXTS), [customers.sum(), root.sum()]]).astype("<i8")
+
+
+def sweep(pairs: np.ndarray, pair_count: np.ndarray, customers: np.ndarray, root: np.ndarray, totals: np.ndarray, known: int, seed: tuple[int, int], part: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """All tables of one partition drawn anew: the pairs', and of the words in the parent the customers and tables.
+
+    ``customers`` and ``root`` are those of the sweep before, ``totals`` its sums over all partitions. Restaurants'
+    gamma variables are the same in all partitions. Of the parent's mass, what belongs to no table yet goes to all words alike.
+    """
+    shared, rng = np.random.default_rng(seed), np.random.default_rng((*seed, part))
+    loads = shared.gamma(LEAF[1] / LEAF[0] + totals[:CONTEXTS])
+    c, t = float(totals[CONTEXTS]), float(totals[CONTEXTS + 1])
+    top, rest = shared.gamma(ROOT[1] / ROOT[0] + t), shared.gamma(ROOT[1] + ROOT[0] * t)
+    word, context = np.divmod(pairs, CONTEXTS)
+    share = (rng.gamma(np.maximum(customers - ROOT[0] * root, 0)) + rest / (known + 1)) / (ROOT[1] + c)
+    tables = draw_tables(pair_count, LEAF[0] * loads[context] * share[word], LEAF[0], rng)
+    customers = np.bincount(word, tables, len(customers)).astype(np.int64)
+    return tables, customers, draw_tables(customers, np.full(len(customers), ROOT[0] * top / (known + 1)), ROOT[0], rng)
+
+
+def score_documents(df: DataFrame, held: Column, id_col: str = "doc_id", text_col: str = "text", partitions: int | None = None, slices_at_once: int = 128, seed: int = 11, burn: int = 2) -> DataFrame:
     """``doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score`` for every row.
 
     Tokens are the words of the text, A-Z in lower case, and one end. Learns from rows whose ``held`` is not true. ``base_score`` is
@@ -285,7 +365,7 @@ def score_documents(df: DataFrame, held: Column, id_col: str = "doc_id", text_co
 
     Counting and scoring take a partition's words by groups of about ``slices_at_once`` slices of texts, so that a word
     of every text does not gather in one task; seating takes a partition's word and context counts, which are bounded
-    by words times contexts.
+    by words times contexts. Of ``burn + SAMPLES`` sweeps the last ones are kept.
     """
     spark = df.sparkSession
     n = partitions or 2 * int(spark.conf.get("spark.sql.shuffle.partitions"))
@@ -296,30 +376,51 @@ def score_documents(df: DataFrame, held: Column, id_col: str = "doc_id", text_co
 
     count_schema = pa.schema([("part", pa.int32()), ("counts", pa.binary())])
     counts = blobs.groupBy("part", "salt").applyInArrow(lambda t: pa.table([[t["part"][0].as_py()], [_pair_counts(t)]], schema=count_schema), "part int, counts binary")
-    wide = 2 + CONTEXTS + SAMPLES * (CONTEXTS + 2)  # tokens, known; customers by context; for each sample tables by context and the parent's customers and tables
-    seat_schema = pa.schema([("part", pa.int32()), ("sums", pa.binary()), ("state", pa.binary())])
-
-    def seat(table: pa.Table) -> pa.Table:
-        part = table["part"][0].as_py()
-        own = Restaurants(table["counts"].to_pylist(), n, seed * 1_000_003 + part)
-        contexts = own.pairs % CONTEXTS
-        sums = [[own.count.sum(), (own.count > 0).sum()], np.bincount(contexts, own.pair_count, CONTEXTS)]
-        kept = {"pairs": own.pairs, "pair_count": own.pair_count.astype("<u4"), "count": own.count}
-        for s, (tables, customers, root) in enumerate(own.samples()):
-            sums += [np.bincount(contexts, tables, CONTEXTS), [customers.sum(), root.sum()]]
-            kept |= {f"tables{s}": tables.astype("<u4"), f"parent{s}": customers - ROOT[0] * root}
-        return pa.table([[part], [np.concatenate(sums).astype("<i8").tobytes()], [_freeze(own.words, **kept)]], schema=seat_schema)
+    state_schema = pa.schema([("part", pa.int32()), ("sums", pa.binary()), ("state", pa.binary()), ("sample", pa.binary())])
+    state_type = "part int, sums binary, state binary, sample binary"
+
+    def begin(table: pa.Table) -> pa.Table:
+        """About the square root of the customers as tables."""
+        own, root_of = Restaurants(table["counts"].to_pylist()), lambda x: np.ceil(np.sqrt(x)).astype(np.int64)
+        tables = root_of(own.pair_count)
+        customers = np.bincount(own.pairs // CONTEXTS, tables, len(own.words)).astype(np.int64)
+        root = root_of(customers)
+        sums = [[own.count.sum(), (own.count > 0).sum()], np.bincount(own.pairs % CONTEXTS, own.pair_count, CONTEXTS), _sums(own.pairs, tables, customers, root)]
+        blob = _freeze(own.words, pairs=own.pairs, pair_count=own.pair_count.astype("<u4"), count=own.count, customers=customers, root=root)
+        return pa.table([[table["part"][0].as_py()], [np.concatenate(sums).astype("<i8").tobytes()], [blob], pa.nulls(1, pa.binary())], schema=state_schema)
+
+    def stepper(totals: np.ndarray, known: int, number: int, keep: bool):
+        def step(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                for part, blob in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+                    words, own = _thaw(blob.as_py())
+                    tables, customers, root = sweep(own["pairs"], own["pair_count"], own["customers"], own["root"], totals, known, (seed, number), part)
+                    sample = _freeze([], tables=tables.astype("<u4"), parent=customers - ROOT[0] * root) if keep else None
+                    state = _freeze(words, **own | {"customers": customers, "root": root})
+                    yield pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), pa.array([_sums(own["pairs"], tables, customers, root).tobytes()]), pa.array([state]), pa.array([sample], pa.binary())], schema=state_schema)
+
+        return step
 
     def add_up(table: pa.Table) -> pa.Table:
         total = np.sum([np.frombuffer(x, "<i8") for x in table["sums"].to_pylist()], 0)
         return pa.table([[total.astype("<i8").tobytes()]], names=["sums"])
 
-    seated_rows = stored(counts.groupBy("part").applyInArrow(seat, "part int, sums binary, state binary"), "seating")
-    # at most 32 rows of as many sums, whatever the corpus
-    added = seated_rows.groupBy(F.pmod("part", F.lit(32)).alias("of")).applyInArrow(add_up, "sums binary").collect()
-    sums = np.sum([np.zeros(wide, "i8"), *(np.frombuffer(r.sums, "<i8") for r in added)], 0)
-    train_tokens, known, seated = int(sums[0]), int(sums[1]), sums[2 : 2 + CONTEXTS].astype(float)
-    each = sums[2 + CONTEXTS :].reshape(SAMPLES, CONTEXTS + 2)
+    def total(rows: DataFrame, wide: int) -> np.ndarray:
+        """At most 32 rows of as many sums come to the driver, whatever the corpus."""
+        added = rows.select("part", "sums").groupBy(F.pmod("part", F.lit(32)).alias("of")).applyInArrow(add_up, "sums binary").collect()
+        return np.sum([np.zeros(wide, "i8"), *(np.frombuffer(r.sums, "<i8") for r in added)], 0)
+
+    seating = stored(counts.groupBy("part").applyInArrow(begin, state_type), "seating")
+    sums = total(seating, 2 + CONTEXTS + CONTEXTS + 2)
+    train_tokens, known, seated, totals = int(sums[0]), int(sums[1]), sums[2 : 2 + CONTEXTS].astype(float), sums[2 + CONTEXTS :]
+    held_samples, kept_totals = [], []
+    for number in range(burn + SAMPLES):
+        seating = stored(seating.select("part", "state").mapInArrow(stepper(totals, known, number, number >= burn), state_type), "seating")
+        totals = total(seating, CONTEXTS + 2)
+        if number >= burn:
+            held_samples.append(seating.select("part", F.lit(number - burn).alias("sample_of"), F.col("sample").alias("blob")))
+            kept_totals.append(totals)
+    each = np.array(kept_totals)
     all_tables, root_sums = each[:, :CONTEXTS].astype(float), each[:, CONTEXTS:].tolist()
     parts_schema = pa.schema([("slice", pa.int64()), ("n", pa.int64()), ("blob", pa.binary())])
     sums_schema = pa.schema([("key", pa.int64()), ("n_known", pa.int64()), ("base_score", pa.float64()), ("score", pa.float64())])
@@ -331,7 +432,11 @@ def score_documents(df: DataFrame, held: Column, id_col: str = "doc_id", text_co
         if not len(left):
             return parts_schema.empty_table()
         own = Entries(left)
-        words, state = _thaw(right["state"][0].as_py()) if len(right) else ([], {})
+        words, state = [], {}
+        for of, blob in zip(right["sample_of"].to_pylist(), right["blob"], strict=True):
+            known_words, arrays = _thaw(blob.as_py())
+            words = known_words if of < 0 else words
+            state |= arrays if of < 0 else {f"{name}{of}": x for name, x in arrays.items()}
         code = {w: k for k, w in enumerate(words)}
         of_word = np.fromiter((code.get(w, -1) for w in own.codes), np.int64, len(own.codes))
         number = lambda name: np.append(state.get(name, np.zeros(0)), 0)  # noqa: E731  a last place for what is unknown
@@ -369,7 +474,10 @@ def score_documents(df: DataFrame, held: Column, id_col: str = "doc_id", text_co
         keys = table["slice"][0].as_py() + np.arange(texts_here)
         return pa.table([keys, total[0].astype("i8"), total[1], total[2]], schema=sums_schema)
 
-    states = seated_rows.where("state is not null").select("part", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))).alias("salt"), "state")
+    states = seating.select("part", F.lit(-1).alias("sample_of"), F.col("state").alias("blob"))
+    for sample in held_samples:
+        states = states.unionByName(sample)
+    states = states.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
     parts = blobs.groupBy("part", "salt").cogroup(states.groupBy("part", "salt")).applyInArrow(partial, "slice long, n long, blob binary")
     by_text = parts.groupBy("slice").applyInArrow(whole, "key long, n_known long, base_score double, score double")
     return texts.join(by_text, "key").select("doc_id", "held_out", "n_tokens", "n_known", F.lit(train_tokens).cast("long").alias("train_tokens"), "base_score", "score")

@@ -149,6 +149,38 @@ def test_gibbs_seating_keeps_its_counts():
         assert (np.bincount(seats.dish, seats.size, 200) == target).all() and (seats.customers == target).all()
 
 
+def test_tables_are_drawn_from_their_distribution(monkeypatch):
+    """Against moves of single customers, and the contour integral against the recursion."""
+    for d in (0.7, 0.8):
+        for c in (400, 1000):
+            t = np.arange(1, c, max(1, c // 40)).astype(float)
+            logs = pitman_yor._log_coefficient(np.full(len(t), float(c)), t, d) - pitman_yor._log_gamma(t + 1) - t * math.log(d) + math.lgamma(c + 1)
+            assert logs == pytest.approx(pitman_yor._stirling_rows(d)[c][t.astype(int) - 1], abs=1e-6)
+    rng = np.random.default_rng(4)
+    for c, rate in ((900, 20.0), (900, 0.01), (700, 2000.0)):
+        means = []
+        for light in (1000, 100):
+            monkeypatch.setattr(pitman_yor, "LIGHT", light)
+            many = pitman_yor.draw_tables(np.full(3000, c), np.full(3000, rate), 0.7, rng)
+            means.append((many.mean(), many.std()))
+        assert means[0] == pytest.approx(means[1], rel=0.1, abs=0.05)
+    monkeypatch.setattr(pitman_yor, "LIGHT", 1000)
+    seats, every = pitman_yor.Seats(np.full(2000, 30), rng), np.arange(2000)
+    for _ in range(1500):  # 50 moves a customer
+        seats.leave(every)
+        seats.enter(every, np.full(2000, 3.0), 0.7)
+    drawn = pitman_yor.draw_tables(np.full(2000, 30), np.full(2000, 3.0), 0.7, rng)
+    assert drawn.mean() == pytest.approx(seats.tables().mean(), rel=0.03) and drawn.std() == pytest.approx(seats.tables().std(), rel=0.1)
+
+
+def test_one_sweep_seats_every_customer():
+    """10,000 customers of a word with a hundredth of the parent leave the 100 tables that they began with at once."""
+    pairs, begun = np.zeros(1, np.int64), np.zeros(pitman_yor.CONTEXTS + 2, np.int64)
+    begun[[0, -2, -1]] = 100, 10_000, 1000
+    found = [pitman_yor.sweep(pairs, np.array([10_000]), np.array([100]), np.array([10]), begun, 100, (k, 0), 0)[0][0] for k in range(20)]
+    assert max(found) < 60 and len(set(found)) > 2
+
+
 def test_classifier(spark, sf):
     docs, labels = (spark.read.parquet(f"/root/testdata/sf0.01/{t}.parquet") for t in ("documents", "labels"))
     rows = queries.op5_quality_classifier(spark, "/root/testdata/sf0.01").join(labels, "doc_id").where("held_out").collect()

@@ -181,6 +181,30 @@ def test_one_sweep_seats_every_customer():
     assert max(found) < 60 and len(set(found)) > 2
 
 
+def test_seating_does_not_depend_on_partitions():
+    """One word with half of all tokens beside 200 rare ones: dealt over partitions they get the tables that they get together."""
+    rng, found = np.random.default_rng(6), []
+    pairs = np.arange(201 * 8) // 8 * pitman_yor.CONTEXTS + np.arange(201 * 8) % 8
+    count = np.append(np.full(8, 2000), rng.integers(1, 20, 200 * 8))
+    for n in (1, 16):
+        parts = [np.flatnonzero(pairs // pitman_yor.CONTEXTS % n == k) for k in range(n)]
+        home = [np.unique(pairs[at] // pitman_yor.CONTEXTS, return_inverse=True) for at in parts]
+        own = [(code * pitman_yor.CONTEXTS + pairs[at] % pitman_yor.CONTEXTS, count[at], len(words)) for at, (words, code) in zip(parts, home, strict=True)]
+        tables = []
+        for seed in range(80):
+            state = []
+            for p, c, m in own:
+                begun = np.ceil(np.sqrt(c))
+                customers = np.bincount(p // pitman_yor.CONTEXTS, begun, m).astype(np.int64)
+                state.append((begun, customers, np.ceil(np.sqrt(customers)).astype(np.int64)))
+            for number in range(2):
+                totals = sum(pitman_yor._sums(p, *s) for (p, _, _), s in zip(own, state, strict=True))
+                state = [pitman_yor.sweep(p, c, s[1], s[2], totals, 201, (seed, number), k) for k, ((p, c, _), s) in enumerate(zip(own, state, strict=True))]
+            tables.append([sum(s[0].sum() for s in state), state[0][1][0]])
+        found.append(np.mean(tables, 0))
+    assert found[0] == pytest.approx(found[1], rel=0.08)
+
+
 def test_classifier(spark, sf):
     docs, labels = (spark.read.parquet(f"/root/testdata/sf0.01/{t}.parquet") for t in ("documents", "labels"))
     rows = queries.op5_quality_classifier(spark, "/root/testdata/sf0.01").join(labels, "doc_id").where("held_out").collect()

@@ -482,6 +482,14 @@ def fold_in_r2(spark, d):
     return rounded(als.fold_in(model, cust_part(spark, d).where("pmod(user, 10) = 3 AND pmod(item, 2) = 0")), 2)
 
 
+@query(_with(*_FIT1, _half("v", "m1", "user", 2, "cp")) + _out("v", 2))
+def fold_in_all_r2(spark, d):
+    """All users with all their interactions."""
+    u, m = fitted(spark, d)
+    model = als.LatentModel(u, m, 2, {"reg": REG, "mode": "explicit_weighted"})
+    return rounded(als.fold_in(model, cust_part(spark, d)), 2)
+
+
 _FOLD = "(('0x' || substr(md5('42|' || \"user\" || '|' || item), 1, 8))::BIGINT % 5)::INTEGER"
 _SPLIT = [CP, f"sp AS (SELECT *, {_FOLD} AS fold FROM cp)", "tr AS (SELECT * FROM sp WHERE fold <> 0)", "te AS (SELECT * FROM sp WHERE fold = 0)", _start(2), *_iterate(2, 1, inter="tr")]
 _ERR = f'er AS (SELECT te.*, rating - ({_dot(2)}) AS err FROM te JOIN u1 u ON te."user" = u.id JOIN m1 m ON te.item = m.id)'

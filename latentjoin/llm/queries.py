@@ -39,7 +39,7 @@ def op7_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
     mixed = mix(_table(spark, sf_dir, "documents"), word_count(F.col("text")))
     each = F.explode(F.sequence(F.lit(1), F.col("times").cast("int")))  # repeated rows share a decision and come back as often
-    return mixed.select("doc_id", "size", "source_size", "target", "taken", "copies", each.alias("of_times"))
+    return mixed.select("doc_id", "size", "source_size", "target", "taken", "rate", "copies", each.alias("of_times"))
 
 
 def op10_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:

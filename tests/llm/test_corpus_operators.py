@@ -234,28 +234,60 @@ def targets_brute(sizes):
         fixed |= {s: 2.0 * sizes[s] for s in over}
 
 
+def tilt_brute(sizes, target):
+    """Rates of one source by bisection over all its documents."""
+    x = np.array(sizes, float)
+    if target >= 2 * x.sum():
+        return np.full(len(x), 2.0)
+    low, high = -1e3, 1e3
+    rate = lambda m: np.minimum(2, np.exp(np.minimum(m * x / x.mean(), 50)))
+    for _ in range(200):
+        mid = (low + high) / 2
+        low, high = (mid, high) if (rate(mid) * x).sum() < target else (low, mid)
+    return rate(low)
+
+
 def test_mixing(spark, docs):
-    plain = docs.drop("size")
-    rows = mixing.mix(plain, mixing.word_count(F.col("text")), group_rows=16).collect()
+    """Targets, tilted rates, whole copies and their sums against a dense solver; a null id and source, repeats and clashing columns come along."""
+    plain = docs.withColumn("target", F.lit("clash")).withColumn("_row", F.lit(0)).unionByName(docs.limit(1).select("doc_id", "text", F.lit(None).cast("string").alias("source"), "size", "node"), allowMissingColumns=True)
+    rows = mixing.mix(plain, mixing.word_count(F.col("text")), group_rows=64).collect()
+    each = [(r.doc_id, r.source, len(re.findall(r"[^\x20\x09-\x0D]+", r.text or ""))) for r in plain.collect()]
+    assert Counter(each) == Counter({(r.doc_id, r.source, r.size): r.times for r in rows})
     sizes = Counter()
-    for r in docs.collect():
-        sizes[r.source] += len(re.findall(r"[^\x20\x09-\x0D]+", r.text or ""))
-    want = targets_brute(dict(sizes))
-    taken = Counter()
-    for r in rows:
-        assert r.target == pytest.approx(want[r.source]) and r.source_size == sizes[r.source] and 0 <= r.taken <= 2 * r.size
-        taken[r.source] += r.taken * r.times
+    for _, s, n in each:
+        sizes[s] += n
+    want, taken, smallest = targets_brute(dict(sizes)), Counter(), {}
+    for s in sizes:
+        own = [r for r in rows if r.source == s for _ in range(r.times) if r.size]
+        for r, rate in zip(own, tilt_brute([r.size for r in own], want[s]), strict=True):
+            assert r.target == pytest.approx(want[s]) and r.source_size == sizes[s]
+            assert r.rate == pytest.approx(rate, rel=1e-4) and r.copies in (math.floor(rate + 1e-6), math.ceil(rate - 1e-6)) and r.taken == r.copies * r.size <= 2 * r.size
+            taken[s] += r.taken
+            smallest[s] = min(smallest.get(s, r.size), r.size)
     for s, t in want.items():
-        assert abs(taken[s] - t) <= max(3, 0.02 * t)
-    assert sorted(rows, key=str) == sorted(mixing.mix(plain.repartition(7), mixing.word_count(F.col("text")), group_rows=16).collect(), key=str)
-    copies = Counter(r.doc_id for r in mixing.mixed_documents(plain).collect())
+        assert abs(taken[s] - t) <= max(3, 0.02 * t, smallest[s])
+    assert sorted(rows, key=str) == sorted(mixing.mix(plain.repartition(7), mixing.word_count(F.col("text")), group_rows=64).collect(), key=str)
     whole = Counter()
     for r in mixing.mix(plain, mixing.word_count(F.col("text"))).collect():
         whole[r.doc_id] += r.copies * r.times
-    assert copies == Counter({k: v for k, v in whole.items() if v})
+    mixed = mixing.mixed_documents(plain)
+    assert Counter(r.doc_id for r in mixed.collect()) == Counter({k: v for k, v in whole.items() if v}) and mixed.columns == plain.columns
     assert mixing.mix(plain.where("false"), mixing.word_count(F.col("text"))).count() == 0
 
 
+def test_mixing_of_many_sources_and_equal_sizes(spark):
+    """More sources than weights, one that holds a third of all rows, one with a single document, documents of one size."""
+    rows = [(k, f"s{k % 40 if k % 3 else 0:02d}", 100 if k % 2 else 1 + k % 50) for k in range(6000)] + [(9000, "only", 77), (9001, "empty", 0)]
+    got = mixing.mix(spark.createDataFrame(rows, "key long, origin string, words long"), F.col("words"), "key", "origin").collect()
+    sizes, taken = Counter(), Counter()
+    for _, s, n in rows:
+        sizes[s] += n
+    for r in got:
+        taken[r.source] += r.taken
+    for s, t in targets_brute(dict(sizes)).items():
+        assert abs(taken[s] - t) <= (0.01 * t + 2 if s != "only" else 77)
+
+
 def nearest_brute(vectors, k=5, every=50):
     good = {i: np.array(v, float) for i, v in vectors if i is not None and v is not None and all(x is not None and math.isfinite(x) for x in v) and any(v)}
     out = {}

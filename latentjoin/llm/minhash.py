@@ -20,9 +20,11 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from latentjoin.llm.shared import map_texts, stored
+from latentjoin.llm.shared import Salts, map_texts, stored
 
 WIDTH, COMPONENTS, BANDS = 5, 210, 35
+#: Members of a group that one task takes at a time; larger groups are dealt over several.
+GROUP = 512
 #: Bytes of text that are sketched at once: a shingle takes some twenty times a word's bytes while its points arrive.
 SLICE = 3 << 20
 _ODD = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB)]
@@ -175,15 +177,19 @@ def components(links: DataFrame) -> DataFrame:
     """``node, label``: the least node of each connected part, for nodes with a link (columns a, b).
 
     Each partition first reduces its links to a forest. Then every node takes the least label around it and, by a
-    jump, its label's label, until nothing changes; each round is written to the shared folder.
+    jump, its label's label, until nothing changes; each round is written to the shared folder. Nodes of many links and
+    labels of many nodes are salted.
     """
     links = stored(links.select("a", "b").mapInArrow(_forest, "a long, b long"), "links")
     both = links.unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b")))
-    labels = stored(both.groupBy(F.col("a").alias("node")).agg(F.least(F.min("b"), F.col("node")).alias("label")), "labels")
+    degrees = stored(both.groupBy(F.col("a").alias("node")).agg(F.least(F.min("b"), F.col("node")).alias("label"), F.count("*").alias("n")), "labels")
+    labels, salts = degrees.select("node", "label"), Salts(degrees.select(F.col("node").alias("b"), "n"), "b", GROUP)
+    dealt = salts.dealt(both, "a")
     while True:
-        near = both.join(labels.select(F.col("node").alias("b"), "label"), "b").groupBy("a").agg(F.min("label").alias("least"))
-        step = labels.join(near.withColumnRenamed("a", "node"), "node").select("node", F.col("label").alias("was"), F.least("label", "least").alias("via"))
-        jump = step.join(labels.select(F.col("node").alias("via"), F.col("label").alias("far")), "via", "left")
+        near = salts.join(dealt, salts.copied(labels.select(F.col("node").alias("b"), "label"))).groupBy("a").agg(F.min("label").alias("least"))
+        step = stored(labels.join(near.withColumnRenamed("a", "node"), "node").select("node", F.col("label").alias("was"), F.least("label", "least").alias("via")), "step")
+        vias = Salts(step.groupBy("via").agg(F.count("*").alias("n")), "via", GROUP)
+        jump = vias.join(vias.dealt(step, "node"), vias.copied(labels.select(F.col("node").alias("via"), F.col("label").alias("far"))), "left")
         new = stored(jump.select("node", F.least("via", F.coalesce("far", "via")).alias("label"), (F.least("via", F.coalesce("far", "via")) != F.col("was")).alias("moved")), "labels")
         labels = new.select("node", "label")
         if not new.where("moved").limit(1).count():
@@ -202,14 +208,21 @@ def near_duplicates(df: DataFrame, least: float = 0.8, id_col: str = "doc_id", t
     and no more; for their texts an exact filter takes over: texts of the wished similarity share a
     shingle among the rarest fifth of each, at a place that leaves room for enough others, so texts are grouped by those, and groups are compared with 1, 8, 64, ...
     members, only across parts that are not connected yet, until all are connected or compared. So no link that would
-    join two classes is lost, and a copy costs one comparison.
+    join two classes is lost, and a copy costs one comparison. A group of over ``GROUP`` members is dealt over several
+    tasks in every join by its key.
     """
     whole = df.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     sketches = stored(_sketches(whole, "doc_id", "text"), "sketches")
-    texts = stored(sketches.where("doc_id is not null").groupBy("sha").agg(F.min("doc_id").alias("node"), F.first("bands").alias("bands")), "texts")
+    texts = stored(sketches.where("doc_id is not null").groupBy("sha").agg(F.min("doc_id").alias("node"), F.first("bands").alias("bands"), F.count("*").alias("n")), "texts")
     keyed = texts.select("node", F.explode("bands").alias("key"))
-    crowded = keyed.groupBy("key").agg(F.min("node").alias("center"), F.count("*").alias("n")).where("n > 1")
-    members = stored(keyed.join(crowded, "key"), "members")
+
+    def grouped(rows: DataFrame, counts: DataFrame, name: str) -> DataFrame:
+        """``rows`` (node, key) with what ``counts`` says of the key."""
+        salts = Salts(counts, "key", GROUP)
+        return stored(salts.join(salts.dealt(rows, "node"), salts.copied(counts)), name)
+
+    crowded = stored(keyed.groupBy("key").agg(F.min("node").alias("center"), F.count("*").alias("n")).where("n > 1"), "crowded")
+    members = grouped(keyed, crowded, "members")
 
     wanted = stored(members.select(F.col("node").alias("doc_id")).distinct(), "wanted")
     few = wanted.count() <= most_broadcast  # 16 MB of ids at most go to every executor
@@ -223,7 +236,10 @@ def near_duplicates(df: DataFrame, least: float = 0.8, id_col: str = "doc_id", t
         """Verify pairs (a, b), each once, and bring the classes up to date."""
         left, right = sets.toDF("a", "set_a", "size_a"), sets.toDF("b", "set_b", "size_b")
         shared = F.size(F.array_intersect("set_a", "set_b"))
-        both = pairs.distinct().join(left, "a").join(right, "b")
+        pairs = stored(pairs.distinct(), "pairs")
+        of_a, of_b = (Salts(pairs.groupBy(c).agg(F.count("*").alias("n")), c, GROUP) for c in "ab")
+        both = of_a.join(of_a.dealt(pairs, "b"), of_a.copied(left))
+        both = of_b.join(of_b.dealt(both, "a"), of_b.copied(right))
         found = stored(both.where(shared >= (F.col("size_a") + F.col("size_b") - shared) * least - 1e-6).select("a", "b"), "links")
         if state["links"] is None or found.limit(1).count():
             state["links"] = found if state["links"] is None else state["links"].unionByName(found)
@@ -232,8 +248,11 @@ def near_duplicates(df: DataFrame, least: float = 0.8, id_col: str = "doc_id", t
     def apart(groups: DataFrame, more_than: int) -> DataFrame:
         """Members, with their present labels, of groups with over ``more_than`` members that are not all connected."""
         tagged = groups.where(F.col("n") > more_than).join(state["labels"], "node", "left").withColumn("label", F.coalesce("label", "node"))
-        split = tagged.groupBy("key").agg(F.min("label").alias("x"), F.max("label").alias("y")).where("x < y").select("key")
-        return tagged.join(split, "key", "left_semi").select("key", "node", "n", "size", "place", "label")
+        split = tagged.groupBy("key", "n").agg(F.min("label").alias("x"), F.max("label").alias("y")).where("x < y")
+        parts = F.ceil(F.col("n") / GROUP).cast("int")
+        dealt = tagged.withColumn("salt", F.pmod(F.xxhash64("node"), parts).cast("int"))
+        copied = split.select("key", F.explode(F.sequence(F.lit(0), parts - 1)).alias("salt"))
+        return dealt.join(copied, ["key", "salt"], "left_semi").select("key", "salt", "node", "n", "size", "place", "label")
 
     def across(tagged: DataFrame, centers: int) -> DataFrame:
         """Pairs of about ``centers`` members of each group with its members of other labels and a fitting size."""
@@ -241,25 +260,27 @@ def near_duplicates(df: DataFrame, least: float = 0.8, id_col: str = "doc_id", t
         rest = F.least(F.col("c.size") - F.col("c.place"), F.col("m.size") - F.col("m.place")) + 1
         enough = rest * (1 + least) >= (F.col("c.size") + F.col("m.size")) * least - 1e-6  # if this is the first that both share, no more can be
         fits = (F.col("c.label") != F.col("m.label")) & close(F.col("c.size"), F.col("m.size")) & enough
-        return chosen.alias("c").join(tagged.alias("m"), "key").where(fits).select(F.least("c.node", "m.node").alias("a"), F.greatest("c.node", "m.node").alias("b"))
+        chosen = chosen.withColumn("salt", F.explode(F.sequence(F.lit(0), F.ceil(F.col("n") / GROUP).cast("int") - 1)))
+        return chosen.alias("c").join(tagged.alias("m"), ["key", "salt"]).where(fits).select(F.least("c.node", "m.node").alias("a"), F.greatest("c.node", "m.node").alias("b"))
 
     link(members.where("node > center").select(F.col("center").alias("a"), F.col("node").alias("b")))
     link(across(apart(members.where(F.col("n") <= few_texts), 2), few_texts))
     dense = apart(members.where(F.col("n") > few_texts), few_texts).select(F.col("node").alias("doc_id")).distinct()
     each = stored(sets.join(dense, "doc_id", "left_semi").select(F.col("doc_id").alias("node"), "size", F.explode("set").alias("key")), "shingles")
-    common = each.groupBy("key").agg(F.count("*").alias("n")).where("n > 1")
+    common = stored(each.groupBy("key").agg(F.count("*").alias("n")).where("n > 1"), "common")
     alone = F.col("size") - F.count("*").over(W.partitionBy("node"))  # shingles that no other text has come first
     rare = F.row_number().over(W.partitionBy("node").orderBy("n", "key"))
-    prefix = each.join(common, "key").withColumn("place", alone + rare).where(F.col("place") <= F.col("size") - F.ceil(F.col("size") * least - 1e-6) + 1)
+    prefix = grouped(each, common, "ranked").withColumn("place", alone + rare).where(F.col("place") <= F.col("size") - F.ceil(F.col("size") * least - 1e-6) + 1)
     prefix = stored(prefix.select("key", "node", "size", "place"), "prefix")
-    groups = stored(prefix.join(prefix.groupBy("key").agg(F.count("*").alias("n")).where("n > 1"), "key"), "groups")
+    groups = grouped(prefix, stored(prefix.groupBy("key").agg(F.count("*").alias("n")).where("n > 1"), "common"), "groups")
     done = centers = 1  # groups of up to ``done`` members are compared in full
     while (tagged := stored(apart(groups, done), "tagged")).limit(1).count():
         link(across(tagged, centers))
         done, centers = centers, centers * 8
     labels = state["labels"]
     named = texts.join(labels, "node", "left").select("sha", F.col("node").alias("exact_id"), F.coalesce("label", "node").alias("class_id"))
-    one = sketches.where("doc_id is not null").select("doc_id", "sha").join(named, "sha").select("doc_id", "exact_id", "class_id")
+    copies = Salts(texts.select("sha", "n"), "sha", GROUP)
+    one = copies.join(copies.dealt(sketches.where("doc_id is not null").select("doc_id", "sha"), "doc_id"), copies.copied(named)).select("doc_id", "exact_id", "class_id")
     return one.unionByName(sketches.where("doc_id is null").select("doc_id", F.lit(None).cast("long").alias("exact_id"), F.lit(None).cast("long").alias("class_id")))
 
 

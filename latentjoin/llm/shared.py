@@ -9,6 +9,7 @@ from collections.abc import Callable, Iterator
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 #: ASCII white space that separates words, as a regular-expression class and as text.
@@ -47,6 +48,37 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+class Salts:
+    """Equi-joins of rows with a table of one row a key, where one key may hold any share of the rows.
+
+    Keys of over ``most`` rows are hot: their rows are dealt over so many parts that each has about ``most``, and the other side's row
+    comes once a part. ``counts`` holds ``key`` and ``n``. The list of hot keys is broadcast after its length is
+    checked; were it longer than ``few`` (16 bytes each), the join goes without salts, left to the skew handling of the planner.
+    """
+
+    def __init__(self, counts: DataFrame, key: str, most: int = 512, few: int = 1_000_000):
+        hot = stored(counts.where(F.col("n") > most).select(key, F.ceil(F.col("n") / most).cast("int").alias("_salts")), "hot")
+        self.key, self.hot = key, hot if 0 < hot.count() <= few else None
+
+    def dealt(self, rows: DataFrame, who: str) -> DataFrame:
+        """The side of many rows a key; ``who`` tells them apart."""
+        if self.hot is None:
+            return rows
+        known = rows.join(F.broadcast(self.hot), self.key, "left")
+        return known.withColumn("_salt", F.pmod(F.xxhash64(who), F.coalesce("_salts", F.lit(1))).cast("int")).drop("_salts")
+
+    def copied(self, rows: DataFrame) -> DataFrame:
+        """The side of one row a key."""
+        if self.hot is None:
+            return rows
+        known = rows.join(F.broadcast(self.hot), self.key, "left")
+        return known.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.coalesce("_salts", F.lit(1)) - 1))).drop("_salts")
+
+    def join(self, dealt: DataFrame, copied: DataFrame, how: str = "inner") -> DataFrame:
+        on = [self.key] if self.hot is None else [self.key, "_salt"]
+        return dealt.join(copied, on, how).drop("_salt")
+
+
 _RESIDENT: dict[str, tuple] = {}
 
 

@@ -59,8 +59,10 @@ def near_brute(rows, least=0.8):
     return {i: top(i) for i in text}
 
 
-@pytest.mark.parametrize("few", [2, 8])
-def test_near_duplicates_equal_brute_force(docs, few):
+@pytest.mark.parametrize(("few", "group"), [(2, 3), (8, 512)])
+def test_near_duplicates_equal_brute_force(docs, monkeypatch, few, group):
+    """Also with groups that are dealt over many tasks."""
+    monkeypatch.setattr(minhash, "GROUP", group)
     want = near_brute([(r.doc_id, r.text) for r in docs.collect()])
     got = minhash.near_duplicates(docs, few_texts=few).collect()
     assert len(got) == docs.count()
@@ -78,6 +80,23 @@ def test_near_duplicates_with_unequal_repeats(spark):
     assert {r.doc_id: r.class_id for r in got} == near_brute(rows) == {k: k - k % 2 for k in range(80)}
 
 
+def test_near_duplicates_with_refrains_lose_no_link(spark):
+    """60 pairs of a text and the same with a refrain after every few words: sets at 0.8 or more whatever the weights say."""
+    rng, rows = random.Random(21), []
+    for k in range(60):
+        body, refrain = ([f"v{rng.randrange(10**6)}" for _ in range(n)] for n in (300, 12))
+        rows += [(2 * k, " ".join(body)), (2 * k + 1, " ".join(body + refrain * rng.randint(2, 80)))]
+    got = minhash.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert {r.doc_id: r.class_id for r in got} == near_brute(rows) and len({r.class_id for r in got}) == 60
+
+
+def test_components_of_a_star_and_a_chain(spark, monkeypatch):
+    monkeypatch.setattr(minhash, "GROUP", 4)
+    links = [(0, k) for k in range(1, 60)] + [(100 + k, 101 + k) for k in range(40)]
+    df = spark.createDataFrame(links, "a long, b long").repartition(9)
+    assert {r.node: r.label for r in minhash.components(df).collect()} == {k: 0 for k in range(60)} | {100 + k: 100 for k in range(41)}
+
+
 def test_without_duplicates_keeps_one_of_each(docs):
     want = near_brute([(r.doc_id, r.text) for r in docs.collect()])
     kept = minhash.without_duplicates(docs)
@@ -306,7 +325,7 @@ def test_search(spark):
     df = spark.createDataFrame(rows, "vec_id long, embedding array<float>").withColumn("score", F.lit(1))
     want = nearest_brute([(i, [float(x) if x is not None else None for x in v] if v is not None else None) for i, v in rows])
     got: dict = {}
-    for r in sorted(ann.nearest(df, block_rows=100, query_rows=5).collect()):
+    for r in sorted(ann.nearest(df, cell_rows=50, query_rows=5).collect()):
         assert r.rank == len(got.setdefault(r.query_id, [])) + 1
         got[r.query_id].append(r.vec_id)
     want = {q: v for q, v in want.items() if v}
@@ -316,6 +335,21 @@ def test_search(spark):
     assert got[1000] == want[1000] and ann.nearest(df.where("false")).count() == 0
 
 
+def test_search_of_ids_with_several_vectors(spark):
+    """A repeated row counts once; an id with two vectors is found and asked for by its better one; extreme scales do not overflow."""
+    rows = [(0, [1.0, 0.0]), (0, [1.0, 0.0]), (0, [0.0, 1.0]), (1, [1e300, 1e299]), (2, [0.0, 5e-200]), (3, [-1.0, 0.0]), (4, [1.0, 1.0]), (4, [-1.0, 1.0])]
+    got = [(r["rank"], r.vec_id) for r in sorted(ann.nearest(spark.createDataFrame(rows, "vec_id long, embedding array<double>")).collect())]
+    assert got == [(1, 2), (2, 1), (3, 4)]
+
+
+def test_cells_are_found_again():
+    points = np.random.default_rng(2).normal(size=(4000, 8))
+    tree = ann.Splits(points[:500], 5)
+    cells = tree.cell_of(points)
+    assert len(np.unique(cells)) == 32 and np.bincount(cells).max() < 400
+    low, high = (np.stack([f(points[cells == c], 0) for c in range(32)]) for f in (np.min, np.max))
+    assert (ann.box_distances(points, low, high)[np.arange(4000), cells] == 0).all()
+
 def test_chi_square():
     assert ann.chi_square_cdf(np.array([0.0, 7.344, 15.507, 1e9])) == pytest.approx([0, 0.5, 0.95, 1], abs=1e-3)
 

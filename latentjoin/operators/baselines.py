@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from latentjoin.functions.solve import solve_systems, systems
 from latentjoin.functions.vectors import wide_dot
 from latentjoin.operators.factors import columns, hash_factors, hash_value, renamed
+from latentjoin.sources.scratch import stored
 
 
 def mean_predictors(inter: DataFrame) -> DataFrame:
@@ -36,14 +37,18 @@ def popular_items(inter: DataFrame, n: int) -> DataFrame:
     return inter.groupBy("item").agg(F.count("*").alias("users"), F.avg("rating").alias("mean")).orderBy(F.col("users").desc(), "item").limit(n)
 
 
-def item_neighbors(inter: DataFrame, k: int, min_common: int = 1) -> DataFrame:
+def item_neighbors(inter: DataFrame, k: int, min_common: int = 1, most: int = 4096) -> DataFrame:
     """``item, neighbor, cosine, common, rank``: items most alike by cosine over users of both.
 
-    The self-join is by user, so a pair of items costs as often as users have both: for bounded histories.
+    The self-join is by user, so a pair of items costs as often as users have both. A user of over ``most`` items is dealt over several
+    tasks: one side by hash, the other copied.
     """
     norm = inter.groupBy("item").agg(F.sqrt(F.sum(F.col("rating") * F.col("rating"))).alias("norm"))
     a, b = inter.select("user", F.col("item").alias("item"), F.col("rating").alias("x")), inter.select("user", F.col("item").alias("neighbor"), F.col("rating").alias("y"))
-    pairs = a.join(b, "user").where("item < neighbor").groupBy("item", "neighbor").agg(F.sum(F.col("x") * F.col("y")).alias("xy"), F.count("*").alias("common"))
+    parts = inter.groupBy("user").agg(F.ceil(F.count("*") / most).cast("int").alias("parts"))
+    a = a.join(parts, "user").withColumn("part", F.pmod(F.xxhash64("item"), F.col("parts")).cast("int")).drop("parts")
+    b = b.join(parts, "user").withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1))).drop("parts")
+    pairs = a.join(b, ["user", "part"]).where("item < neighbor").groupBy("item", "neighbor").agg(F.sum(F.col("x") * F.col("y")).alias("xy"), F.count("*").alias("common"))
     pairs = pairs.where(F.col("common") >= min_common)
     cos = pairs.join(norm, "item").join(norm.select(F.col("item").alias("neighbor"), F.col("norm").alias("norm_b")), "neighbor")
     cos = cos.select("item", "neighbor", (F.col("xy") / (F.col("norm") * F.col("norm_b"))).alias("cosine"), "common")
@@ -104,10 +109,11 @@ def fit_sgd_blocks(inter: DataFrame, rank: int = 10, epochs: int = 3, blocks: in
 
     Factors travel as rows of block tables and each sub-epoch cogroups a block's pairs with both of its factor blocks.
     """
-    names, spark = columns(rank), inter.sparkSession
-    rows = inter.select("user", "item", "rating", F.pmod(F.xxhash64("user"), F.lit(blocks)).cast("int").alias("bu"), F.pmod(F.xxhash64("item"), F.lit(blocks)).cast("int").alias("bi")).persist()
+    names = columns(rank)
+    rows = inter.select("user", "item", "rating", F.pmod(F.xxhash64("user"), F.lit(blocks)).cast("int").alias("bu"), F.pmod(F.xxhash64("item"), F.lit(blocks)).cast("int").alias("bi"))
+    rows = stored(rows, "pairs")
     start = lambda s, b: hash_factors(rows.select(F.col(s).alias("id"), b).distinct(), rank).join(rows.select(F.col(s).alias("id"), b).distinct(), "id").select(F.lit(s).alias("side"), "id", F.col(b).alias("block"), *[(F.col(c) / np.sqrt(rank)).alias(c) for c in names])
-    factors = start("user", "bu").unionByName(start("item", "bi")).persist()
+    factors = stored(start("user", "bu").unionByName(start("item", "bi")), "factors")
     kind = f"side string, id long, block int, {', '.join(f'{c} double' for c in names)}"
     out = pa.schema([("side", pa.string()), ("id", pa.int64()), ("block", pa.int32()), *[(c, pa.float64()) for c in names]])
 
@@ -129,18 +135,16 @@ def fit_sgd_blocks(inter: DataFrame, rank: int = 10, epochs: int = 3, blocks: in
         for shift in range(blocks):
             turn = rows.where(F.pmod(F.col("bi") - F.col("bu"), F.lit(blocks)) == shift).withColumn("g", F.col("bu"))
             own = factors.withColumn("g", F.when(F.col("side") == "user", F.col("block")).otherwise(F.pmod(F.col("block") - shift, F.lit(blocks))))
-            moved = turn.groupBy("g").cogroup(own.groupBy("g")).applyInArrow(descend, kind)
-            fresh = spark.createDataFrame(moved.toArrow()).persist()  # factors only; lineage ends each sub-epoch
-            factors.unpersist()
-            factors = fresh
+            factors = stored(turn.groupBy("g").cogroup(own.groupBy("g")).applyInArrow(descend, kind), "factors")  # lineage ends each sub-epoch
     pick = lambda s: factors.where(F.col("side") == s).select("id", *names)
     return pick("user"), pick("item")
 
 
 def fit_sgd_average(inter: DataFrame, rank: int = 10, epochs: int = 3, parts: int = 4, rate: float = 0.02, reg: float = 0.05, seed: int = 42) -> tuple[DataFrame, DataFrame]:
     """Every part descends from the same factors on its own pairs; then a vector is the mean over the parts that have met it."""
-    names, spark = columns(rank), inter.sparkSession
-    rows = inter.select("user", "item", "rating", F.pmod(F.xxhash64("user", "item"), F.lit(parts)).cast("int").alias("g")).persist()
+    names = columns(rank)
+    rows = inter.select("user", "item", "rating", F.pmod(F.xxhash64("user", "item"), F.lit(parts)).cast("int").alias("g"))
+    rows = stored(rows, "pairs")
     scaled = lambda s: hash_factors(rows.select(F.col(s).alias("id")).distinct(), rank).select(F.lit(s).alias("side"), "id", *[(F.col(c) / np.sqrt(rank)).alias(c) for c in names])
     factors = scaled("user").unionByName(scaled("item"))
     kind = f"side string, id long, {', '.join(f'{c} double' for c in names)}"
@@ -164,7 +168,7 @@ def fit_sgd_average(inter: DataFrame, rank: int = 10, epochs: int = 3, parts: in
         sent = need.join(factors, ["side", "id"])
         done = rows.groupBy("g").cogroup(sent.groupBy("to")).applyInArrow(descend, kind)
         mean = done.groupBy("side", "id").agg(*[F.avg(c).alias(c) for c in names])
-        factors = spark.createDataFrame(mean.toArrow())
+        factors = stored(mean, "factors")
     pick = lambda s: factors.where(F.col("side") == s).select("id", *names)
     return pick("user"), pick("item")
 

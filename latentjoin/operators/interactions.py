@@ -11,6 +11,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from latentjoin.sources.scratch import stored
 from latentjoin.sources.tables import load
 
 
@@ -89,21 +90,43 @@ def degree_histogram(df: DataFrame, side: str) -> DataFrame:
     return df.groupBy(side).agg(F.count("*").alias("degree")).groupBy("degree").agg(F.count("*").alias("ids"))
 
 
-def index_ids(df: DataFrame, col: str) -> DataFrame:
+def index_ids(df: DataFrame, col: str, one_task: int = 500_000) -> DataFrame:
     """``id, idx``: contiguous numbers in the order of the ids.
 
-    Two passes without a window over all rows: range partitions are counted, and their prefix sums offset row numbers within
-    each. Only the counts of partitions pass through the driver.
+    Up to ``one_task`` ids are sorted by one task. Beyond that, range partitions are counted, and their prefix sums offset row
+    numbers within each; only the counts of partitions pass through the driver.
     """
-    ids = df.select(F.col(col).alias("id")).where("id is not null").distinct()
-    parts = ids.repartitionByRange(F.col("id")).withColumn("part", F.spark_partition_id()).persist()
+    ids = stored(df.select(F.col(col).alias("id")).where("id is not null").distinct(), "ids")
+    if ids.count() <= one_task:
+        return ids.coalesce(1).sortWithinPartitions("id").select("id", F.monotonically_increasing_id().cast("int").alias("idx"))
+    parts = stored(ids.repartitionByRange(F.col("id")).withColumn("part", F.spark_partition_id()), "ranges")
     bases, total = [], 0
     for part, n in sorted((r.part, r["count"]) for r in parts.groupBy("part").count().collect()):
         bases.append((part, total))
         total += n
     base = df.sparkSession.createDataFrame(bases, "part int, base long")
     place = F.row_number().over(W.partitionBy("part").orderBy("id")) - 1
-    return parts.join(F.broadcast(base), "part").select("id", (F.col("base") + place).cast("int").alias("idx"))
+    return parts.join(base, "part").select("id", (F.col("base") + place).cast("int").alias("idx"))
+
+
+def prefix_sums(df: DataFrame, order: str, weight: str, one_task: int = 500_000) -> DataFrame:
+    """``df`` with ``lo`` and ``hi``: the sums of ``weight`` before and up to each row by ``order`` (distinct values).
+
+    Many rows are summed within range partitions, whose totals offset them.
+    """
+    df = stored(df, "sums")
+    if df.count() <= one_task:
+        parts = df.withColumn("_part", F.lit(0))
+    else:
+        parts = stored(df.repartitionByRange(F.col(order)).withColumn("_part", F.spark_partition_id()), "ranges")
+    bases, total = [], 0
+    for part, n in sorted((r["_part"], r.n) for r in parts.groupBy("_part").agg(F.sum(weight).alias("n")).collect()):
+        bases.append((part, total))
+        total += n
+    base = df.sparkSession.createDataFrame(bases, "_part int, _base long")
+    upto = F.sum(weight).over(W.partitionBy("_part").orderBy(order).rowsBetween(W.unboundedPreceding, 0))
+    summed = parts.withColumn("_upto", upto).join(base, "_part")
+    return summed.select(*df.columns, (F.col("_base") + F.col("_upto") - F.col(weight)).alias("lo"), (F.col("_base") + F.col("_upto")).alias("hi"))
 
 
 def filter_active(df: DataFrame, min_user: int, min_item: int, rounds: int = 1) -> DataFrame:

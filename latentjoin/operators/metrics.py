@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import time
+
 from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
@@ -83,20 +85,58 @@ def overhead_fit(times: dict[int, float]) -> tuple[float, float]:
     return float(start), float(slope)
 
 
+def total_time(history: list[dict], tol: float) -> dict:
+    """Iterations, seconds and mean seconds an iteration until the objective falls by less than ``tol`` of itself; all, if it never does."""
+    ends = [h for h in history if h["side"] == "item"]
+    fall = lambda k: (ends[k - 1]["objective"] - ends[k]["objective"]) / ends[k - 1]["objective"]
+    done = next((k for k in range(1, len(ends)) if fall(k) < tol), len(ends) - 1)
+    seconds = sum(h["seconds"] for h in history if h["iteration"] <= ends[done]["iteration"])
+    return {"iterations": done + 1, "seconds": seconds, "iteration_seconds": seconds / (done + 1), "converged": done > 0 and fall(done) < tol}
+
+
+def overhead_share(times: dict[int, float]) -> float:
+    """Share of the fitted intercept in the mean time over the ranks: near one where time does not depend on the rank."""
+    start, _ = overhead_fit(times)
+    return float(min(1.0, max(0.0, start / (sum(times.values()) / len(times)))))
+
+
+def _nodes(plan):
+    """Operators of a physical plan, from the top; what a cached table was made by is not part of it."""
+    name = plan.getClass().getSimpleName()
+    if name == "AdaptiveSparkPlanExec":
+        yield from _nodes(plan.executedPlan())
+        return
+    yield name, plan
+    if name.endswith("QueryStageExec"):
+        yield from _nodes(plan.plan())
+    elif name not in ("InMemoryTableScanExec", "TableCacheQueryStageExec"):
+        below = plan.children()
+        for k in range(below.size()):
+            yield from _nodes(below.apply(k))
+
+
 def plan_exchanges(df: DataFrame) -> dict[str, int]:
-    """How many exchanges of each kind the plan holds, before execution; what a cached table was made by does not count."""
-    lines, cached = [], None
-    for line in df._jdf.queryExecution().executedPlan().toString().split("\n"):
-        name = line.lstrip(" :+-*()0123456789")
-        depth = len(line) - len(name)
-        if cached is not None and depth > cached:
-            continue
-        cached = depth if name.startswith("InMemoryRelation") else None
-        lines.append(name)
+    """How many exchanges and joins of each kind the physical plan holds."""
+    names = [name for name, _ in _nodes(df._jdf.queryExecution().executedPlan())]
+    count = lambda *wanted: sum(n in wanted for n in names)
     return {
-        "broadcast": sum(x.startswith("BroadcastExchange") for x in lines),
-        "shuffle": sum(x.startswith("Exchange") for x in lines),
-        "broadcast_join": sum(x.startswith("BroadcastHashJoin") for x in lines),
-        "merge_join": sum(x.startswith("SortMergeJoin") for x in lines),
-        "arrow": sum("MapInArrow" in x for x in lines),
+        "broadcast": count("BroadcastExchangeExec"),
+        "shuffle": count("ShuffleExchangeExec"),
+        "broadcast_join": count("BroadcastHashJoinExec", "BroadcastNestedLoopJoinExec"),
+        "merge_join": count("SortMergeJoinExec"),
+        "hash_join": count("ShuffledHashJoinExec"),
+        "arrow": sum("Arrow" in n and "Eval" not in n for n in names),
     }
+
+
+def moved_bytes(df: DataFrame) -> dict[str, float]:
+    """Execute the plan; ``seconds``, ``rows``, and the bytes that its shuffles wrote and its broadcasts built, from the operators' own metrics."""
+    began = time.perf_counter()
+    run = df._jdf.queryExecution()
+    rows = run.toRdd().count()
+    out = {"seconds": time.perf_counter() - began, "rows": rows, "shuffle_bytes": 0, "broadcast_bytes": 0}
+    for name, plan in _nodes(run.executedPlan()):
+        key, metric = {"ShuffleExchangeExec": ("shuffle_bytes", "shuffleBytesWritten"), "BroadcastExchangeExec": ("broadcast_bytes", "dataSize")}.get(name, (None, None))
+        if key:
+            out[key] += plan.metrics().apply(metric).value()
+    return out

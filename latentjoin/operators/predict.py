@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from latentjoin.functions.vectors import wide_dot
 from latentjoin.operators.als import LatentModel
-from latentjoin.operators.factors import columns, renamed
+from latentjoin.operators.factors import columns, renamed, small
 
 
 def predict(users: DataFrame, items: DataFrame, pairs: DataFrame, rank: int, cold_start: str = "drop", mean: float | None = None) -> DataFrame:
@@ -24,8 +24,8 @@ def predict(users: DataFrame, items: DataFrame, pairs: DataFrame, rank: int, col
 
 
 def score_all(users: DataFrame, items: DataFrame, rank: int) -> DataFrame:
-    """Every user with every item, for sides known to be small."""
-    return renamed(users, rank, "user", "u").crossJoin(F.broadcast(renamed(items, rank, "item", "m"))).select("user", "item", wide_dot(rank).alias("score"))
+    """Every user with every item: as many rows as the question asks for. The size of the items' side is checked; for the best of them use ``recommend``."""
+    return renamed(users, rank, "user", "u").crossJoin(small(renamed(items, rank, "item", "m"), rank)).select("user", "item", wide_dot(rank).alias("score"))
 
 
 def top_n(scores: DataFrame, n: int, digits: int = 6) -> DataFrame:

@@ -8,11 +8,14 @@ global sums on the side, as with implicit strengths.
 
 from __future__ import annotations
 
+import time
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from latentjoin.operators.factors import columns, hash_factors, renamed
+from latentjoin.operators.factors import columns, hash_factors, renamed, small
 from latentjoin.operators.halfstep import _solve
+from latentjoin.sources.scratch import stored
 
 
 def _triangle(rank: int) -> list[tuple[int, int]]:
@@ -27,7 +30,7 @@ def users_step(inter: DataFrame, items: DataFrame, rank: int, reg: float) -> Dat
     """User vectors from item vectors; ``items`` must hold every item that counts as a rival."""
     tri, ks = _triangle(rank), range(1, rank + 1)
     every = items.agg(F.count("*").alias("p"), *[F.sum(f"f{k}").alias(f"t{k}") for k in ks], *[F.sum(F.col(f"f{i}") * F.col(f"f{j}")).alias(f"a_{i}_{j}") for i, j in tri])
-    own = inter.join(F.broadcast(items.withColumnRenamed("id", "item")), "item").groupBy("user").agg(
+    own = inter.join(small(items, rank).withColumnRenamed("id", "item"), "item").groupBy("user").agg(
         F.count("*").alias("n"), F.sum("rating").alias("r"), *[F.sum(f"f{k}").alias(f"q{k}") for k in ks],
         *[F.sum(F.col("rating") * F.col(f"f{k}")).alias(f"c{k}") for k in ks], *[F.sum(F.col(f"f{i}") * F.col(f"f{j}")).alias(f"o_{i}_{j}") for i, j in tri],
     )
@@ -38,7 +41,7 @@ def users_step(inter: DataFrame, items: DataFrame, rank: int, reg: float) -> Dat
 
 
 def items_step(inter: DataFrame, users: DataFrame, items: DataFrame, rank: int, reg: float) -> DataFrame:
-    """Every item's best vector given the users and the other items as they were; items without users keep out."""
+    """Every item's best vector given the users and the other items as they were (a proposal, see ``damped``); items without users keep out."""
     tri, ks, c = _triangle(rank), range(1, rank + 1), F.col
     total = items.agg(F.count("*").alias("p"), *[F.sum(f"f{k}").alias(f"t{k}") for k in ks])
     rows = inter.join(renamed(users, rank, "user", "u"), "user").join(renamed(items, rank, "item", "m"), "item")
@@ -54,12 +57,47 @@ def items_step(inter: DataFrame, users: DataFrame, items: DataFrame, rank: int,
     return _solve(own.join(F.broadcast(every)).select("item", "n", *g, *b), "item", rank, reg, "explicit")
 
 
-def fit(inter: DataFrame, rank: int = 4, iters: int = 2, reg: float = 1.0) -> tuple[DataFrame, DataFrame]:
-    """A few iterations from hashed item vectors; each factor is written out before the next half-step (checkpoint), if the session has a folder for it."""
-    items = hash_factors(inter.select(F.col("item").alias("id")).distinct(), rank)
-    users = items
-    cut = (lambda t: t.checkpoint()) if inter.sparkSession.sparkContext.getCheckpointDir() else (lambda t: t)
-    for _ in range(iters):
-        users = cut(users_step(inter, items, rank, reg))
-        items = cut(items_step(inter, users, items, rank, reg))
-    return users.select("id", *columns(rank)), items.select("id", *columns(rank))
+def loss(inter: DataFrame, users: DataFrame, items: DataFrame, rank: int, reg: float) -> float:
+    """The objective. With e = score - r, a user's pairs add up to p * sum e_i^2 - 2 * sum e_i * E1 + n * E2, where E1 and E2 are sums over all items."""
+    tri, ks, c = [(i, j) for i in range(1, rank + 1) for j in range(1, rank + 1)], range(1, rank + 1), F.col
+    every = items.agg(F.count("*").alias("p"), *[F.sum(f"f{k}").alias(f"t{k}") for k in ks], *[F.sum(c(f"f{i}") * c(f"f{j}")).alias(f"a_{i}_{j}") for i, j in tri])
+    rows = inter.join(renamed(users, rank, "user", "u"), "user").join(renamed(items, rank, "item", "m"), "item").withColumn("s", _dot(rank, "u", "m"))
+    e = c("s") - c("rating")
+    own = rows.groupBy("user").agg(F.count("*").alias("n"), F.sum(e).alias("e"), F.sum(e * e).alias("ee"), F.sum(c("rating") * c("s")).alias("rs"), F.sum(c("rating") * c("rating")).alias("rr"), F.sum("rating").alias("r"), *[F.first(f"u{k}").alias(f"u{k}") for k in ks])
+    e1 = sum((c(f"u{k}") * c(f"t{k}") for k in ks), -c("r"))
+    e2 = sum((c(f"u{i}") * c(f"u{j}") * c(f"a_{i}_{j}") for i, j in tri), c("rr") - 2 * c("rs"))
+    total = own.join(F.broadcast(every)).agg(F.sum(c("p") * c("ee") - 2 * c("e") * e1 + c("n") * e2)).first()[0]  # every: one row
+    norms = [t.agg(F.sum(sum((c(f"f{k}") * c(f"f{k}") for k in ks), F.lit(0.0)))).first()[0] or 0.0 for t in (users, items)]
+    return (total or 0.0) + reg * sum(norms)
+
+
+def damped(inter: DataFrame, users: DataFrame, items: DataFrame, proposed: DataFrame, rank: int, reg: float) -> tuple[DataFrame, float]:
+    """Items moved towards ``proposed`` as far as lowers the loss most, and the loss there.
+
+    All items propose at once from the old ones, which alone may overshoot. Given the users, the loss is quadratic in all items together and the
+    proposal leads downhill (each is its own system's step), so the parabola through three losses has the best length exactly.
+    """
+    far = proposed.select("id", *[F.col(f"f{k}").alias(f"g{k}") for k in range(1, rank + 1)])
+    both = stored(items.join(far, "id", "left"), "proposed")
+    at = lambda t: both.select("id", *[(F.col(f"f{k}") + t * (F.coalesce(f"g{k}", f"f{k}") - F.col(f"f{k}"))).alias(f"f{k}") for k in range(1, rank + 1)])
+    a, b, c = (loss(inter, users, at(t), rank, reg) for t in (0.0, 0.5, 1.0))
+    bend, slope = 2 * (a - 2 * b + c), 4 * b - 3 * a - c
+    t = -slope / (2 * bend) if bend > 0 else 1.0
+    return at(t), a + slope * t + bend * t * t
+
+
+def fit(inter: DataFrame, rank: int = 4, iters: int = 2, reg: float = 1.0) -> tuple[DataFrame, DataFrame, list[dict]]:
+    """Users are solved exactly, items by a damped step; the loss never rises. Each factor is written out before the next half-step."""
+    items = stored(hash_factors(inter.select(F.col("item").alias("id")).distinct(), rank), "items")
+    users, history = items, []
+    for iteration in range(1, iters + 1):
+        for side in ("user", "item"):
+            began = time.perf_counter()
+            if side == "user":
+                users = stored(users_step(inter, items, rank, reg), "users")
+                value = loss(inter, users, items, rank, reg)
+            else:
+                moved, value = damped(inter, users, items, items_step(inter, users, items, rank, reg), rank, reg)
+                items = stored(moved, "items")
+            history.append({"iteration": iteration, "side": side, "strategy": "sql", "asked": "sql", "seconds": time.perf_counter() - began, "rows": (users if side == "user" else items).count(), "objective": value})
+    return users.select("id", *columns(rank)), items.select("id", *columns(rank)), history

@@ -3,18 +3,17 @@
 from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, SparkSession
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from latentjoin.operators.interactions import prefix_sums
 from latentjoin.operators.split import draw
 
 BITS = 32
 
 
 def _cumulated(counts: DataFrame, value: str, weight: str) -> DataFrame:
-    """``value, lo, hi`` with whole-number cumulated weights: the table has a row a distinct value and is small beside the data."""
-    upto = W.orderBy(value).rowsBetween(W.unboundedPreceding, 0)
-    return counts.withColumn("hi", F.sum(weight).over(upto)).select(value, (F.col("hi") - F.col(weight)).alias("lo"), "hi")
+    """``value, lo, hi`` with whole-number cumulated weights."""
+    return prefix_sums(counts, value, weight).select(value, "lo", "hi")
 
 
 def item_distribution(inter: DataFrame, factor: int = 6) -> DataFrame:

@@ -85,9 +85,9 @@ def candidates(interactions: int, solved: int, fixed: int, rank: int, cluster: C
     ]
 
 
-def choose_strategy(interactions: int, solved: int, fixed: int, rank: int, cluster: ClusterSpec, force: str | None = None) -> tuple[Candidate, list[Candidate]]:
-    """The feasible candidate of least bytes (then of fewest stages), and the whole table."""
-    table = candidates(interactions, solved, fixed, rank, cluster)
+def choose_strategy(interactions: int, solved: int, fixed: int, rank: int, cluster: ClusterSpec, force: str | None = None, allowed: list[str] | None = None) -> tuple[Candidate, list[Candidate]]:
+    """The feasible candidate of least bytes (then of fewest stages), and the whole table; of ``allowed`` strategies only, if given."""
+    table = [c for c in candidates(interactions, solved, fixed, rank, cluster) if allowed is None or c.strategy in allowed]
     if force:
         wanted = next((c for c in table if c.strategy == force), None)
         if wanted is None:

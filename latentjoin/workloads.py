@@ -14,9 +14,10 @@ from latentjoin.functions.solve import cholesky_stages, system_sums
 from latentjoin.operators import als, baselines, features, halfstep, joins, layout, metrics, synth, tuning
 from latentjoin.operators import interactions as ix
 from latentjoin.operators import predict as pr
-from latentjoin.operators.factors import columns, hash_factors, to_long, to_wide
+from latentjoin.operators.factors import SlicedFactor, columns, hash_factors, to_long, to_wide
 from latentjoin.operators.split import by_hash, last_k
 from latentjoin.plans import costs
+from latentjoin.sources.scratch import scratch
 from latentjoin.sources.tables import load
 
 REG, ALPHA, FOLDS = 0.1, 2.0, 5
@@ -263,6 +264,18 @@ def half_u_approximate_r2(spark, d):
     return rounded(halfstep.solve_partials(ridge, None, 2, 0.0, "approximate", steps=2), 2)
 
 
+_ONE_STEP = "SELECT id::BIGINT AS id, round(b_1 * s, 4) AS f1, round(b_2 * s, 4) AS f2 FROM (SELECT *, (b_1 * b_1 + b_2 * b_2) / (b_1 * b_1 * h1 + 2 * b_1 * b_2 * g_2_1 + b_2 * b_2 * h2) AS s FROM (SELECT *, g_1_1 + 0.1e0 * n AS h1, g_2_2 + 0.1e0 * n AS h2 FROM u_s))"
+
+
+@query(_with(CP, _start(2), _half("u", "m0", "user", 2)) + _ONE_STEP)
+def half_u_approximate_one_step_r2(spark, d):
+    """One conjugate-gradient step, fewer than the rank: the best multiple of the right side."""
+    packed, fixed = packed_fixed(spark, d, 2)
+    parts = halfstep.partial_systems(packed, fixed, 2)
+    ridge = parts.withColumn("gram", F.array(F.col("gram")[0] + REG * F.col("n"), F.col("gram")[1], F.col("gram")[2] + REG * F.col("n")))
+    return rounded(halfstep.solve_partials(ridge, None, 2, 0.0, "approximate", steps=1), 2)
+
+
 @query(_M2)
 def half_m_sql_r2(spark, d):
     users = hash_factors(load(spark, d, "customer", ["c_custkey"]).withColumnRenamed("c_custkey", "id"), 2)
@@ -277,8 +290,42 @@ def half_m_arrow_r2(spark, d):
 @query(_with(CP, _start(2), _half("u", "m0", "user", 2), _half("m", "u", "item", 2)) + _out("m", 2))
 def half_m_gram_push_r2(spark, d):
     packed, fixed = packed_fixed(spark, d, 2)
-    _, push = halfstep.gram_push(packed, fixed, 2, REG, n_ids(spark, d, "part", "p_partkey"))
-    return rounded(halfstep.solve_partials(push, None, 2, REG, "explicit_weighted"), 2)
+    return rounded(halfstep.solve_partials(halfstep.gram_push(packed, fixed, 2, REG)[1], None, 2, REG, "explicit_weighted"), 2)
+
+
+@query(_with(CP, _start(2), _half("u", "m0", "user", 2), _half("m", "u", "item", 2)) + _out("m", 2))
+def half_m_gram_push_heavy_r2(spark, d):
+    """Rows of several chunks, and partial systems that are handed on early."""
+    packed, fixed = packed_fixed(spark, d, 2, chunk=16)
+    return rounded(halfstep.solve_partials(halfstep.gram_push(packed, fixed, 2, REG, heavy=True, budget=1 << 16)[1], None, 2, REG, "explicit_weighted"), 2)
+
+
+@query(_U2)
+def half_u_gram_push_heavy_r2(spark, d):
+    return rounded(halfstep.gram_push(*packed_fixed(spark, d, 2, chunk=16), 2, REG, heavy=True)[0], 2)
+
+
+@query(_U2)
+def half_u_repartition_heavy_r2(spark, d):
+    return rounded(halfstep.repartition_join(cust_part(spark, d), items(spark, d, 2), "user", 2, REG, chunk=16), 2)
+
+
+@query(_U2)
+def half_u_repartition_written_r2(spark, d):
+    """Both jobs, the joined rows written out between them."""
+    return rounded(halfstep.repartition_join(cust_part(spark, d), items(spark, d, 2), "user", 2, REG, materialize=scratch(spark, "joined")), 2)
+
+
+@query(_U2)
+def half_u_routed_heavy_r2(spark, d):
+    return rounded(halfstep.routed(cust_part(spark, d), items(spark, d, 2), "user", 2, REG, 8, chunk=16), 2)
+
+
+@query(_U2)
+def half_u_mapped_r2(spark, d):
+    """The fixed factor in slices that tasks write and others map."""
+    packed, _ = packed_fixed(spark, d, 2)
+    return rounded(halfstep.broadcast_arrow(packed, SlicedFactor(items(spark, d, 2), 2, n_ids(spark, d, "part", "p_partkey"), 1 << 12), 2, REG), 2)
 
 
 @query(_with(CP, _start(3), _half("u", "m0", "user", 3)) + _out("u", 3))
@@ -323,6 +370,16 @@ def half_u_implicit_arrow_r2(spark, d):
     return rounded(halfstep.broadcast_arrow(packed, fixed, 2, REG, mode="implicit", alpha=ALPHA), 2)
 
 
+@query(_IMPLICIT)
+def half_u_implicit_routed_r2(spark, d):
+    return rounded(halfstep.routed(user_key(spark, d), _key_items(spark, d), "user", 2, REG, 8, "implicit", ALPHA, chunk=16), 2)
+
+
+@query(_IMPLICIT)
+def half_u_implicit_repartition_r2(spark, d):
+    return rounded(halfstep.repartition_join(user_key(spark, d), _key_items(spark, d), "user", 2, REG, "implicit", alpha=ALPHA), 2)
+
+
 _MEANS = 'mu AS (SELECT avg(rating) AS mu FROM cp), um AS (SELECT "user", avg(rating) AS user_mean FROM cp GROUP BY 1), im AS (SELECT item, avg(rating) AS item_mean FROM cp GROUP BY 1)'
 _CENTERED = f'{_MEANS}, ce AS (SELECT "user", item, rating - user_mean - item_mean + mu AS rating FROM cp JOIN um USING ("user") JOIN im USING (item), mu)'
 
@@ -332,7 +389,13 @@ def half_u_biased_r2(spark, d):
     return rounded(halfstep.sql(baselines.centered(cust_part(spark, d)), items(spark, d, 2), "user", 2, REG), 2)
 
 
-@query()
+#: With two components: the free solution if neither is negative, else the better of the two edges (or zero).
+_NONNEGATIVE = f"""k AS (SELECT *, g_1_1 + {REG}e0 AS h1, g_2_2 + {REG}e0 AS h2, g_2_1 AS h FROM u_s),
+x AS (SELECT *, (b_1 * h2 - b_2 * h) / (h1 * h2 - h * h) AS x1, (b_2 * h1 - b_1 * h) / (h1 * h2 - h * h) AS x2, greatest(b_1, 0) / h1 AS e1, greatest(b_2, 0) / h2 AS e2 FROM k),
+y AS (SELECT id, CASE WHEN x1 >= 0 AND x2 >= 0 THEN x1 WHEN e1 * e1 * h1 >= e2 * e2 * h2 THEN e1 ELSE 0 END AS f1, CASE WHEN x1 >= 0 AND x2 >= 0 THEN x2 WHEN e1 * e1 * h1 >= e2 * e2 * h2 THEN 0 ELSE e2 END AS f2 FROM x)"""
+
+
+@query(_with(CP, _start(2), _half("u", "m0", "user", 2), _NONNEGATIVE) + _out("y", 2))
 def half_u_nonnegative_r2(spark, d):
     return rounded(halfstep.broadcast_arrow(*packed_fixed(spark, d, 2), 2, REG, mode="nonnegative"), 2)
 
@@ -388,6 +451,39 @@ def als_fit_routed_r2(spark, d):
     return _fitted(spark, d, "routed")
 
 
+@query(_FIT)
+def als_fit_sliced_r2(spark, d):
+    return _fitted(spark, d, "sliced")
+
+
+@query(_FIT)
+def als_fit_combine_r2(spark, d):
+    return _fitted(spark, d, "combine")
+
+
+@query(_FIT)
+def als_fit_repartition_r2(spark, d):
+    return _fitted(spark, d, "repartition")
+
+
+@query(_FIT)
+def als_fit_sql_r2(spark, d):
+    return _fitted(spark, d, "sql")
+
+
+@query(_with(UK, "m0 AS (SELECT id, {} FROM (SELECT id, row_number() OVER (ORDER BY id) - 1 AS idx FROM (SELECT DISTINCT item AS id FROM uk WHERE rating <> 0)))".format(_hash(2, "idx")), "ut AS (SELECT * FROM uk WHERE rating <> 0)", *_iterate(2, 2, _implicit, inter="ut")) + _out("u2", 2))
+def als_fit_implicit_routed_r2(spark, d):
+    return rounded(als.fit_als(user_key(spark, d), 2, 2, REG, mode="implicit", alpha=ALPHA, strategy="routed").user_factors, 2)
+
+
+@query(_with(CP, _CENTERED, _INDEXED.format(_hash(2, "idx")), *_iterate(2, 2, inter="ce")) + f'SELECT ce."user", ce.item, round({_dot(2)} + user_mean + item_mean - mu, 4) AS score FROM ce JOIN u2 u ON ce."user" = u.id JOIN m2 m ON ce.item = m.id JOIN um USING ("user") JOIN im USING (item), mu')
+def als_fit_biased_r2(spark, d):
+    """The biased mode of the loop, with its offsets added again in predictions."""
+    inter = cust_part(spark, d)
+    model = als.fit_als(inter, 2, 2, REG, mode="biased")
+    return model.predict(inter.select("user", "item")).withColumn("score", F.round("score", 4))
+
+
 @query(_with(CP, _INDEXED.format(_hash(8, "idx")), *_iterate(8, 2)) + _out("u2", 8, digits=3))
 def als_fit_auto_r8(spark, d):
     return rounded(als.fit_als(cust_part(spark, d), 8, 2, REG).user_factors, 8, digits=3)
@@ -409,10 +505,11 @@ def _trace(column: str) -> str:
 
 def _traced(spark, d, column):
     inter, m, rows = cust_part(spark, d), items(spark, d, 2), []
+    n_users, n_items = n_ids(spark, d, "customer", "c_custkey"), m.count()  # bounds of what is broadcast
     for k in range(2):
-        u = halfstep.sql(inter, m, "user", 2, REG)
+        u = halfstep.sql(inter, m, "user", 2, REG, n_fixed=n_items)
         rows.append(metrics.objective(u, m, inter, 2, REG).select(F.lit(2 * k + 1).alias("half_step"), F.round(column, 4).alias(column)))
-        m = halfstep.sql(inter, u, "item", 2, REG)
+        m = halfstep.sql(inter, u, "item", 2, REG, n_fixed=n_users)
         rows.append(metrics.objective(u, m, inter, 2, REG).select(F.lit(2 * k + 2).alias("half_step"), F.round(column, 4).alias(column)))
     return ix.combine(rows)
 
@@ -452,6 +549,7 @@ _TOP = 'tp AS (SELECT * FROM (SELECT "user", item, score, row_number() OVER (PAR
 
 @query(_with(*_FIT1, _SCORES, _TOP) + 'SELECT "user", item, round(score, 4) AS score, rank::INTEGER AS rank FROM tp')
 def topn_r2(spark, d):
+    """From all scores: the small-table form; ``recommend_arrow_r2`` is the blocked one."""
     scores = pr.unseen(pr.score_all(*fitted(spark, d), 2), cust_part(spark, d))
     return pr.top_n(scores, 5).withColumn("score", F.round("score", 4))
 
@@ -466,8 +564,9 @@ def recommend_arrow_r2(spark, d):
 @query(_with(CP) + 'SELECT c_custkey AS "user", (SELECT count(*) FROM part) - count(item) AS unseen FROM customer LEFT JOIN cp ON c_custkey = "user" GROUP BY 1')
 def unseen_items(spark, d):
     users = load(spark, d, "customer", ["c_custkey"]).withColumnRenamed("c_custkey", "user")
-    candidates = users.crossJoin(F.broadcast(part_ids(spark, d).withColumnRenamed("id", "item")))
-    return pr.unseen(candidates, cust_part(spark, d)).groupBy("user").agg(F.count("*").alias("unseen"))
+    seen = cust_part(spark, d).groupBy("user").agg(F.count("*").alias("seen"))
+    total = part_ids(spark, d).agg(F.count("*").alias("total"))  # one row
+    return users.join(seen, "user", "left").join(F.broadcast(total)).select("user", (F.col("total") - F.coalesce("seen", F.lit(0))).alias("unseen"))
 
 
 @query(_with(CP) + 'SELECT c_custkey AS "user" FROM customer WHERE c_custkey NOT IN (SELECT "user" FROM cp)')
@@ -475,18 +574,11 @@ def cold_users(spark, d):
     return ix.cold(load(spark, d, "customer", ["c_custkey"]).withColumnRenamed("c_custkey", "user"), cust_part(spark, d))
 
 
-@query(_with(*_FIT1, 'nw AS (SELECT * FROM cp WHERE "user" % 10 = 3 AND item % 2 = 0)', _half("v", "m1", "user", 2, "nw")) + _out("v", 2))
-def fold_in_r2(spark, d):
-    u, m = fitted(spark, d)
-    model = als.LatentModel(u, m, 2, {"reg": REG, "mode": "explicit_weighted"})
-    return rounded(als.fold_in(model, cust_part(spark, d).where("pmod(user, 10) = 3 AND pmod(item, 2) = 0")), 2)
-
-
 @query(_with(*_FIT1, _half("v", "m1", "user", 2, "cp")) + _out("v", 2))
-def fold_in_all_r2(spark, d):
-    """All users with all their interactions."""
+def fold_in_r2(spark, d):
+    """All users with all their interactions, the items fixed."""
     u, m = fitted(spark, d)
-    model = als.LatentModel(u, m, 2, {"reg": REG, "mode": "explicit_weighted"})
+    model = als.LatentModel(u, m, 2, {"reg": REG, "mode": "explicit_weighted", "items": n_ids(spark, d, "part", "p_partkey")})
     return rounded(als.fold_in(model, cust_part(spark, d)), 2)
 
 
@@ -529,7 +621,8 @@ ids AS (SELECT unnest(range(1, 21)) AS k), ideal AS (SELECT n.k AS total, sum(1
 def precision_at_n_r2(spark, d):
     u, m, test = _held_out(spark, d)
     train = by_hash(cust_part(spark, d), FOLDS).where("fold <> 0")
-    found = metrics.ranking(pr.top_n(pr.unseen(pr.score_all(u, m, 2), train), 20), test, 20)
+    best = pr.recommend(als.LatentModel(u, m, 2), 20, train).select("user", F.posexplode("recs").alias("p", "r"))
+    found = metrics.ranking(best.select("user", "r.item", (F.col("p") + 1).alias("rank")), test, 20)
     return found.select("users", *[F.round(c, 4).alias(c) for c in ("precision", "recall", "map", "ndcg")])
 
 
@@ -641,16 +734,24 @@ def builtin_als_rmse(spark, d):
     return _fit_error(spark, d, baselines.fit_builtin, iters=3)
 
 
-@query()
+@query(_with(CP, _INDEXED.format(_hash(4, "idx")), *_iterate(4, 2)) + f'SELECT round(sqrt(avg(pow(rating - ({_dot(4)}), 2))), 4) AS rmse, count(*) AS n FROM cp JOIN u2 u ON "user" = u.id JOIN m2 m ON item = m.id')
 def als_uncached_rmse(spark, d):
     """The loop as separate jobs would run it: both layouts are read and shuffled anew in every half-step."""
     inter = cust_part(spark, d)
-    model = als.fit_als(inter, 4, 2, REG, layout_cache=False)
-    return metrics.rmse(metrics.errors(model.user_factors, model.item_factors, inter, 4))
+    model = als.fit_als(inter, 4, 2, REG, strategy="broadcast", layout_cache=False)
+    return metrics.rmse(metrics.errors(model.user_factors, model.item_factors, inter, 4)).withColumn("rmse", F.round("rmse", 4))
 
 
 # ---------------------------------------------------------------- generator
 
+#: Generated users, as a multiple of the base's.
+SYNTH_TIMES = 2
+
+
+def _synth_users(spark, d) -> int:
+    return SYNTH_TIMES * cust_part(spark, d).select("user").distinct().count()
+
+
 _ITEM_PMF = f"cl AS (SELECT item * 6 + k AS item, w FROM (SELECT item, count(*) AS w FROM cp GROUP BY 1), (SELECT unnest(range(6)) AS k)), ip AS (SELECT item, (sum(w) OVER (ORDER BY item) - w)::BIGINT AS lo, (sum(w) OVER (ORDER BY item))::BIGINT AS hi FROM cl)"
 _ACTIVITY = 'ac AS (SELECT cnt, (sum(w) OVER (ORDER BY cnt) - w)::BIGINT AS lo, (sum(w) OVER (ORDER BY cnt))::BIGINT AS hi FROM (SELECT cnt, count(*) AS w FROM (SELECT count(*) AS cnt FROM cp GROUP BY "user") GROUP BY 1))'
 
@@ -660,7 +761,7 @@ def _bits(tag: str, *parts: str) -> str:
 
 
 _SYNTH = [
-    CP, _ITEM_PMF, _ACTIVITY, 'us AS (SELECT unnest(range(500)) AS "user")',
+    CP, _ITEM_PMF, _ACTIVITY, f'us AS (SELECT unnest(range({SYNTH_TIMES} * (SELECT count(DISTINCT "user") FROM cp))) AS "user")',
     f"dn AS (SELECT \"user\", ({_bits('n', chr(34) + 'user' + chr(34))} * (SELECT max(hi) FROM ac)) >> 32 AS a FROM us)",
     'un AS (SELECT "user", cnt FROM dn JOIN ac ON a >= lo AND a < hi)',
     'ks AS (SELECT "user", unnest(range(1, cnt + 1)) AS k FROM un)',
@@ -681,17 +782,17 @@ def synth_activity(spark, d):
 
 @query(_with(*_SYNTH[:6]) + "SELECT * FROM un")
 def synth_user_counts(spark, d):
-    return synth.draw_counts(spark.range(500).withColumnRenamed("id", "user"), synth.activity_distribution(cust_part(spark, d)), 42)
+    return synth.draw_counts(spark.range(_synth_users(spark, d)).withColumnRenamed("id", "user"), synth.activity_distribution(cust_part(spark, d)), 42)
 
 
 @query(_with(*_SYNTH) + "SELECT * FROM sy")
 def synth_interactions(spark, d):
-    return synth.synthesize(cust_part(spark, d), 500)
+    return synth.synthesize(cust_part(spark, d), _synth_users(spark, d))
 
 
 @query(_with(*_SYNTH) + 'SELECT count(*) AS nnz, count(DISTINCT "user") AS users, count(DISTINCT item) AS items, round(avg(rating), 4) AS mean FROM sy')
 def synth_stats(spark, d):
-    s = synth.synthesize(cust_part(spark, d), 500)
+    s = synth.synthesize(cust_part(spark, d), _synth_users(spark, d))
     return s.agg(F.count("*").alias("nnz"), F.countDistinct("user").alias("users"), F.countDistinct("item").alias("items"), F.round(F.avg("rating"), 4).alias("mean"))
 
 
@@ -748,7 +849,8 @@ def cost_traffic_views(spark, d):
     all_stats = ix.combine([ix.stats(v).withColumn("dataset", F.lit(k)) for k, v in views.items()])
     side = F.explode(F.array(F.struct(F.lit("user").alias("side"), F.col("items").alias("n_e")), F.struct(F.lit("item").alias("side"), F.col("users").alias("n_e"))))
     rows = all_stats.select("dataset", F.col("nnz").alias("n_i"), side.alias("s")).select("dataset", "n_i", "s.*")
-    return rows.select("dataset", "side", (F.col("n_e") * 10 * 26 * 8).alias("broadcast_bytes"), ((F.col("n_i") * 4 + F.col("n_e") * 10 * 8) * 4 + F.col("n_i") * 10 * 8).alias("repartition_bytes"))
+    n_i, n_e = F.col("n_i"), F.col("n_e")  # the formulas take columns as they take numbers
+    return rows.select("dataset", "side", costs.traffic_broadcast(n_e, 10, 26).alias("broadcast_bytes"), costs.traffic_repartition(n_i, n_e, 10)[3].alias("repartition_bytes"))
 
 
 @query(_with(_PUB, "s AS (SELECT dataset, rank, n_i, 'user' AS side, items AS n_e FROM pub, ranks UNION ALL SELECT dataset, rank, n_i, 'item', users FROM pub, ranks)") + "SELECT dataset, rank, side, CASE WHEN n_e * rank * 26 * 8 <= (n_i * 4 + n_e * rank * 8) * 4 + n_i * rank * 8 THEN 'broadcast' ELSE 'repartition' END AS choice FROM s")
@@ -775,11 +877,8 @@ def src_parquet_lineitem(spark, d):
 
 @query(_with(CP, _start(2), *_iterate(2, 1)) + _out("u1", 2))
 def model_roundtrip(spark, d):
-    import tempfile
-
-    named = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp()
     u, m = fitted(spark, d)
-    path = f"{named}/model-roundtrip-{spark.sparkContext.applicationId}"
+    path = scratch(spark, "model")
     als.LatentModel(u, m, 2, {"reg": REG}).save(path)
     return rounded(als.LatentModel.load(spark, path).user_factors, 2)
 
@@ -903,11 +1002,7 @@ def win_session_strength(spark, d):
 
 
 def _stream_dir(spark, name):
-    import tempfile
-    import uuid
-
-    named = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp()
-    return f"{named}/{name}-{uuid.uuid4().hex}"
+    return scratch(spark, name)
 
 
 def _stream(spark, d):
@@ -970,9 +1065,32 @@ def half_u_ranking_r2(spark, d):
     return rounded(ranking.users_step(cust_part(spark, d), items(spark, d, 2), 2, 1.0), 2)
 
 
-@query()
+def _ranking_items_sql(rank: int) -> str:
+    """The users' step as above, then the items' from sums by user, by item and over all."""
+    tri, ks = [(i, j) for i in range(1, rank + 1) for j in range(1, i + 1)], range(1, rank + 1)
+    j = lambda x: ", ".join(x)
+    users = _ranking_sql(rank).split(" SELECT id::BIGINT")[0]
+    lead = " + ".join(f"q{k} * u{k}" for k in ks)
+    weight = " + ".join([*(f"(t{k} - 2 * m{k}) * u{k}" for k in ks), "(p + n_u) * rating - r_u"])
+    pairs = f'pa AS (SELECT "user", item, rating, {j(f"u.f{k} AS u{k}, m.f{k} AS m{k}" for k in ks)} FROM cp JOIN u ON "user" = u.id JOIN m0 m ON item = m.id)'
+    by_user = f'bu AS (SELECT "user", count(*) AS n_u, sum(rating) AS r_u, {j(f"sum(m{k}) AS q{k}, any_value(u{k}) AS u{k}" for k in ks)} FROM pa GROUP BY 1)'
+    all_users = f"al AS (SELECT {j(f'sum(u{k} * ({lead} - r_u)) AS lead{k}' for k in ks)}, {j(f'sum(n_u * u{a} * u{b}) AS z_{a}_{b}' for a, b in tri)} FROM bu)"
+    by_item = f'bi AS (SELECT item AS id, count(*) AS n, any_value(p) AS p, {j(f"sum(pa.u{k} * ({weight.replace("u1", "pa.u1").replace("u2", "pa.u2")})) AS c{k}" for k in ks)}, {j(f"sum(pa.u{a} * pa.u{b}) AS o_{a}_{b}" for a, b in tri)} FROM pa JOIN bu USING ("user"), (SELECT p, {j(f"t{k}" for k in ks)} FROM ev) GROUP BY 1)'
+    g = j(f"(p - 2) * o_{a}_{b} + z_{a}_{b} AS g_{a}_{b}" for a, b in tri)
+    b = j(f"c{k} + lead{k} AS b_{k}" for k in ks)
+    return f"{users}, {pairs}, {by_user}, {all_users}, {by_item}, mi AS ({_solved(f'(SELECT id, n, {g}, {b} FROM bi, al)', rank, '1.0e0')}) " + _out("mi", rank)
+
+
+@query(_ranking_items_sql(2))
 def half_m_ranking_r2(spark, d):
     from latentjoin.operators import ranking
 
     m = items(spark, d, 2)
     return rounded(ranking.items_step(cust_part(spark, d), ranking.users_step(cust_part(spark, d), m, 2, 1.0), m, 2, 1.0), 2)
+
+
+@query()
+def als_fit_ranking_r2(spark, d):
+    """The ranking mode of the loop: its loss after every half-step."""
+    model = als.fit_als(cust_part(spark, d), 2, 2, 1.0, mode="ranking")
+    return model.step_stats().select("iteration", "side", F.round("objective", 2).alias("objective"))

@@ -44,3 +44,24 @@ def test_scaleout_and_overhead(spark):
     assert last.speedup == pytest.approx(3.17, abs=0.01) and last.efficiency == pytest.approx(0.63, abs=0.01)
     start, slope = metrics.overhead_fit({10: 41.0, 50: 65.0, 100: 140.0})
     assert 35 < start < 45 and slope > 0
+    assert metrics.overhead_share({10: 40.0, 20: 41.0, 50: 40.0, 100: 41.0}) > 0.9 > metrics.overhead_share({10: 10.0, 50: 100.0, 100: 380.0})
+
+
+def test_time_to_a_whole_factorisation():
+    history = [{"iteration": k, "side": s, "seconds": 2.0, "objective": o} for k, o in enumerate((100.0, 50.0, 49.9, 49.8), 1) for s in ("user", "item")]
+    done = metrics.total_time(history, 0.01)
+    assert (done["iterations"], done["seconds"], done["converged"]) == (3, 12.0, True)
+    assert metrics.total_time(history, 1e-6)["converged"] is False
+
+
+def test_loop_planner():
+    from latentjoin.operators import als
+
+    n, users, items = costs.PUBLISHED["D3"]
+    size = {"user": users, "item": items}
+    # pushing a system an item and task moves less than a copy of all users a machine, as long as tasks are few
+    assert als._planned(n, size, 10, "explicit_weighted", costs.ClusterSpec(tasks=416)) == {"user": "gram_push", "item": "gram_push"}
+    assert als._planned(n, size, 10, "explicit_weighted", costs.ClusterSpec(tasks=4000)) == {"user": "broadcast", "item": "broadcast"}
+    assert als._planned(n, size, 10, "implicit", costs.ClusterSpec()) == {"user": "broadcast", "item": "broadcast"}
+    huge = als._planned(10**12, {"user": 10**10, "item": 10**9}, 100, "explicit_weighted", costs.ClusterSpec(machines=1000, tasks=16_000))
+    assert set(huge.values()) <= {"routed", "combine", "repartition"}

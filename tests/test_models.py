@@ -5,7 +5,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from latentjoin.functions import solve
-from latentjoin.operators import als, baselines, halfstep, layout, metrics
+from latentjoin.operators import als, baselines, factors, halfstep, layout, metrics
 from latentjoin.operators import interactions as ix
 from latentjoin.operators import predict as pr
 from latentjoin.operators.factors import SharedFactor, columns, hash_factors
@@ -63,7 +63,7 @@ def test_fit_equals_one_machine(spark, sf):
     users, r = np.unique(table["user"], return_inverse=True)
     things, c = np.unique(table["item"], return_inverse=True)
     u, m = baselines.fit_als_local(r, c, table["rating"].to_numpy(), 5, 2, 0.1)
-    for how in ({}, {"n_parts": 1}, {"n_parts": 7}, {"chunk": 8}, {"strategy": "gram_push"}, {"strategy": "routed"}):
+    for how in ({}, {"n_parts": 1}, {"n_parts": 7}, {"chunk": 8}, *({"strategy": s, "chunk": c} for s in halfstep.SUPPORTS for c in (8, 65_536)), {"layout_cache": False}):
         model = als.fit_als(inter, 5, 2, 0.1, **how)
         got = model.user_factors.toPandas().sort_values("id")
         assert (got["id"] == users).all()
@@ -129,10 +129,21 @@ def test_plan_shapes(spark, sf):
     plan = step._jdf.queryExecution().executedPlan().toString()
     assert "MapInArrow" in plan.split("InMemoryTableScan")[0] and "Exchange" not in plan.split("InMemoryTableScan")[0]
     assert metrics.plan_exchanges(halfstep.repartition_join(inter, f, "user", 2, 0.1))["shuffle"] >= 2
+    cached = inter.persist()
+    cached.count()
+    twice = cached.repartition(4, "user").persist()  # a cached table made from a cached table
+    twice.count()
+    again = metrics.plan_exchanges(halfstep.sql(twice, f, "user", 2, 0.1))
+    assert again["broadcast"] == again["broadcast_join"] == 1 and again["shuffle"] == again["merge_join"] == 0
+    moved = metrics.moved_bytes(halfstep.combine(cached, f, "user", 2, 0.1))
+    still = metrics.moved_bytes(halfstep.sql(twice, f, "user", 2, 0.1))
+    assert moved["rows"] == still["rows"] == 150 and moved["shuffle_bytes"] > 0 == still["shuffle_bytes"] < still["broadcast_bytes"]
     joined = halfstep.sql(rows, f, "user", 2, 0.1)
     joined.collect()
     final = joined._jdf.queryExecution().executedPlan().toString().split("InMemoryTableScan")[0]
     assert final.count("Exchange hashpartitioning(user") == 0
+    for held in (twice, packed, rows, cached):
+        held.unpersist()
 
 
 def test_materialised_repartition_join(spark, sf, tmp_path):
@@ -161,9 +172,11 @@ def test_edges(spark):
             als.fit_als(spark.createDataFrame(bad, kind), 1, 1)
     with pytest.raises(ValueError):
         als.fit_als(spark.createDataFrame([], kind), 2, 1)
-    with pytest.raises(ValueError, match="exceeds"):
-        als.fit_als(spark.createDataFrame([("u", "m", 3.0)], kind), 2, 1, max_factor_bytes=8)
-    for wrong in ({"rank": 0}, {"reg": -1.0}, {"mode": "x"}, {"strategy": "x"}):
+    with pytest.raises(ValueError, match="the driver takes"):
+        als.fit_als(spark.createDataFrame([("u", "m", 3.0)], kind), 2, 1, strategy="broadcast", max_factor_bytes=8)
+    with pytest.raises(ValueError, match="over"):
+        factors.small(hash_factors(spark.range(100), 2), 2, limit=1000)
+    for wrong in ({"rank": 0}, {"reg": -1.0}, {"mode": "x"}, {"strategy": "x"}, {"rank": 40, "strategy": "sql"}, {"mode": "ranking", "strategy": "routed"}):
         with pytest.raises(ValueError):
             als.fit_als(spark.createDataFrame([("u", "m", 3.0)], kind), **wrong)
     zero = spark.createDataFrame([("u", "m", 0.0), ("u", "k", 2.0)], kind)
@@ -172,10 +185,71 @@ def test_edges(spark):
     assert (bad.n_rows, bad.n_nulls, bad.n_not_finite, bad.n_repeats) == (3, 1, 1, 1)
 
 
-@pytest.mark.parametrize("mode", solve.MODES)
+@pytest.mark.parametrize("mode", als.LOOP_MODES)
 def test_every_mode_fits(spark, sf, mode):
     model = als.fit_als(cust_part(spark, sf), 3, 1, 0.1, mode=mode, init="mean_first" if mode == "explicit" else "hash")
-    assert model.user_factors.count() == 150
+    assert model.user_factors.count() == 150 and model.params["mode"] == mode
+
+
+@pytest.mark.parametrize("mode", solve.MODES)
+def test_every_strategy_agrees_or_says_no(spark, sf, mode):
+    """Half-steps of both sides on rows of several chunks; what ran is what was asked for."""
+    inter = cust_part(spark, sf).persist()
+    want = None
+    for strategy, modes in halfstep.SUPPORTS.items():
+        if mode not in modes:
+            with pytest.raises(halfstep.StrategyError, match="no mode"):
+                als.fit_als(inter, 3, 1, 0.1, mode=mode, strategy=strategy)
+            continue
+        model = als.fit_als(inter, 3, 1, 0.1, mode=mode, strategy=strategy, chunk=8, alpha=2.0)
+        assert {h["strategy"] for h in model.history} == {strategy}
+        got = [t.toPandas().sort_values("id")[columns(3)] for t in (model.user_factors, model.item_factors)]
+        want = want or got
+        assert all(np.allclose(a, b, atol=1e-8) for a, b in zip(got, want, strict=True)), strategy
+    inter.unpersist()
+
+
+def test_nothing_stays_cached_after_a_fit(spark, sf):
+    cached = lambda: spark.sparkContext._jsc.getPersistentRDDs().size()
+    inter, before = cust_part(spark, sf), cached()
+    for strategy in ("broadcast", "gram_push", "routed", "sliced"):
+        als.fit_als(inter, 2, 1, 0.1, strategy=strategy, collect_stats=True)
+    baselines.fit_sgd_blocks(inter, 2, 1, 2)
+    assert cached() == before
+
+
+def test_objective_is_the_same_by_layouts_and_by_joins(spark, sf):
+    traces = [[h["objective"] for h in als.fit_als(cust_part(spark, sf), 3, 2, 0.1, strategy=s, collect_stats=True).history] for s in ("broadcast", "combine")]
+    assert np.allclose(*traces)
+
+
+def test_factors_written_by_tasks(spark, sf, monkeypatch):
+    """Slices that tasks write and map, against the dense copy; a fit that sends no factor through the driver."""
+    f = hash_factors(spark.range(37), 3)
+    shared = factors.SlicedFactor(f.repartition(5), 3, 40, slice_bytes=8 * 3 * 7)
+    held = factors.dense(f, 3, 40)
+    some = np.array([[0, 6, 7], [36, 39, 40]])
+    assert np.allclose(shared.handle()()[some], np.vstack([held, np.zeros((1, 3))])[some]) and np.allclose(shared.gram, held.T @ held)
+    assert np.allclose(shared.table().toPandas().sort_values("id")[columns(3)], held)
+    shared.close()
+    want = als.fit_als(cust_part(spark, sf), 3, 2, 0.1, strategy="broadcast").user_factors.toPandas().sort_values("id")
+    monkeypatch.setattr(als, "settle", lambda t, rank, n, limit: factors.SlicedFactor(t, rank, n, 1 << 10))
+    got = als.fit_als(cust_part(spark, sf), 3, 2, 0.1, strategy="broadcast", collect_stats=True).user_factors.toPandas().sort_values("id")
+    assert np.allclose(got, want)
+
+
+def test_ranking_loss_never_rises(spark, sf):
+    from latentjoin.operators import ranking
+
+    inter = cust_part(spark, sf)
+    trace = [h["objective"] for h in als.fit_als(inter, 3, 3, 1.0, mode="ranking").history]
+    assert all(b <= a * (1 + 1e-9) for a, b in zip(trace, trace[1:]))
+    few = inter.where("user <= 5").persist()
+    users, items, history = ranking.fit(few, 2, 1, 0.5)
+    u, m = ({r.id: np.array([r.f1, r.f2]) for r in t.collect()} for t in (users, items))
+    seen = {(r.user, r.item): r.rating for r in few.collect()}
+    brute = sum(((u[a] @ m[i] - u[a] @ m[j]) - (r - seen.get((a, j), 0.0))) ** 2 for (a, i), r in seen.items() for j in m)
+    assert brute + 0.5 * sum((x @ x) for x in (*u.values(), *m.values())) == pytest.approx(history[-1]["objective"])
 
 
 def test_model_save_load_recommend_and_sql(spark, sf, tmp_path):

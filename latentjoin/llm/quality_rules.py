@@ -47,11 +47,11 @@ class Rule:
 
 #: Percentages, but for rules without a denominator.
 RULES = (
-    Rule("mean word length", "word_chars", "n_words", low=150, high=3000),
+    Rule("mean word length", "word_chars", "n_words", low=200, high=1200),
     Rule("symbols to words", "n_symbols", "n_words", high=20),
     Rule("stop words to words", "n_stop_words", "n_words", low=1, from_words=50),
-    Rule("repeated lines to lines", "n_dup_lines", "n_lines", high=40),
-    Rule("ellipsis lines to lines", "n_ellipsis_lines", "n_lines", high=30),
+    Rule("repeated lines to lines", "n_dup_lines", "n_lines", high=35),
+    Rule("ellipsis lines to lines", "n_ellipsis_lines", "n_lines", high=20),
 )
 
 

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
-from latentjoin.llm.chunks import Cache
+from latentjoin.llm.chunks import Cache, agrees
 from latentjoin.llm.shared import map_texts, resident
 
 
@@ -107,7 +107,11 @@ def _stand_in(c: str) -> str:
 
 
 class ByteBpe:
-    """Encoder and decoder of one rank file and one split pattern."""
+    """Encoder and decoder of one rank file and one split pattern.
+
+    Texts are cut and plain words taken whole only where the pattern, asked once, parts texts as ``chunks`` supposes; by another pattern each text
+    is split as a whole.
+    """
 
     def __init__(self, path: str, pattern: str):
         import regex
@@ -119,12 +123,13 @@ class ByteBpe:
         self.model = sentencepiece.SentencePieceProcessor(model_proto=model_bytes(self.ranks))
         self.names = [str(i) for i in range(len(self.entries))]
         self.kind = "H" if len(self.entries) <= 1 << 16 else "I"
-        self.pieces = Cache(self._fill, "<u2" if self.kind == "H" else "<u4", most=KEPT)
+        self.plain = agrees(lambda text: [m.group() for m in self.pattern.finditer(text)])
+        self.pieces = Cache(self._fill, "<u2" if self.kind == "H" else "<u4", most=KEPT, cuttable=self.plain)
 
     def split(self, piece: str) -> list[str]:
         """Pre-tokens of a piece, with characters newer than Python's tables classed as the rank-file library classes them."""
         if not _LATER.search(piece) or all(category(c) != "Cn" for c in piece):
-            return self.pattern.findall(piece)
+            return [m.group() for m in self.pattern.finditer(piece)]
         stand_in = "".join([_stand_in(c) if category(c) == "Cn" else c for c in piece])
         return [piece[m.start() : m.end()] for m in self.pattern.finditer(stand_in)]
 
@@ -132,7 +137,7 @@ class ByteBpe:
         """Packed ids of each piece; all that needs merging goes to sentencepiece in one call."""
         ranks, parts, merge, kind, pack = self.ranks, [], [], self.kind, struct.pack
         for piece in pieces:
-            plain = piece[1:].isalpha() and piece[0] == " " and not _LATER.search(piece)
+            plain = self.plain and piece[1:].isalpha() and piece[0] == " " and not _LATER.search(piece)
             found = []
             for word in [piece] if plain else self.split(piece):
                 data = word.encode("utf-8", "surrogatepass")

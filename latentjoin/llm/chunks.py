@@ -22,6 +22,20 @@ _PLAIN = re.compile(r"( ?{w}+)([.,])?(?:(\n)({w}+)([.,])?)?".format(w="[A-Za-zÀ
 PLAIN_WORD = re.compile(" ?[A-Za-zÀ-ÖØ-öø-ɏ]+")
 
 
+_WORDS = ("a", "the", "Hello", "aBcD", "ÉCOLE", "naïve", "\u00df", "Straße")
+
+
+def agrees(split: Callable[[str], list[str]]) -> bool:
+    """Whether a split into pre-tokens has what this module rests on: plain words are whole, marks and line ends stand apart, and no pre-token reaches over a cut."""
+    for w in _WORDS:
+        wanted = [[w], [" " + w], [w, "."], [" " + w, ","], [w, "\n", w], [" " + w, ".", "\n", w, ","]]
+        if any(split("".join(x)) != x for x in wanted):
+            return False
+    heads = ("a", "1", "!", "a.", "é", "\n", "x\n\n", "  a", "\t", "'s", "12 ", "日本", "🙂", " \n")
+    tails = (" a", " 1", " !", " é", " 's", " .5", " 日", " A\n", " 🙂")
+    return all(split(x + y) == split(x) + split(y) for x in heads for y in tails)
+
+
 def cut(text: str) -> list[str]:
     """The pieces of one text."""
     head, *rest = _CUT.split(text)
@@ -34,18 +48,21 @@ class Cache(dict):
 
     A piece that is plainly several pre-tokens gets its ids by joining those of its parts, so that ``fill``, which
     takes a list of pieces, sees each word once, not with every mark behind it. Bounded: at ``most`` entries the cache starts anew.
-    ``specials`` are strings that change how a whole text is read: texts that hold one go to ``fill`` as they are.
+    ``specials`` are strings that change how a whole text is read: texts that hold one go to ``fill`` as they are; without ``cuttable`` all texts do.
     """
 
-    def __init__(self, fill: Callable[[list[str]], list[bytes]], dtype: str, specials: tuple[str, ...] = (), most: int = 600_000):
+    def __init__(self, fill: Callable[[list[str]], list[bytes]], dtype: str, specials: tuple[str, ...] = (), most: int = 600_000, cuttable: bool = True):
         super().__init__()
-        self.fill, self.dtype, self.specials, self.most = fill, np.dtype(dtype), specials, most
+        self.fill, self.dtype, self.specials, self.most, self.cuttable = fill, np.dtype(dtype), specials, most, cuttable
 
     def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all texts in a row, and where each text begins and the last ends. Null texts are empty."""
         texts = pc.fill_null(texts.cast(pa.large_string()), "")
         if not len(texts):
             return np.empty(0, self.dtype), np.zeros(1, np.int64)
+        if not self.cuttable:
+            whole = [np.frombuffer(x, self.dtype) for x in self.fill(texts.to_pylist())]
+            return np.concatenate(whole), np.concatenate([[0], np.cumsum([len(x) for x in whole])])
         odd = pc.match_substring_regex(texts, _ODD)
         for s in self.specials:
             odd = pc.or_(odd, pc.match_substring(texts, s))

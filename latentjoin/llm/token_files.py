@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from latentjoin.llm.byte_bpe import to_letters
-from latentjoin.llm.chunks import PLAIN_WORD, Cache
+from latentjoin.llm.chunks import PLAIN_WORD, Cache, agrees
 from latentjoin.llm.shared import resident, scratch, settle, slices
 
 MAGIC = b"TOKIDX01"
@@ -37,11 +37,23 @@ class LibraryEncoder:
         self.tokenizer = Tokenizer.from_file(path)
         self.dtype = np.dtype(dtype)
         self.specials = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
-        self.pieces = Cache(self._fill, dtype, tuple(self.specials))
+        parts = self.tokenizer.pre_tokenizer
+        split = lambda text: [text[a:b] for _, (a, b) in parts.pre_tokenize_str(text)]
+        # the shortcuts rest on how texts are split, and on nothing being done to them before or after
+        self.plain = parts is not None and self.tokenizer.normalizer is None and agrees(split) and all(self._direct(w) == self._library(w) for w in ("the", " the", " Straße", "ÉCOLE"))
+        self.pieces = Cache(self._fill, dtype, tuple(self.specials), cuttable=self.plain)
         self.packers = [struct.Struct(f"<{n}{'H' if self.dtype.itemsize == 2 else 'I'}").pack for n in range(32)]
 
+    def _library(self, text: str) -> list[int]:
+        return self.tokenizer.encode(text, add_special_tokens=False).ids
+
+    def _direct(self, word: str) -> list[int]:
+        return [t.id for t in self.tokenizer.model.tokenize(to_letters(word.encode()))]
+
     def _fill(self, pieces: list[str]) -> list[bytes]:
         """A word of plain letters is one pre-token and goes straight to the library's model; the rest takes the library's whole way."""
+        if not self.plain:
+            return [np.array(x.ids, self.dtype).tobytes() for x in self.tokenizer.encode_batch_fast(pieces, add_special_tokens=False)]
         model, packers, most = self.tokenizer.model.tokenize, self.packers, len(self.packers)
         out, other = [], []
         for piece in pieces:
@@ -114,6 +126,8 @@ def write_tokens(
         with there.open_output_stream(f"{base}.doc{own}") as f:
             f.write(column.fill_null(0).to_numpy().astype("<i8").tobytes() + column.is_null().to_numpy().astype("u1").tobytes())
         for kind in ("bin", "idx", "doc"):
+            if there.get_file_info(f"{base}.{kind}").is_file:  # of a task that ran before; some stores do not overwrite
+                there.delete_file(f"{base}.{kind}")
             there.move(f"{base}.{kind}{own}", f"{base}.{kind}")
         yield pa.RecordBatch.from_pydict({"part": [part], "n_docs": [len(lengths)], "n_ids": [int(offsets[-1])]}, schema=sizes)
 
@@ -127,8 +141,29 @@ def write_tokens(
     return out, bases
 
 
+class Ranged:
+    """Numbers of a file in a store that cannot be mapped: slices are read as they are asked for, ahead by up to ``ahead`` bytes."""
+
+    def __init__(self, file: pa.NativeFile, dtype: str, skip: int, size: int, ahead: int = 4 << 20):
+        self.file, self.dtype, self.skip, self.size, self.ahead = file, np.dtype(dtype), skip, size, ahead
+        self.low, self.held = 0, np.empty(0, self.dtype)
+
+    def __len__(self) -> int:
+        return (self.size - self.skip) // self.dtype.itemsize
+
+    def __getitem__(self, some: slice | int):
+        if not isinstance(some, slice):
+            return self[some : some + 1][0]
+        a, b, _ = some.indices(len(self))
+        if a < self.low or b > self.low + len(self.held):
+            many = max(b - a, self.ahead // self.dtype.itemsize)
+            data = self.file.read_at(min(many, len(self) - a) * self.dtype.itemsize, self.skip + a * self.dtype.itemsize) if b > a else b""
+            self.low, self.held = a, np.frombuffer(data, self.dtype)
+        return self.held[a - self.low : max(a, b) - self.low]
+
+
 class TokenFile:
-    """One partition's files. Local files are memory-mapped; others are read as one buffer."""
+    """One partition's files. Local files are memory-mapped; of others, ranges are read."""
 
     def __init__(self, folder: str, part: int):
         store, root = _store(folder)
@@ -138,10 +173,10 @@ class TokenFile:
         def load(kind: str, dtype: str, skip: int = 0):
             path = f"{base}.{kind}"
             if self.local:
-                size = store.get_file_info(path).size
-                return np.memmap(path, dtype, "r", skip) if size > skip else np.empty(0, dtype)
-            with store.open_input_file(path) as f:
-                return np.frombuffer(f.read()[skip:], dtype)
+                size = (store.get_file_info(path).size - skip) // np.dtype(dtype).itemsize
+                return np.memmap(path, dtype, "r", skip, size) if size > 0 else np.empty(0, dtype)
+            file = store.open_input_file(path)
+            return Ranged(file, dtype, skip, file.size())
 
         head = load("idx", "u1")[:16].tobytes()
         if head[:8] != MAGIC:
@@ -149,9 +184,8 @@ class TokenFile:
         width, self.n_docs = struct.unpack("<II", head[8:])
         self.offsets = load("idx", "<u8", 16)
         self.ids = load("bin", f"<u{width}")
-        doc = load("doc", "u1")
-        self.doc_ids = doc[: 8 * self.n_docs].view("<i8")
-        self.doc_null = doc[8 * self.n_docs :]
+        doc, ids = load("doc", "u1", 8 * self.n_docs), load("doc", "<i8")
+        self.doc_ids, self.doc_null = ids, doc
 
     def document(self, k: int) -> np.ndarray:
         return self.ids[int(self.offsets[k]) : int(self.offsets[k + 1])]

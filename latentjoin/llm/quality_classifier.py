@@ -116,13 +116,14 @@ def _statistics_table(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
 
 
 def train(docs: DataFrame, labels: DataFrame, allowed, target: str = "quality", id_col: str = "doc_id", text_col: str = "text", sample: int = 20_000, **how) -> Forest:
-    """Fit on at most ``sample`` labelled rows that ``allowed`` (a condition on the id) admits, chosen by a hash of the id.
+    """Fit on at most ``sample`` labelled ids that ``allowed`` (a condition on the id) admits, chosen by a hash of the id.
 
-    Null ids and labels teach nothing. The bounded sample of ids is broadcast; only its texts are measured.
+    Null ids and labels teach nothing; an id with several labels has their mean, one with several texts teaches by the least of them, so
+    repeated rows weigh nothing. The bounded sample of ids is broadcast; only its texts are measured. Other columns may have any name.
     """
-    ids = labels.where(F.col(id_col).isNotNull() & F.col(target).isNotNull()).where(allowed).select(id_col, F.col(target).cast("double").alias("_y"))
-    chosen = ids.orderBy(F.xxhash64(id_col), id_col, "_y").limit(sample)
-    texts = docs.select(F.col(id_col), F.col(text_col).alias("_text")).join(F.broadcast(chosen), id_col)
+    ids = labels.where(F.col(id_col).isNotNull() & F.col(target).isNotNull()).where(allowed).groupBy(id_col).agg(F.avg(F.col(target).cast("double")).alias("_y"))
+    chosen = ids.orderBy(F.xxhash64(id_col), id_col).limit(sample)
+    texts = docs.select(F.col(id_col), F.col(text_col).alias("_text")).join(F.broadcast(chosen), id_col).groupBy(id_col, "_y").agg(F.min("_text").alias("_text"))
     packed = texts.select(F.struct(id_col, "_y").alias("_key"), "_text")
     table = _statistics_table(packed, "_key", "_text").select(F.col(f"_key.{id_col}").alias("id"), F.col("_key._y").alias("y"), "x").toArrow()
     x = np.array(table["x"].to_pylist(), np.float64).reshape(-1, len(FEATURES))
@@ -132,7 +133,11 @@ def train(docs: DataFrame, labels: DataFrame, allowed, target: str = "quality",
 
 
 def score_documents(docs: DataFrame, forest: Forest, cut: float = 0.7, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The id column, ``score`` (0 to 1) and ``predicted`` (1 from ``cut`` on), for every row; null texts as empty ones."""
+    """The id column, ``score`` (0 to 1) and ``predicted`` (1 from ``cut`` on), for every row.
+
+    Null texts count as empty, very long ones are measured whole; rows are scored one by one, so repeated rows repeat, and an empty table gives none.
+    Other columns of ``docs`` may have any name.
+    """
 
     def make():
         def work(texts: pa.Array):

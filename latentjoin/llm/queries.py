@@ -12,6 +12,7 @@ def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def op1_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Tokens and digests of ids and of what they decode to, of every text of ``documents``. Null texts are empty; long ones are encoded whole; a row in, a row out."""
     from latentjoin import _tokenizer_assets
 
     from latentjoin.llm.byte_bpe import round_trip_digests
@@ -20,6 +21,7 @@ def op1_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op3_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Token files of ``documents`` in the order of doc_id, read back: start, length and checksum of every document. Null ids come first, null texts hold the end id alone."""
     from latentjoin import _tokenizer_assets
 
     from latentjoin.llm.token_files import read_documents, write_tokens
@@ -29,10 +31,12 @@ def op3_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op2_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Counts, base verdict and verdict of every text of ``documents``; null texts have no words and fail the base."""
     return quality_rules.apply_rules(_table(spark, sf_dir, "documents"), ["doc_id"])
 
 
 def op7_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The mix of all ``documents``: sizes, targets, tilted rates and whole copies; rows that repeat share a decision and come back as often."""
     from pyspark.sql import functions as F
 
     from latentjoin.llm.mixing import mix, word_count
@@ -43,10 +47,12 @@ def op7_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Licences that lines, sentences, windows of lines, paragraphs or the whole of every text of ``documents`` match; none for null texts."""
     return licenses.scan(_table(spark, sf_dir, "documents"), ["doc_id"])
 
 
 def op5_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Quality scores of every text of ``documents``, learnt from labelled ids that are not held out; null texts score as empty ones."""
     from pyspark.sql import functions as F
 
     from latentjoin.llm.quality_classifier import held_out, score_documents, train
@@ -57,6 +63,7 @@ def op5_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Bytes and tokens of every text of ``documents``; null texts have none."""
     from latentjoin import _tokenizer_assets
 
     from latentjoin.llm.token_counts import token_counts
@@ -65,12 +72,14 @@ def op6_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The class of every document of ``documents`` with an id: least id of those connected by similarities of 0.8 or more."""
     from latentjoin.llm.minhash import near_duplicates
 
     return near_duplicates(_table(spark, sf_dir, "documents"))
 
 
 def op4_pitman_yor(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Base score and model score of every text of ``documents``, learnt from those not held out; a null text has its end alone."""
     from latentjoin.llm.pitman_yor import score_documents
     from latentjoin.llm.quality_classifier import held_out
 
@@ -78,6 +87,7 @@ def op4_pitman_yor(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op8_nearest_vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The five nearest rows of ``embeddings`` of each row whose id is divisible by 50; unusable vectors take no part."""
     from latentjoin.llm.ann import nearest
 
     return nearest(_table(spark, sf_dir, "embeddings"))

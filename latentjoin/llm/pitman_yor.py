@@ -1,6 +1,6 @@
 """Language-model scores by a hierarchical Pitman-Yor model: seating sampled by Gibbs, predictive probabilities averaged.
 
-Each token is a customer of the restaurant of its context; contexts are classes of the token before it, and the
+Each token is a customer of the restaurant of its context, the token before it (by ``CONTEXTS`` hash values), and the
 restaurants of all contexts share one parent, whose customers are their tables. The parent's base is uniform over the
 known tokens and one unknown. Words are dealt by hash over partitions, each with its occurrences in training and in scored texts, so a
 partition holds all customers and tables of its words. What restaurants need to know of other words is their numbers of
@@ -9,7 +9,8 @@ partitions, so that each sample's probabilities add up to one.
 
 A sweep draws the number of tables of every pair and of every word anew, which seats all customers at once: with a gamma
 variable for each restaurant's tables and with the parent's shares drawn, pairs no longer depend on each other, and
-t tables of c customers have the probability S(c, t) * rate^t, where S are the generalised Stirling numbers.
+t tables of c customers have the probability S(c, t) * rate^t, where S are the generalised Stirling numbers. Random
+numbers are functions of the word, its context and the sweep, so they do not depend on how words are dealt.
 """
 
 from __future__ import annotations
@@ -28,7 +29,9 @@ from pyspark.sql import functions as F
 
 from latentjoin.llm.shared import slices, stored
 
-CONTEXTS, SAMPLES = 1024, 3
+CONTEXTS, SAMPLES = 1 << 16, 3
+#: Bytes of text for each partition of words.
+PART_BYTES = 5 << 20
 #: Discount and strength of context restaurants and of their parent.
 LEAF, ROOT = (0.7, 1.0), (0.8, 1.0)
 
@@ -46,36 +49,53 @@ def _tokens(texts: pa.Array) -> tuple[list[bytes], np.ndarray, np.ndarray]:
     return list(codes), np.insert(flat[full], ends, 0), np.diff(np.concatenate([[0], ends])) + 1
 
 
+def _planes(values: np.ndarray, kind: str) -> bytes:
+    """First all low bytes, then the higher ones: small numbers leave planes of zeros."""
+    return values.astype(kind).view("u1").reshape(-1, np.dtype(kind).itemsize).T.tobytes()
+
+
+def _from_planes(data: np.ndarray, kind: str) -> np.ndarray:
+    return np.ascontiguousarray(data.reshape(np.dtype(kind).itemsize, -1).T).view(kind)[:, 0]
+
+
 def _pack(words: list[bytes], counts: np.ndarray, text: np.ndarray, context: np.ndarray, times: np.ndarray) -> bytes:
-    """Occurrences sorted by word: for each word its bytes and how many entries, then the entries' columns."""
+    """Occurrences sorted by word, then by text: for each word its bytes and how many entries, then the entries' columns (texts as steps)."""
     import zstandard
 
+    start = np.cumsum(counts) - counts
+    step = np.diff(text, prepend=0)
+    step[start] = text[start]
     wide = "<u4" if len(text) and text.max() > 65535 else "<u2"
-    body = [np.fromiter(map(len, words), "<u4", len(words)).tobytes(), b"".join(words), counts.astype("<u4").tobytes(), text.astype(wide).tobytes(), context.astype("<u2").tobytes(), times.astype("u1").tobytes()]
-    return struct.pack("<IIBI", len(words), len(text), int(wide[-1]), len(body[1])) + zstandard.ZstdCompressor(level=1).compress(b"".join(body))
+    far = "<u4" if len(context) and context.max() > 65535 else "<u2"
+    body = [np.fromiter(map(len, words), "<u4", len(words)).tobytes(), b"".join(words), _planes(counts, "<u4"), _planes(step, wide), _planes(context, far), times.astype("u1").tobytes()]
+    return struct.pack("<IIBBI", len(words), len(text), int(wide[-1]), int(far[-1]), len(body[1])) + zstandard.ZstdCompressor(level=1).compress(b"".join(body))
 
 
 def _unpack(blob: bytes) -> tuple[list[bytes], np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     import zstandard
 
-    n, m, wide, size = struct.unpack_from("<IIBI", blob)
-    body, at = zstandard.ZstdDecompressor().decompress(blob[13:]), 0
+    head = struct.calcsize("<IIBBI")
+    n, m, wide, far, size = struct.unpack_from("<IIBBI", blob)
+    body, at = zstandard.ZstdDecompressor().decompress(blob[head:]), 0
 
-    def take(count: int, kind: str) -> np.ndarray:
+    def take(count: int, width: int) -> np.ndarray:
         nonlocal at
-        out = np.frombuffer(body, kind, count, at)
+        out = np.frombuffer(body, "u1", count * width, at)
         at += out.nbytes
         return out
 
-    lengths = take(n, "<u4")
+    lengths = take(n, 4).view("<u4")
     ends = (at + np.cumsum(lengths, dtype=np.int64)).tolist()
     words = [body[a:b] for a, b in zip([at, *ends[:-1]], ends, strict=True)]
     at += size
-    counts, text, context, times = take(n, "<u4"), take(m, f"<u{wide}"), take(m, "<u2"), take(m, "u1")
-    return words, counts, text, context, times
+    counts = _from_planes(take(n, 4), "<u4").astype(np.int64)
+    upto = np.cumsum(_from_planes(take(m, wide), f"<u{wide}"), dtype=np.int64)
+    before = (np.concatenate([[0], upto]))[np.cumsum(counts) - counts]
+    text = (upto - np.repeat(before, counts)).astype(np.int32)
+    return words, counts, text, _from_planes(take(m, far), f"<u{far}").astype(np.int32), take(m, 1)
 
 
-def occurrences(df: DataFrame, held: Column, partitions: int, id_col: str, text_col: str) -> DataFrame:
+def occurrences(df: DataFrame, held: Column, partitions: int, id_col: str, text_col: str, contexts: int = CONTEXTS) -> DataFrame:
     """Rows of texts (``part`` -1: key, id, held out, number of tokens) and rows of packed occurrences by partition of the word."""
     out = pa.schema([("part", pa.int32()), ("key", pa.int64()), ("doc_id", pa.int64()), ("held_out", pa.bool_()), ("n_tokens", pa.int64()), ("blob", pa.binary())])
 
@@ -91,14 +111,17 @@ def occurrences(df: DataFrame, held: Column, partitions: int, id_col: str, text_
                 hashed = np.fromiter(map(xxhash.xxh3_64_intdigest, words), np.uint64, len(words))
                 before = np.concatenate([[0], code[:-1]])
                 before[np.concatenate([[0], np.cumsum(number)[:-1]])] = 0  # a text begins after an end
-                context = (hashed % np.uint64(CONTEXTS)).astype(np.int64)[before]
-                part = ((hashed >> np.uint64(20)) % np.uint64(partitions)).astype(np.int64)
-                key, times = np.unique(((part[code] * len(words) + code) * n + text) * CONTEXTS + context, return_counts=True)
+                context = (hashed % np.uint64(contexts)).astype(np.int64)[before]
+                part = ((hashed >> np.uint64(32)) % np.uint64(partitions)).astype(np.int64)
+                by_part = np.argsort(part, kind="stable")  # words get numbers in the order of their partitions
+                words, part = [words[k] for k in by_part.tolist()], part[by_part]
+                code = np.argsort(by_part, kind="stable")[code]
+                key, times = np.unique((code * n + text) * contexts + context, return_counts=True)
                 more = (times + 254) // 255  # entries hold up to 255 occurrences
                 key, times = np.repeat(key, more), np.where(np.arange(more.sum()) == np.repeat(np.cumsum(more) - 1, more), np.repeat(times - 255 * (more - 1), more), 255)
-                context, key = key % CONTEXTS, key // CONTEXTS
-                text, key = key % n, key // n
-                code, part = key % len(words), key // len(words)
+                context, key = key % contexts, key // contexts
+                text, code = key % n, key // n
+                part = part[code]
                 yield pa.RecordBatch.from_arrays([pa.array(np.full(n, -1, "i4")), pa.array(base + np.arange(n)), rows.column(0).cast(pa.int64()), rows.column(1), pa.array(number.astype("i8")), pa.nulls(n, pa.binary())], schema=out)
                 cuts = np.flatnonzero(np.diff(part)) + 1
                 here = [slice(a, b) for a, b in zip([0, *cuts.tolist()], [*cuts.tolist(), len(part)], strict=True)]
@@ -156,10 +179,41 @@ def _log_coefficient(c: np.ndarray, t: np.ndarray, d: float, nodes: int = 96) ->
     return top + np.log(((np.exp(phi - top[..., None]) * 2 * a[..., None] * v).real * h).sum(-1) / math.pi)
 
 
-def draw_tables(customers: np.ndarray, rate: np.ndarray, discount: float, rng: np.random.Generator) -> np.ndarray:
-    """For each number c >= 1 of customers a number t of tables by probability S(c, t) * rate^t; 0 for none."""
+_ODD = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB)]
+
+
+def uniforms(key: np.ndarray, *of: int) -> np.ndarray:
+    """A number in (0, 1) for each 64-bit key, another one for other numbers ``of``."""
+    for x in of:
+        key = key + np.uint64(x + 1) * _ODD[0]
+        key = (key ^ (key >> np.uint64(30))) * _ODD[1]
+        key = (key ^ (key >> np.uint64(27))) * _ODD[2]
+        key = key ^ (key >> np.uint64(31))
+    return ((key >> np.uint64(11)).astype(np.float64) + 0.5) * 2.0**-53
+
+
+def gammas(shape: np.ndarray, key: np.ndarray, *of: int) -> np.ndarray:
+    """Gamma variables of these shapes (0 for 0), by squeezed normal draws that are tried anew until they fit."""
+    few = shape < 1
+    d = np.where(few, shape + 1, shape) - 1 / 3
+    out, todo, attempt = np.zeros(len(shape)), np.flatnonzero(shape > 0), 0
+    while len(todo):
+        u, v, w = (uniforms(key[todo], *of, attempt, k) for k in range(3))
+        x, own = np.sqrt(-2 * np.log(u)) * np.cos(2 * np.pi * v), d[todo]
+        cube = (1 + x / np.sqrt(9 * own)) ** 3
+        fits = (cube > 0) & (np.log(w) < 0.5 * x * x + own - own * cube + own * np.log(np.maximum(cube, 1e-300)))
+        out[todo[fits]] = (own * cube)[fits]
+        todo, attempt = todo[~fits], attempt + 1
+    some = few & (shape > 0)
+    out[some] *= uniforms(key[some], *of, 1 << 20) ** (1 / shape[some])
+    return out
+
+
+def draw_tables(customers: np.ndarray, rate: np.ndarray, discount: float, uniform: np.ndarray) -> np.ndarray:
+    """For each number c >= 1 of customers a number t of tables by probability S(c, t) * rate^t; 0 for none. ``uniform`` decides."""
     out = np.minimum(customers, 1).astype(np.int64)
-    log_rate = np.log(rate)
+    with np.errstate(divide="ignore"):
+        log_rate = np.log(rate)
     order = np.argsort(customers, kind="stable")
     ordered = customers[order]
     cuts = [*np.flatnonzero(np.diff(ordered, prepend=-1)).tolist(), len(order)]
@@ -172,15 +226,15 @@ def draw_tables(customers: np.ndarray, rate: np.ndarray, discount: float, rng: n
             some = order[at : min(b, at + max(1, (1 << 19) // c))]
             logs = row + log_rate[some][:, None] * t
             upto = np.cumsum(np.exp(logs - logs.max(1, keepdims=True)), 1)
-            out[some] = 1 + (upto < (rng.random(len(some)) * upto[:, -1])[:, None]).sum(1)
+            out[some] = 1 + (upto < (uniform[some] * upto[:, -1])[:, None]).sum(1)
     heavy = order[np.searchsorted(ordered, LIGHT, "right") :]
     for at in range(0, len(heavy), 64):
         some = heavy[at : at + 64]
-        out[some] = _draw_heavy(customers[some].astype(float), log_rate[some], discount, rng)
+        out[some] = _draw_heavy(customers[some].astype(float), log_rate[some], discount, uniform[some])
     return out
 
 
-def _draw_heavy(c: np.ndarray, log_rate: np.ndarray, d: float, rng: np.random.Generator, degree: int = 16) -> np.ndarray:
+def _draw_heavy(c: np.ndarray, log_rate: np.ndarray, d: float, uniform: np.ndarray, degree: int = 16) -> np.ndarray:
     """The same for many customers: the logarithm is a smooth function of t, interpolated over nine deviations about its mode."""
     low, high = np.full(len(c), -300.0), np.full(len(c), -1e-12)
     for _ in range(50):
@@ -202,7 +256,7 @@ def _draw_heavy(c: np.ndarray, log_rate: np.ndarray, d: float, rng: np.random.Ge
         x = (2 * grid - a - b) / max(b - a, 1)
         logs = np.polynomial.chebyshev.chebval(x, series[k]) - _log_gamma(grid) + grid * (log_rate[k] - math.log(d))
         upto = np.cumsum(np.exp(logs - logs.max()))
-        out[k] = int(a) + np.searchsorted(upto, rng.random() * upto[-1], "right")
+        out[k] = int(a) + np.searchsorted(upto, uniform[k] * upto[-1], "right")
     return out
 
 
@@ -269,6 +323,12 @@ class Seats:
             self.dish, self.size, self.customers = self.dish[keep], self.size[keep], customers.astype(np.int64)
 
 
+def _squeeze(sums: np.ndarray) -> bytes:
+    import zstandard
+
+    return zstandard.ZstdCompressor(level=1).compress(sums.astype("<i8").tobytes())
+
+
 def _freeze(words: list[bytes], **arrays: np.ndarray) -> bytes:
     """Words and arrays as one compressed value."""
     import zstandard
@@ -306,56 +366,60 @@ class Entries:
         self.word, self.text, self.context, self.times, self.held = map(np.concatenate, (word, text_of, context, times, held))
 
 
-def _pair_counts(table: pa.Table) -> bytes:
+def _pair_counts(table: pa.Table, contexts: int) -> bytes:
     """Of training texts: how often each word follows each context, by word."""
     own = Entries(table)
     train = ~own.held
-    pairs, at = np.unique(own.word[train].astype(np.int64) * CONTEXTS + own.context[train], return_inverse=True)
+    pairs, at = np.unique(own.word[train].astype(np.int64) * contexts + own.context[train], return_inverse=True)
     return _freeze(list(own.codes), pairs=pairs, counts=np.bincount(at, own.times[train], len(pairs)).astype(np.int64))
 
 
 class Restaurants:
-    """All customers of one partition's words in training texts; at most ``CONTEXTS`` pairs a word."""
+    """All customers of one partition's words in training texts; at most ``contexts`` pairs a word."""
+
+    def __init__(self, frozen: list[bytes], contexts: int = CONTEXTS):
+        import xxhash
 
-    def __init__(self, frozen: list[bytes]):
         codes: dict[bytes, int] = {}
         pairs, counts = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
         for words, arrays in map(_thaw, frozen):
             own = np.fromiter((codes.setdefault(w, len(codes)) for w in words), np.int64, len(words))
-            pairs.append(own[arrays["pairs"] // CONTEXTS] * CONTEXTS + arrays["pairs"] % CONTEXTS)
+            pairs.append(own[arrays["pairs"] // contexts] * contexts + arrays["pairs"] % contexts)
             counts.append(arrays["counts"])
         self.words = sorted(codes)  # the same numbers in whatever order the parts came
         rank = np.zeros(len(codes), np.int64)
         rank[[codes[w] for w in self.words]] = np.arange(len(codes))
         flat = np.concatenate(pairs)
-        self.pairs, at = np.unique(rank[flat // CONTEXTS] * CONTEXTS + flat % CONTEXTS, return_inverse=True)
+        self.pairs, at = np.unique(rank[flat // contexts] * contexts + flat % contexts, return_inverse=True)
         self.pair_count = np.bincount(at, np.concatenate(counts), len(self.pairs)).astype(np.int64)
-        self.count = np.bincount(self.pairs // CONTEXTS, self.pair_count, len(codes)).astype(np.int64)
+        self.count = np.bincount(self.pairs // contexts, self.pair_count, len(codes)).astype(np.int64)
+        self.key = np.fromiter(map(xxhash.xxh3_64_intdigest, self.words), np.uint64, len(self.words))
 
 
-def _sums(pairs: np.ndarray, tables: np.ndarray, customers: np.ndarray, root: np.ndarray) -> np.ndarray:
+def _sums(pairs: np.ndarray, tables: np.ndarray, customers: np.ndarray, root: np.ndarray, contexts: int = CONTEXTS) -> np.ndarray:
     """Tables by context and the parent's customers and tables, of one partition."""
-    return np.concatenate([np.bincount(pairs % CONTEXTS, tables, CONTEXTS), [customers.sum(), root.sum()]]).astype("<i8")
+    return np.concatenate([np.bincount(pairs % contexts, tables, contexts), [customers.sum(), root.sum()]]).astype("<i8")
 
 
-def sweep(pairs: np.ndarray, pair_count: np.ndarray, customers: np.ndarray, root: np.ndarray, totals: np.ndarray, known: int, seed: tuple[int, int], part: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def sweep(pairs: np.ndarray, pair_count: np.ndarray, customers: np.ndarray, root: np.ndarray, key: np.ndarray, totals: np.ndarray, known: int, seed: tuple[int, int], contexts: int = CONTEXTS) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """All tables of one partition drawn anew: the pairs', and of the words in the parent the customers and tables.
 
-    ``customers`` and ``root`` are those of the sweep before, ``totals`` its sums over all partitions. Restaurants'
+    ``customers`` and ``root`` are those of the sweep before, ``key`` hash values of the words, ``totals`` the sums over all partitions. Restaurants'
     gamma variables are the same in all partitions. Of the parent's mass, what belongs to no table yet goes to all words alike.
     """
-    shared, rng = np.random.default_rng(seed), np.random.default_rng((*seed, part))
-    loads = shared.gamma(LEAF[1] / LEAF[0] + totals[:CONTEXTS])
-    c, t = float(totals[CONTEXTS]), float(totals[CONTEXTS + 1])
+    shared = np.random.default_rng(seed)
+    loads = shared.gamma(LEAF[1] / LEAF[0] + totals[:contexts])
+    c, t = float(totals[contexts]), float(totals[contexts + 1])
     top, rest = shared.gamma(ROOT[1] / ROOT[0] + t), shared.gamma(ROOT[1] + ROOT[0] * t)
-    word, context = np.divmod(pairs, CONTEXTS)
-    share = (rng.gamma(np.maximum(customers - ROOT[0] * root, 0)) + rest / (known + 1)) / (ROOT[1] + c)
-    tables = draw_tables(pair_count, LEAF[0] * loads[context] * share[word], LEAF[0], rng)
+    word, context = np.divmod(pairs, contexts)
+    share = (gammas(np.maximum(customers - ROOT[0] * root, 0.0), key, *seed, 0) + rest / (known + 1)) / (ROOT[1] + c)
+    of_pair = key[word] ^ (context.astype(np.uint64) + np.uint64(1)) * _ODD[2]
+    tables = draw_tables(pair_count, LEAF[0] * loads[context] * share[word], LEAF[0], uniforms(of_pair, *seed, 1))
     customers = np.bincount(word, tables, len(customers)).astype(np.int64)
-    return tables, customers, draw_tables(customers, np.full(len(customers), ROOT[0] * top / (known + 1)), ROOT[0], rng)
+    return tables, customers, draw_tables(customers, np.full(len(customers), ROOT[0] * top / (known + 1)), ROOT[0], uniforms(key, *seed, 2))
 
 
-def score_documents(df: DataFrame, held: Column, id_col: str = "doc_id", text_col: str = "text", partitions: int | None = None, slices_at_once: int = 128, seed: int = 11, burn: int = 2) -> DataFrame:
+def score_documents(df: DataFrame, held: Column, id_col: str = "doc_id", text_col: str = "text", partitions: int | None = None, slices_at_once: int = 128, seed: int = 11, burn: int = 2, contexts: int = CONTEXTS) -> DataFrame:
     """``doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score`` for every row.
 
     Tokens are the words of the text, A-Z in lower case, and one end. Learns from rows whose ``held`` is not true. ``base_score`` is
@@ -365,63 +429,68 @@ def score_documents(df: DataFrame, held: Column, id_col: str = "doc_id", text_co
 
     Counting and scoring take a partition's words by groups of about ``slices_at_once`` slices of texts, so that a word
     of every text does not gather in one task; seating takes a partition's word and context counts, which are bounded
-    by words times contexts. Of ``burn + SAMPLES`` sweeps the last ones are kept.
+    by words times contexts. Of ``burn + SAMPLES`` sweeps the last ones are kept. The number of partitions follows the bytes of text; scores do not depend
+    on it, but for the last bits of sums. Very long texts are slices of their own; there are no ties; ``df`` may hold other columns of any name.
     """
-    spark = df.sparkSession
-    n = partitions or 2 * int(spark.conf.get("spark.sql.shuffle.partitions"))
-    data = stored(occurrences(df, F.coalesce(held, F.lit(False)), n, id_col, text_col), "occurrences")
+    n = partitions or max(8, math.ceil((df.agg(F.sum(F.octet_length(text_col))).first()[0] or 0) / PART_BYTES))
+    data = stored(occurrences(df, F.coalesce(held, F.lit(False)), n, id_col, text_col, contexts), "occurrences")
     texts = data.where("part < 0").select("key", "doc_id", "held_out", "n_tokens")
     salts = max(1, math.ceil(data.where("part >= 0").select("key").distinct().count() / slices_at_once))
     blobs = data.where("part >= 0").select("part", F.pmod(F.xxhash64("key"), F.lit(salts)).cast("int").alias("salt"), "key", "n_tokens", "blob")
 
     count_schema = pa.schema([("part", pa.int32()), ("counts", pa.binary())])
-    counts = blobs.groupBy("part", "salt").applyInArrow(lambda t: pa.table([[t["part"][0].as_py()], [_pair_counts(t)]], schema=count_schema), "part int, counts binary")
-    state_schema = pa.schema([("part", pa.int32()), ("sums", pa.binary()), ("state", pa.binary()), ("sample", pa.binary())])
-    state_type = "part int, sums binary, state binary, sample binary"
+    counts = blobs.groupBy("part", "salt").applyInArrow(lambda t: pa.table([[t["part"][0].as_py()], [_pair_counts(t, contexts)]], schema=count_schema), "part int, counts binary")
+    state_schema = pa.schema([("part", pa.int32()), ("sums", pa.binary()), ("words", pa.binary()), ("state", pa.binary()), ("sample", pa.binary())])
+    state_type = "part int, sums binary, words binary, state binary, sample binary"
 
     def begin(table: pa.Table) -> pa.Table:
         """About the square root of the customers as tables."""
-        own, root_of = Restaurants(table["counts"].to_pylist()), lambda x: np.ceil(np.sqrt(x)).astype(np.int64)
+        own, root_of = Restaurants(table["counts"].to_pylist(), contexts), lambda x: np.ceil(np.sqrt(x)).astype(np.int64)
         tables = root_of(own.pair_count)
-        customers = np.bincount(own.pairs // CONTEXTS, tables, len(own.words)).astype(np.int64)
+        customers = np.bincount(own.pairs // contexts, tables, len(own.words)).astype(np.int64)
         root = root_of(customers)
-        sums = [[own.count.sum(), (own.count > 0).sum()], np.bincount(own.pairs % CONTEXTS, own.pair_count, CONTEXTS), _sums(own.pairs, tables, customers, root)]
-        blob = _freeze(own.words, pairs=own.pairs, pair_count=own.pair_count.astype("<u4"), count=own.count, customers=customers, root=root)
-        return pa.table([[table["part"][0].as_py()], [np.concatenate(sums).astype("<i8").tobytes()], [blob], pa.nulls(1, pa.binary())], schema=state_schema)
+        sums = [[own.count.sum(), (own.count > 0).sum()], np.bincount(own.pairs % contexts, own.pair_count, contexts), _sums(own.pairs, tables, customers, root, contexts)]
+        state = _freeze([], pairs=own.pairs, pair_count=own.pair_count.astype("<u4"), count=own.count, customers=customers, root=root, key=own.key)
+        return pa.table([[table["part"][0].as_py()], [_squeeze(np.concatenate(sums))], [_freeze(own.words)], [state], pa.nulls(1, pa.binary())], schema=state_schema)
 
     def stepper(totals: np.ndarray, known: int, number: int, keep: bool):
         def step(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:
                 for part, blob in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                    words, own = _thaw(blob.as_py())
-                    tables, customers, root = sweep(own["pairs"], own["pair_count"], own["customers"], own["root"], totals, known, (seed, number), part)
+                    _, own = _thaw(blob.as_py())
+                    tables, customers, root = sweep(own["pairs"], own["pair_count"], own["customers"], own["root"], own["key"], totals, known, (seed, number), contexts)
                     sample = _freeze([], tables=tables.astype("<u4"), parent=customers - ROOT[0] * root) if keep else None
-                    state = _freeze(words, **own | {"customers": customers, "root": root})
-                    yield pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), pa.array([_sums(own["pairs"], tables, customers, root).tobytes()]), pa.array([state]), pa.array([sample], pa.binary())], schema=state_schema)
+                    state = _freeze([], **own | {"customers": customers, "root": root})
+                    sums = _squeeze(_sums(own["pairs"], tables, customers, root, contexts))
+                    yield pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), pa.array([sums]), pa.nulls(1, pa.binary()), pa.array([state]), pa.array([sample], pa.binary())], schema=state_schema)
 
         return step
 
     def add_up(table: pa.Table) -> pa.Table:
-        total = np.sum([np.frombuffer(x, "<i8") for x in table["sums"].to_pylist()], 0)
-        return pa.table([[total.astype("<i8").tobytes()]], names=["sums"])
+        import zstandard
+
+        total = sum(np.frombuffer(zstandard.ZstdDecompressor().decompress(x), "<i8") for x in table["sums"].to_pylist())
+        return pa.table([[_squeeze(total)]], names=["sums"])
 
     def total(rows: DataFrame, wide: int) -> np.ndarray:
         """At most 32 rows of as many sums come to the driver, whatever the corpus."""
+        import zstandard
+
         added = rows.select("part", "sums").groupBy(F.pmod("part", F.lit(32)).alias("of")).applyInArrow(add_up, "sums binary").collect()
-        return np.sum([np.zeros(wide, "i8"), *(np.frombuffer(r.sums, "<i8") for r in added)], 0)
+        return np.sum([np.zeros(wide, "i8"), *(np.frombuffer(zstandard.ZstdDecompressor().decompress(r.sums), "<i8") for r in added)], 0)
 
-    seating = stored(counts.groupBy("part").applyInArrow(begin, state_type), "seating")
-    sums = total(seating, 2 + CONTEXTS + CONTEXTS + 2)
-    train_tokens, known, seated, totals = int(sums[0]), int(sums[1]), sums[2 : 2 + CONTEXTS].astype(float), sums[2 + CONTEXTS :]
+    seating = first = stored(counts.groupBy("part").applyInArrow(begin, state_type), "seating")
+    sums = total(seating, 2 + contexts + contexts + 2)
+    train_tokens, known, seated, totals = int(sums[0]), int(sums[1]), sums[2 : 2 + contexts].astype(float), sums[2 + contexts :]
     held_samples, kept_totals = [], []
     for number in range(burn + SAMPLES):
         seating = stored(seating.select("part", "state").mapInArrow(stepper(totals, known, number, number >= burn), state_type), "seating")
-        totals = total(seating, CONTEXTS + 2)
+        totals = total(seating, contexts + 2)
         if number >= burn:
             held_samples.append(seating.select("part", F.lit(number - burn).alias("sample_of"), F.col("sample").alias("blob")))
             kept_totals.append(totals)
     each = np.array(kept_totals)
-    all_tables, root_sums = each[:, :CONTEXTS].astype(float), each[:, CONTEXTS:].tolist()
+    all_tables, root_sums = each[:, :contexts].astype(float), each[:, contexts:].tolist()
     parts_schema = pa.schema([("slice", pa.int64()), ("n", pa.int64()), ("blob", pa.binary())])
     sums_schema = pa.schema([("key", pa.int64()), ("n_known", pa.int64()), ("base_score", pa.float64()), ("score", pa.float64())])
 
@@ -435,13 +504,13 @@ def score_documents(df: DataFrame, held: Column, id_col: str = "doc_id", text_co
         words, state = [], {}
         for of, blob in zip(right["sample_of"].to_pylist(), right["blob"], strict=True):
             known_words, arrays = _thaw(blob.as_py())
-            words = known_words if of < 0 else words
-            state |= arrays if of < 0 else {f"{name}{of}": x for name, x in arrays.items()}
+            words = known_words if of == -2 else words
+            state |= {f"{name}{of}" if of >= 0 else name: x for name, x in arrays.items()}
         code = {w: k for k, w in enumerate(words)}
         of_word = np.fromiter((code.get(w, -1) for w in own.codes), np.int64, len(own.codes))
         number = lambda name: np.append(state.get(name, np.zeros(0)), 0)  # noqa: E731  a last place for what is unknown
         word, pairs, context = of_word[own.word], state.get("pairs", np.zeros(0, np.int64)), own.context
-        wanted = word * CONTEXTS + context
+        wanted = word * contexts + context
         at = np.searchsorted(pairs, wanted)
         at[(word < 0) | (np.append(pairs, -1)[at] != wanted)] = len(pairs)
         seen, mean = number("count")[word], 0.0
@@ -475,6 +544,7 @@ def score_documents(df: DataFrame, held: Column, id_col: str = "doc_id", text_co
         return pa.table([keys, total[0].astype("i8"), total[1], total[2]], schema=sums_schema)
 
     states = seating.select("part", F.lit(-1).alias("sample_of"), F.col("state").alias("blob"))
+    states = states.unionByName(first.select("part", F.lit(-2).alias("sample_of"), F.col("words").alias("blob")))
     for sample in held_samples:
         states = states.unionByName(sample)
     states = states.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))

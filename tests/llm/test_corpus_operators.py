@@ -138,21 +138,72 @@ def test_language_model_probabilities_sum_to_one(spark):
     """With words that all fall into the end's own context class, a text of one word scores p(word) * p(end)."""
     import xxhash
 
-    home = xxhash.xxh3_64_intdigest(b"") % pitman_yor.CONTEXTS
-    *words, never = [w for w in (f"w{k}" for k in range(20_000)) if xxhash.xxh3_64_intdigest(w.encode()) % pitman_yor.CONTEXTS == home][:6]
+    contexts = 1024
+    home = xxhash.xxh3_64_intdigest(b"") % contexts
+    *words, never = [w for w in (f"w{k}" for k in range(20_000)) if xxhash.xxh3_64_intdigest(w.encode()) % contexts == home][:6]
     rng = random.Random(3)
     train = [(k, " ".join(rng.choices(words, [9, 5, 3, 1, 1], k=rng.randint(0, 9)))) for k in range(60)]
     assert {w for _, t in train for w in t.split()} == set(words)
     probes = [(1000 + k, w) for k, w in enumerate([*words, never, ""])]
     df = spark.createDataFrame(train + probes, "doc_id long, text string")
     for n in (1, 4):
-        rows = {r.doc_id: r for r in pitman_yor.score_documents(df, F.col("doc_id") >= 1000, partitions=n).collect()}
+        rows = {r.doc_id: r for r in pitman_yor.score_documents(df, F.col("doc_id") >= 1000, partitions=n, contexts=contexts).collect()}
         end = 10 ** rows[1006].score
         single = [10 ** rows[1000 + k].score / end for k in range(6)]
         assert sum(single) + end == pytest.approx(1, abs=1e-9)
         assert single[0] > single[4] > single[5] and rows[1005].n_known == 1
 
 
+def test_scores_equal_a_plain_computation(spark, docs, monkeypatch):
+    """The whole model, words and restaurants in plain dictionaries, from the same seatings."""
+    import xxhash
+
+    def first_letter(text):
+        return [*re.findall(rb"[^\x20\x09-\x0D]+", (text or "").lower().encode()), b""]
+
+    rows = list({r.doc_id: r for r in docs.select("doc_id", "text").collect() if r.doc_id is not None}.values())
+    held = {r.doc_id for r in rows if r.doc_id % 5 == 2}
+    pairs, of = Counter(), lambda w: xxhash.xxh3_64_intdigest(w) % pitman_yor.CONTEXTS
+    for r in rows:
+        t = first_letter(r.text)
+        if r.doc_id not in held:
+            pairs.update(zip(t, [of(w) for w in [b"", *t[:-1]]], strict=True))
+    words = sorted({w for w, _ in pairs})
+    number = {w: k for k, w in enumerate(words)}
+    order = sorted(pairs, key=lambda p: (number[p[0]], p[1]))
+    flat = np.array([number[w] * pitman_yor.CONTEXTS + c for w, c in order])
+    count = np.array([pairs[p] for p in order])
+    key = np.array([xxhash.xxh3_64_intdigest(w) for w in words], np.uint64)
+    tables = np.ceil(np.sqrt(count)).astype(np.int64)
+    customers = np.bincount(flat // pitman_yor.CONTEXTS, tables, len(words)).astype(np.int64)
+    root, kept = np.ceil(np.sqrt(customers)).astype(np.int64), []
+    totals = pitman_yor._sums(flat, tables, customers, root)
+    for sweep in range(2 + pitman_yor.SAMPLES):
+        tables, customers, root = pitman_yor.sweep(flat, count, customers, root, key, totals, len(words), (11, sweep))
+        totals = pitman_yor._sums(flat, tables, customers, root)
+        kept = [*kept, (tables, customers, root)][-pitman_yor.SAMPLES :]
+
+    def probability(w, c):
+        out, (d, a), (e, b) = 0.0, pitman_yor.LEAF, pitman_yor.ROOT
+        n_c = sum(n for (_, x), n in pairs.items() if x == c)
+        for t, s, r in kept:
+            held_here = {p: int(x) for p, x in zip(order, t, strict=True)}
+            parent = (b + e * r.sum()) / (len(words) + 1)
+            if w in number:
+                parent += s[number[w]] - e * r[number[w]]
+            parent /= b + s.sum()
+            own = pairs[(w, c)] - d * held_here.get((w, c), 0)
+            t_c = sum(x for (_, y), x in held_here.items() if y == c)
+            out += (own + (a + d * t_c) * parent) / (a + n_c)
+        return out / len(kept)
+
+    got = {r.doc_id: r.score for r in pitman_yor.score_documents(docs.where("doc_id is not null").dropDuplicates(["doc_id"]), F.pmod("doc_id", F.lit(5)) == 2).collect()}
+    for r in [r for r in rows if r.doc_id in held][:4] + rows[:2]:
+        t = first_letter(r.text)
+        want = sum(math.log10(probability(w, of(c))) for w, c in zip(t, [b"", *t[:-1]], strict=True))
+        assert got[r.doc_id] == pytest.approx(want, rel=1e-9)
+
+
 def test_gibbs_seating_keeps_its_counts():
     rng = np.random.default_rng(9)
     customers = rng.integers(1, 40, 200)
@@ -180,7 +231,7 @@ def test_tables_are_drawn_from_their_distribution(monkeypatch):
         means = []
         for light in (1000, 100):
             monkeypatch.setattr(pitman_yor, "LIGHT", light)
-            many = pitman_yor.draw_tables(np.full(3000, c), np.full(3000, rate), 0.7, rng)
+            many = pitman_yor.draw_tables(np.full(3000, c), np.full(3000, rate), 0.7, rng.random(3000))
             means.append((many.mean(), many.std()))
         assert means[0] == pytest.approx(means[1], rel=0.1, abs=0.05)
     monkeypatch.setattr(pitman_yor, "LIGHT", 1000)
@@ -188,7 +239,7 @@ def test_tables_are_drawn_from_their_distribution(monkeypatch):
     for _ in range(1500):  # 50 moves a customer
         seats.leave(every)
         seats.enter(every, np.full(2000, 3.0), 0.7)
-    drawn = pitman_yor.draw_tables(np.full(2000, 30), np.full(2000, 3.0), 0.7, rng)
+    drawn = pitman_yor.draw_tables(np.full(2000, 30), np.full(2000, 3.0), 0.7, rng.random(2000))
     assert drawn.mean() == pytest.approx(seats.tables().mean(), rel=0.03) and drawn.std() == pytest.approx(seats.tables().std(), rel=0.1)
 
 
@@ -196,32 +247,60 @@ def test_one_sweep_seats_every_customer():
     """10,000 customers of a word with a hundredth of the parent leave the 100 tables that they began with at once."""
     pairs, begun = np.zeros(1, np.int64), np.zeros(pitman_yor.CONTEXTS + 2, np.int64)
     begun[[0, -2, -1]] = 100, 10_000, 1000
-    found = [pitman_yor.sweep(pairs, np.array([10_000]), np.array([100]), np.array([10]), begun, 100, (k, 0), 0)[0][0] for k in range(20)]
+    found = [pitman_yor.sweep(pairs, np.array([10_000]), np.array([100]), np.array([10]), np.array([77], np.uint64), begun, 100, (k, 0))[0][0] for k in range(20)]
     assert max(found) < 60 and len(set(found)) > 2
 
 
 def test_seating_does_not_depend_on_partitions():
-    """One word with half of all tokens beside 200 rare ones: dealt over partitions they get the tables that they get together."""
+    """One word with half of all tokens beside 200 rare ones: dealt over partitions they get just the tables that they get together."""
     rng, found = np.random.default_rng(6), []
+    hashed = rng.integers(0, 2**63, 201).astype(np.uint64)
     pairs = np.arange(201 * 8) // 8 * pitman_yor.CONTEXTS + np.arange(201 * 8) % 8
     count = np.append(np.full(8, 2000), rng.integers(1, 20, 200 * 8))
     for n in (1, 16):
         parts = [np.flatnonzero(pairs // pitman_yor.CONTEXTS % n == k) for k in range(n)]
         home = [np.unique(pairs[at] // pitman_yor.CONTEXTS, return_inverse=True) for at in parts]
-        own = [(code * pitman_yor.CONTEXTS + pairs[at] % pitman_yor.CONTEXTS, count[at], len(words)) for at, (words, code) in zip(parts, home, strict=True)]
+        own = [(code * pitman_yor.CONTEXTS + pairs[at] % pitman_yor.CONTEXTS, count[at], words) for at, (words, code) in zip(parts, home, strict=True)]
         tables = []
-        for seed in range(80):
+        for seed in range(10):
             state = []
             for p, c, m in own:
                 begun = np.ceil(np.sqrt(c))
-                customers = np.bincount(p // pitman_yor.CONTEXTS, begun, m).astype(np.int64)
+                customers = np.bincount(p // pitman_yor.CONTEXTS, begun, len(m)).astype(np.int64)
                 state.append((begun, customers, np.ceil(np.sqrt(customers)).astype(np.int64)))
             for number in range(2):
                 totals = sum(pitman_yor._sums(p, *s) for (p, _, _), s in zip(own, state, strict=True))
-                state = [pitman_yor.sweep(p, c, s[1], s[2], totals, 201, (seed, number), k) for k, ((p, c, _), s) in enumerate(zip(own, state, strict=True))]
+                state = [pitman_yor.sweep(p, c, s[1], s[2], hashed[m], totals, 201, (seed, number)) for (p, c, m), s in zip(own, state, strict=True)]
             tables.append([sum(s[0].sum() for s in state), state[0][1][0]])
-        found.append(np.mean(tables, 0))
-    assert found[0] == pytest.approx(found[1], rel=0.08)
+        found.append(tables)
+    assert found[0] == found[1]
+
+
+def test_scores_do_not_depend_on_partitions(spark, docs):
+    held = F.pmod("doc_id", F.lit(5)) == 2
+    a, b = ([(r.doc_id, r.score) for r in pitman_yor.score_documents(docs, held, partitions=n).orderBy("doc_id", "n_tokens", "score").collect()] for n in (4, 16))
+    assert [x[0] for x in a] == [x[0] for x in b] and np.allclose([x[1] for x in a], [x[1] for x in b], rtol=1e-12)
+
+
+def test_draws_by_key_have_their_distributions():
+    key = np.arange(200_000).astype(np.uint64)
+    u = pitman_yor.uniforms(key, 3, 1)
+    assert abs(u.mean() - 0.5) < 3e-3 and abs(u.var() - 1 / 12) < 1e-3 and abs(np.corrcoef(u, pitman_yor.uniforms(key, 3, 2))[0, 1]) < 0.01
+    for shape in (0.2, 1.0, 7.5, 4000.0):
+        g = pitman_yor.gammas(np.full(len(key), shape), key, 5)
+        assert g.mean() == pytest.approx(shape, rel=0.02) and g.var() == pytest.approx(shape, rel=0.04)
+    assert pitman_yor.gammas(np.zeros(3), key[:3], 1).tolist() == [0, 0, 0]
+
+
+def test_packed_occurrences_come_back():
+    rng = np.random.default_rng(2)
+    for top in (50, 70_000):
+        counts = rng.integers(1, 9, 40)
+        text = np.concatenate([np.sort(rng.integers(0, top, c)) for c in counts])
+        context, times = rng.integers(0, top, len(text)), rng.integers(1, 255, len(text))
+        words = [b"w%d" % k for k in range(40)]
+        back = pitman_yor._unpack(pitman_yor._pack(words, counts, text, context, times))
+        assert back[0] == words and all((a == b).all() for a, b in zip(back[1:], (counts, text, context, times), strict=True))
 
 
 def test_classifier(spark, sf):
@@ -236,10 +315,48 @@ def test_classifier(spark, sf):
     odd = spark.createDataFrame([(1, None), (2, ""), (3, "a " * 50_000), (None, "x")], "doc_id long, text string")
     scored = quality_classifier.score_documents(odd, quality_classifier.train(docs, labels, ~quality_classifier.held_out())).collect()
     assert len(scored) == 4 and all(0 <= r.score <= 1 for r in scored)
+    again = docs.unionByName(docs).withColumn("score", F.lit("clash")).withColumn("_y", F.lit(1))
+    twice = quality_classifier.train(again, labels.unionByName(labels).withColumn("_text", F.lit(1)), ~quality_classifier.held_out(), trees=3)
+    once = quality_classifier.train(docs, labels, ~quality_classifier.held_out(), trees=3)
+    assert all((getattr(once, k) == getattr(twice, k)).all() for k in ("feature", "threshold", "leaf"))
+    assert quality_classifier.score_documents(again, once).count() == 2 * docs.count() and quality_classifier.score_documents(docs.where("false"), once).count() == 0
     none = quality_classifier.train(docs, labels.where("false"), F.lit(True))
     assert {r.score for r in quality_classifier.score_documents(odd, none).collect()} == {0.5}
 
 
+def test_trees_equal_a_plain_search():
+    """The first tree's root and children against every possible cut, and flattened trees against walking them one row at a time."""
+    rng = np.random.default_rng(3)
+    x = rng.integers(0, 12, (300, 4)).astype(float)
+    y = (x[:, 2] + rng.normal(size=300) > 6).astype(float)
+    forest = quality_classifier.fit(x, y, trees=5, depth=2)
+    p = (y.sum() + 0.5) / (len(y) + 1)
+    g, h = p - y, np.full(len(y), p * (1 - p))
+
+    def gain(rows, k, cut):
+        left = rows & (x[:, k] <= cut)
+        right = rows & ~left
+        part = lambda m: g[m].sum() ** 2 / (h[m].sum() + 1)
+        return part(left) + part(right) - part(rows) if min(h[left].sum(), h[right].sum()) >= 1 else 0
+
+    everything = np.full(len(y), True)
+    below = x[:, forest.feature[0, 0]] <= forest.threshold[0, 0]
+    for node, rows in ((0, everything), (1, below), (2, ~below)):
+        best = max(gain(rows, k, c) for k in range(4) for c in range(12))
+        assert gain(rows, forest.feature[0, node], forest.threshold[0, node]) == pytest.approx(best)
+
+    def walk(row):
+        total = forest.start
+        for f, t, v in zip(forest.feature, forest.threshold, forest.leaf, strict=True):
+            node = 0
+            while node < len(f):
+                node = 2 * node + (1 if row[f[node]] <= t[node] else 2)
+            total += v[node - len(f)]
+        return 1 / (1 + math.exp(-total))
+
+    assert forest.score(x) == pytest.approx([walk(r) for r in x])
+
+
 def targets_brute(sizes):
     names = sorted((s for s in sizes if s is not None)) + ([None] if None in sizes else [])
     weight = {s: (5, 2, 1)[k % 3] for k, s in enumerate(names)}

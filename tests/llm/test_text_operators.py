@@ -51,6 +51,35 @@ def test_bpe_equals_the_rank_library(tik):
         assert ids == tik.encode_ordinary(t or "") and bpe.decode(ids) == (t or "").encode()
 
 
+@pytest.mark.parametrize("pattern", [r"[A-Z]?[a-z]+|[A-Z]+|\s+|[^\sA-Za-z]+", r"[\s\S]+", r"\w+\s*|\W"])
+def test_bpe_by_other_patterns(pattern):
+    """Patterns that part words by case or join them over spaces are not cut where the usual one may be."""
+    other = tiktoken.Encoding("o", pat_str=pattern, mergeable_ranks=byte_bpe.read_ranks(MULTI), special_tokens={})
+    bpe = byte_bpe.ByteBpe(MULTI, pattern)
+    assert not bpe.plain and byte_bpe.ByteBpe(MULTI, P.PATTERN).plain
+    texts = [t for t in strings(300, 8) if t] + ["HelloWorld fooBar BAZqux and so on", "camelCase camelCase"]
+    assert list(bpe.encode_all(pa.array(texts, pa.string()))) == [other.encode_ordinary(t) for t in texts]
+
+
+def test_files_of_another_tokenizer():
+    """A tokenizer that lowers its texts is not cut into pieces."""
+    library = Tokenizer.from_file(P.path("word_bpe_49k.json"))
+    encoder = token_files.LibraryEncoder(P.path("word_bpe_49k.json"))
+    assert not encoder.plain and token_files.LibraryEncoder(P.path("byte_bpe_50k.json")).plain
+    texts = [t for t in strings(200, 12) if t]
+    ids, n = encoder.encode(pa.array(texts, pa.string()))
+    assert ids.tolist() == [i for t in texts for i in library.encode(t, add_special_tokens=False).ids] and n.sum() == len(ids)
+
+
+def test_ranges_of_a_file_that_cannot_be_mapped(tmp_path):
+    values = np.arange(1000, dtype="<u2")
+    (tmp_path / "x").write_bytes(b"head" + values.tobytes())
+    ranged = token_files.Ranged(pa.OSFile(str(tmp_path / "x")), "<u2", 4, 2004, ahead=50)
+    assert len(ranged) == 1000 and ranged[3] == 3
+    for a, b in ((0, 1000), (5, 5), (990, 1000), (0, 7), (3, 30), (400, 700)):
+        assert (ranged[a:b] == values[a:b]).all()
+
+
 def test_bpe_rejects_gaps():
     with pytest.raises(ValueError):
         byte_bpe.model_bytes({b"a": 0, b"b": 2})
@@ -87,29 +116,73 @@ def test_token_files_round_trip(spark, odd, tmp_path):
     assert token_files.read_documents(spark, empty, bases).count() == 0
 
 
-def test_token_counts_equal_the_library(odd):
-    path = P.path("word_bpe_49k.json")
-    library, scan = Tokenizer.from_file(path), token_counts.ScanMachine(path)
-    for t in strings(3000, 4)[2:]:
-        n = len(library.encode(t, add_special_tokens=False).ids)
-        assert token_counts.count_tokens(t, scan) == n and token_counts.count_tokens(t, scan, block=3) == n
-    got = {(r.doc_id, r.n_bytes, r.n_tokens, r.over_limit) for r in token_counts.token_counts(odd, path).collect()}
-    for r in odd.collect():
-        n = len(library.encode(r.text or "", add_special_tokens=False).ids)
-        assert (r.doc_id, len((r.text or "").encode()), n, n > 2048) in got
-    assert token_counts.token_counts(odd.where("false"), path).count() == 0
+COUNTED = P.path("word_bpe_49k.json")
 
 
-def test_block_maps_are_associative():
-    scan = token_counts.ScanMachine(P.path("word_bpe_49k.json"))
-    rng = random.Random(5)
-    for _ in range(300):
-        a, b, c = (token_counts.BlockMap.of("".join(rng.choices(["ab", " ", "c", "\n", "!", ""], k=4)), scan) for _ in range(3))
-        assert a.then(b, scan).then(c, scan).total(scan) == a.then(b.then(c, scan), scan).total(scan)
+@pytest.fixture(scope="module")
+def machine():
+    return token_counts.TokenTransducer(COUNTED)
 
 
-def test_merge_machine_equals_merges():
-    machine = token_counts.ScanMachine(P.path("word_bpe_49k.json")).merges
+def test_token_counts_equal_the_library(odd, machine):
+    library = Tokenizer.from_file(COUNTED)
+    for t in strings(3000, 4)[2:]:
+        assert machine.count(t) == len(library.encode(t, add_special_tokens=False).ids)
+    for how in ({}, {"long": 60, "block": 64}, {"long": 0, "block": 1}):
+        got = {(r.doc_id, r.n_bytes, r.n_tokens, r.over_limit) for r in token_counts.token_counts(odd, COUNTED, **how).collect()}
+        for r in odd.collect():
+            n = len(library.encode(r.text or "", add_special_tokens=False).ids)
+            assert (r.doc_id, len((r.text or "").encode()), n, n > 2048) in got
+        assert token_counts.token_counts(odd, COUNTED, **how).count() == odd.count()
+    assert token_counts.token_counts(odd.where("false"), COUNTED).count() == 0
+
+
+def test_documents_in_blocks_of_64_equal_the_library(spark, sf):
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    library = Tokenizer.from_file(COUNTED)
+    want = {r.doc_id: len(library.encode(r.text or "", add_special_tokens=False).ids) for r in docs.collect()}
+    assert {r.doc_id: r.n_tokens for r in token_counts.token_counts(docs, COUNTED, long=64, block=64).collect()} == want
+
+
+def test_runs_without_gaps_in_blocks(spark):
+    """Where no gap tells the state, a text whose foreseen state was wrong is read in one piece."""
+    library, rng = Tokenizer.from_file(COUNTED), random.Random(9)
+    texts = ["".join(rng.choices("etaoin", k=900)), "ab" * 700, "日本語" * 300, "'" * 600, "x'" * 400, "<|endoftext|>" * 60, "1a" * 500, "e\u0301" * 400]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r.doc_id: r.n_tokens for r in token_counts.token_counts(df, COUNTED, long=50, block=40).collect()}
+    assert got == {k: len(library.encode(t, add_special_tokens=False).ids) for k, t in enumerate(texts)}
+
+
+def test_specials_of_any_form(machine):
+    """Special strings without a mark in front, and none at all."""
+    other = token_counts.TokenTransducer(COUNTED)
+    other.specials, other.special = ["STOP"], re.compile("STOP")
+    assert other.count("a STOPb c") == other.count("a") + 1 + other.count("b c")
+    assert "".join(b for _, b in token_counts.blocks("xSTOPSTOPy", other, 2)) == "xSTOPSTOPy" and all(b in ("xSTOP", "STOP", "STOPy", "y") for _, b in token_counts.blocks("xSTOPSTOPy", other, 2))
+    other.specials, other.special = [], None
+    assert other.count("a <|endoftext|> b") > machine.count("a <|endoftext|> b")
+
+
+def test_maps_are_associative_and_states_portable(machine):
+    rng = random.Random(5)
+    for _ in range(300):
+        text = "".join(rng.choices(["ab", " ", "c", "\n", "!", "'re", "'", "7"], k=12))
+        cuts = token_counts.blocks(text, machine, 4)
+        maps = [token_counts.Map.of(a, b, machine) for a, b in cuts]
+        x = maps[0]
+        for y in maps[1:]:
+            x = x.then(y)
+        assert token_counts.prefix_scan(maps)[-1].get(()) == x.get(())
+        if () in x:
+            state, n = x[()]
+            fresh = token_counts.TokenTransducer.__new__(token_counts.TokenTransducer)
+            fresh.__dict__ |= machine.__dict__
+            fresh.reset()
+            assert n + fresh.final(fresh.state_of(state)) == machine.count(text)
+
+
+def test_merge_machine_equals_merges(machine):
+    machine = machine.merges
     rng = random.Random(6)
     for _ in range(500):
         word = "".join(rng.choices("etaoinshrdé", k=rng.randint(1, 14))).encode()
@@ -128,41 +201,69 @@ def measure(text):
 
 
 def test_quality_rules(odd):
-    long = {r.doc_id for r in odd.collect() if r.text and len(r.text) > 10_000}
-    docs = odd.where(~F.col("doc_id").isin(*long) | F.col("doc_id").isNull()).drop("n_words")
-    for r in quality_rules.apply_rules(docs.withColumn("t", F.col("text")), ["doc_id", "t"]).collect():
+    for r in quality_rules.apply_rules(odd.withColumn("t", F.col("text")), ["doc_id", "t"]).collect():  # other columns have names of counts
         n, chars, symbols, dup, rep = measure(r.t)
         assert (r.n_words, r.word_chars, r.n_symbols, r.n_dup_lines, r.n_repeat_words) == (n, chars, symbols, dup, rep)
         assert r.base_failed == (n < 10 or 100 * rep > 20 * n) and not (r.kept and r.base_failed)
     kept = quality_rules.keep_good(odd)
-    assert kept.columns == odd.columns and quality_rules.apply_rules(odd.where("false").drop("n_words"), ["doc_id"]).count() == 0
+    good = Counter((r.doc_id, r.t) for r in quality_rules.apply_rules(odd.withColumn("t", F.col("text")), ["doc_id", "t"]).collect() if r.kept)
+    assert kept.columns == odd.columns and Counter((r.doc_id, r.text) for r in kept.collect()) == good
+    assert quality_rules.apply_rules(odd.where("false"), ["doc_id"]).count() == 0
 
 
 def test_op2_equals_sql(spark, sf):
     assert rows_of(queries.op2_quality_rules(spark, sf)) == sql_rows(connect(sf), queries.ORACLE_SQL["op2_quality_rules"])
 
 
-def test_license_scan(spark):
-    mit = next(t for n, t in licenses.TEMPLATES if len(t) > 300)
+def test_license_scan(spark, odd):
+    mit = licenses._MIT_GRANT
+    body = {n: t for n, t in licenses.TEMPLATES if len(t) > 800}
+    wrap = lambda t, n: "\n".join(" ".join(t.split()[k : k + n]) for k in range(0, len(t.split()), n))
     texts = [
         "Some words.\nReleased under the MIT License.\nMore.", mit, mit.replace("Software", "Program") + " and", "Intro\n\n" + mit[:150] + "\n" + mit[150:] + "\n\nrest of it",
         "This work is licensed under the GNU General Public License, version 3.", "Nothing at all here", "", None, "license " * 400, "Licensed under CC BY-NC 4.0.\nReleased under the MIT License.",
+        "Copyright (c) 2024 Foo. Released under the MIT License.", "a line of code\nanother line\n" + wrap(mit, 8) + "\nint x = 1;\nreturn x;", "code();\n" * 40 + wrap(body["BSD-3-Clause"], 11) + "\ncode();",
+        *body.values(), *[wrap(t, 12) for t in body.values()], "words without end " * 9000 + ". Licensed under the Apache License, Version 2.0. " + "more of them " * 9000, "Released under the MIT License.\n" * 3,
     ]
-    rows = licenses.scan(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), ["doc_id"]).orderBy("doc_id").collect()
+    rows = licenses.scan(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").withColumn("_l", F.lit(1)).withColumn("dice", F.lit("clash")), ["doc_id"]).orderBy("doc_id").collect()
 
     def brute(text):
-        best = set()
-        lines, paragraphs = (text or "").split("\n"), re.split(r"\n\s*\n", text or "")
-        for unit in [*lines, *paragraphs, text or ""]:
-            g = licenses.bigrams(licenses.normal_words(unit))
-            for name, t in licenses.TEMPLATES:
-                b = licenses.bigrams(licenses.normal_words(t))
-                d = 2 * len(set(g) & set(b)) / (len(g) + len(b))
-                if d >= 0.8:
-                    best.add((-d, name))
-        return min(best) if best else None, sorted({n for _, n in best})
+        t = (text or "").lower()
+        lines, plain = re.sub(r"[^\w\n]|_", " ", t).split("\n"), lambda x: tuple(licenses.normal_words(x))
+        units = {plain(x) for x in [*lines, *[" ".join(lines[k : k + n]) for n in licenses.WINDOWS for k in range(len(lines) - n + 1)], *re.split(r"[.!?:;]\s+|\n\s*\n", t), *re.split(r"\n\s*\n", t), t]}
+        best = []
+        for unit in units:
+            g = set(licenses.bigrams(list(unit)))
+            for name, x in licenses.TEMPLATES:
+                b = set(licenses.bigrams(licenses.normal_words(x)))
+                if g and 2 * len(g & b) >= 0.8 * (len(g) + len(b)):
+                    best.append((-2 * len(g & b) / (len(g) + len(b)), -len(g & b), name))
+        return min(best) if best else None, sorted({n for *_, n in best}), len(best)
 
     for r, t in zip(rows, texts, strict=True):
-        top, names = brute(t)
-        assert r.licenses == names and r.license == (top[1] if top else None) and abs(r.dice - (-top[0] if top else 0)) < 1e-9
-    assert {"MIT", "GPL-3.0", "CC-BY-NC-4.0"} <= {n for r in rows for n in r.licenses}
+        if len(t or "") < 100_000:
+            top, names, n = brute(t)
+            assert (r.licenses, r.n_matches) == (names, n) and r.license == (top[2] if top else None) and abs(r.dice - (-top[0] if top else 0)) < 1e-9
+    assert [r.license for r in rows[10:13]] == ["MIT", "MIT", "BSD-3-Clause"] and rows[-2].license == "Apache-2.0"
+    assert [r.license for r in rows[13 : 13 + 2 * len(body)]] == 2 * list(body)
+    assert licenses.scan(odd, ["doc_id"]).count() == odd.count() and licenses.scan(odd.where("false"), ["doc_id"]).count() == 0
+
+
+def test_every_match_holds_an_anchor():
+    """Whatever third of a template's bigrams is missing, an anchor is left."""
+    hint = licenses.anchors(licenses.TEMPLATES, 80)
+    for _, t in licenses.TEMPLATES:
+        b = licenses.bigrams(licenses.normal_words(t))
+        assert sum(not any(a in x for a in hint) for x in b) < len(b) * 80 / 120
+
+
+def test_op10_equals_sql(spark, sf):
+    assert rows_of(queries.op10_license_scan(spark, sf)) == sql_rows(connect(sf), queries.ORACLE_SQL["op10_license_scan"])
+
+
+def test_each_rule_rejects(spark):
+    base = " ".join(f"the word{k} of it" for k in range(20))
+    texts = [base, " ".join(f"a b{k % 7}" for k in range(100)), " ".join("longwordwithoutend" + str(k) for k in range(60)) + " the of", " ".join(f"the #w{k}# of it" for k in range(20)), " ".join(f"word{k}" for k in range(60)),
+             "\n".join([base, *["short"] * 3, *["again"] * 2, "the end"]), "\n".join([base + "...", "the next...", "the one after", "and on"])]
+    rows = quality_rules.apply_rules(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), ["doc_id"]).orderBy("doc_id").collect()
+    assert [(r.base_failed, r.kept) for r in rows] == [(False, True)] + [(r.base_failed, False) for r in rows[1:]] and not any(r.base_failed for r in rows[2:])

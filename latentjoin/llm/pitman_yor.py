@@ -27,9 +27,9 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from latentjoin.llm.shared import slices, stored
+from latentjoin.llm.shared import get_file, open_store, put_file, scratch, slices, stored
 
-CONTEXTS, SAMPLES = 1 << 16, 3
+CONTEXTS, SAMPLES = 1 << 18, 3
 #: Bytes of text for each partition of words.
 PART_BYTES = 5 << 20
 #: Discount and strength of context restaurants and of their parent.
@@ -185,7 +185,7 @@ _ODD = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9, 0x94D049B
 def uniforms(key: np.ndarray, *of: int) -> np.ndarray:
     """A number in (0, 1) for each 64-bit key, another one for other numbers ``of``."""
     for x in of:
-        key = key + np.uint64(x + 1) * _ODD[0]
+        key = key + np.uint64((x + 1) * int(_ODD[0]) % (1 << 64))
         key = (key ^ (key >> np.uint64(30))) * _ODD[1]
         key = (key ^ (key >> np.uint64(27))) * _ODD[2]
         key = key ^ (key >> np.uint64(31))
@@ -411,10 +411,13 @@ def sweep(pairs: np.ndarray, pair_count: np.ndarray, customers: np.ndarray, root
     loads = shared.gamma(LEAF[1] / LEAF[0] + totals[:contexts])
     c, t = float(totals[contexts]), float(totals[contexts + 1])
     top, rest = shared.gamma(ROOT[1] / ROOT[0] + t), shared.gamma(ROOT[1] + ROOT[0] * t)
-    word, context = np.divmod(pairs, contexts)
+    word = pairs // contexts
     share = (gammas(np.maximum(customers - ROOT[0] * root, 0.0), key, *seed, 0) + rest / (known + 1)) / (ROOT[1] + c)
-    of_pair = key[word] ^ (context.astype(np.uint64) + np.uint64(1)) * _ODD[2]
-    tables = draw_tables(pair_count, LEAF[0] * loads[context] * share[word], LEAF[0], uniforms(of_pair, *seed, 1))
+    tables = np.ones(len(pairs), np.int64)  # a single customer has one table
+    many = np.flatnonzero(pair_count > 1)
+    of, context = word[many], pairs[many] % contexts
+    of_pair = key[of] ^ (context.astype(np.uint64) + np.uint64(1)) * _ODD[2]
+    tables[many] = draw_tables(pair_count[many].astype(np.int64), LEAF[0] * loads[context] * share[of], LEAF[0], uniforms(of_pair, *seed, 1))
     customers = np.bincount(word, tables, len(customers)).astype(np.int64)
     return tables, customers, draw_tables(customers, np.full(len(customers), ROOT[0] * top / (known + 1)), ROOT[0], uniforms(key, *seed, 2))
 
@@ -440,36 +443,45 @@ def score_documents(df: DataFrame, held: Column, id_col: str = "doc_id", text_co
 
     count_schema = pa.schema([("part", pa.int32()), ("counts", pa.binary())])
     counts = blobs.groupBy("part", "salt").applyInArrow(lambda t: pa.table([[t["part"][0].as_py()], [_pair_counts(t, contexts)]], schema=count_schema), "part int, counts binary")
-    state_schema = pa.schema([("part", pa.int32()), ("sums", pa.binary()), ("words", pa.binary()), ("state", pa.binary()), ("sample", pa.binary())])
-    state_type = "part int, sums binary, words binary, state binary, sample binary"
+    folder = scratch(df.sparkSession, "seats")  # what changes from sweep to sweep, a file a partition; what does not is written once
+    store, root_path = open_store(folder)
+    store.create_dir(root_path, recursive=True)
+    base_schema = pa.schema([("part", pa.int32()), ("sums", pa.binary()), ("words", pa.binary()), ("pairs", pa.binary())])
+    sums_type = pa.schema([("part", pa.int32()), ("sums", pa.binary())])
 
     def begin(table: pa.Table) -> pa.Table:
         """About the square root of the customers as tables."""
         own, root_of = Restaurants(table["counts"].to_pylist(), contexts), lambda x: np.ceil(np.sqrt(x)).astype(np.int64)
-        tables = root_of(own.pair_count)
+        part, tables = table["part"][0].as_py(), root_of(own.pair_count)
         customers = np.bincount(own.pairs // contexts, tables, len(own.words)).astype(np.int64)
         root = root_of(customers)
+        put_file(folder, f"0-{part}", _freeze([], customers=customers.astype("<u4"), root=root.astype("<u4")))
         sums = [[own.count.sum(), (own.count > 0).sum()], np.bincount(own.pairs % contexts, own.pair_count, contexts), _sums(own.pairs, tables, customers, root, contexts)]
-        state = _freeze([], pairs=own.pairs, pair_count=own.pair_count.astype("<u4"), count=own.count, customers=customers, root=root, key=own.key)
-        return pa.table([[table["part"][0].as_py()], [_squeeze(np.concatenate(sums))], [_freeze(own.words)], [state], pa.nulls(1, pa.binary())], schema=state_schema)
+        fixed = _freeze([], pairs=np.frombuffer(_planes(np.diff(own.pairs, prepend=0), "<i8"), "u1"), pair_count=own.pair_count.astype("<u4"))
+        return pa.table([[part], [_squeeze(np.concatenate(sums))], [_freeze(own.words)], [fixed]], schema=base_schema)
 
-    def stepper(totals: np.ndarray, known: int, number: int, keep: bool):
+    def stepper(totals: np.ndarray, known: int, number: int):
         def step(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            import xxhash
+
             for batch in batches:
-                for part, blob in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                    _, own = _thaw(blob.as_py())
-                    tables, customers, root = sweep(own["pairs"], own["pair_count"], own["customers"], own["root"], own["key"], totals, known, (seed, number), contexts)
-                    sample = _freeze([], tables=tables.astype("<u4"), parent=customers - ROOT[0] * root) if keep else None
-                    state = _freeze([], **own | {"customers": customers, "root": root})
-                    sums = _squeeze(_sums(own["pairs"], tables, customers, root, contexts))
-                    yield pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), pa.array([sums]), pa.nulls(1, pa.binary()), pa.array([state]), pa.array([sample], pa.binary())], schema=state_schema)
+                for part, words, fixed in zip(batch.column(0).to_pylist(), batch.column(1), batch.column(2), strict=True):
+                    named, (_, own), (_, now) = _thaw(words.as_py())[0], _thaw(fixed.as_py()), _thaw(get_file(folder, f"{number}-{part}"))
+                    key = np.fromiter(map(xxhash.xxh3_64_intdigest, named), np.uint64, len(named))
+                    pairs = np.cumsum(_from_planes(own["pairs"], "<i8"))
+                    tables, customers, root = sweep(pairs, own["pair_count"], now["customers"].astype(np.int64), now["root"].astype(np.int64), key, totals, known, (seed, number), contexts)
+                    kept = {"tables": tables.astype("<u4")} if number >= burn else {}
+                    put_file(folder, f"{number + 1}-{part}", _freeze([], customers=customers.astype("<u4"), root=root.astype("<u4"), **kept))
+                    yield pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), pa.array([_squeeze(_sums(pairs, tables, customers, root, contexts))])], schema=sums_type)
 
         return step
 
     def add_up(table: pa.Table) -> pa.Table:
         import zstandard
 
-        total = sum(np.frombuffer(zstandard.ZstdDecompressor().decompress(x), "<i8") for x in table["sums"].to_pylist())
+        total = 0
+        for x in table["sums"]:
+            total = total + np.frombuffer(zstandard.ZstdDecompressor().decompress(x.as_py()), "<i8")
         return pa.table([[_squeeze(total)]], names=["sums"])
 
     def total(rows: DataFrame, wide: int) -> np.ndarray:
@@ -477,17 +489,19 @@ def score_documents(df: DataFrame, held: Column, id_col: str = "doc_id", text_co
         import zstandard
 
         added = rows.select("part", "sums").groupBy(F.pmod("part", F.lit(32)).alias("of")).applyInArrow(add_up, "sums binary").collect()
-        return np.sum([np.zeros(wide, "i8"), *(np.frombuffer(zstandard.ZstdDecompressor().decompress(r.sums), "<i8") for r in added)], 0)
+        out = np.zeros(wide, "i8")
+        for r in added:
+            out += np.frombuffer(zstandard.ZstdDecompressor().decompress(r.sums), "<i8")
+        return out
 
-    seating = first = stored(counts.groupBy("part").applyInArrow(begin, state_type), "seating")
-    sums = total(seating, 2 + contexts + contexts + 2)
+    base = stored(counts.groupBy("part").applyInArrow(begin, "part int, sums binary, words binary, pairs binary"), "restaurants")
+    sums = total(base, 2 + contexts + contexts + 2)
     train_tokens, known, seated, totals = int(sums[0]), int(sums[1]), sums[2 : 2 + contexts].astype(float), sums[2 + contexts :]
-    held_samples, kept_totals = [], []
+    kept_totals = []
     for number in range(burn + SAMPLES):
-        seating = stored(seating.select("part", "state").mapInArrow(stepper(totals, known, number, number >= burn), state_type), "seating")
-        totals = total(seating, contexts + 2)
+        swept = stored(base.select("part", "words", "pairs").mapInArrow(stepper(totals, known, number), "part int, sums binary"), "sums")
+        totals = total(swept, contexts + 2)
         if number >= burn:
-            held_samples.append(seating.select("part", F.lit(number - burn).alias("sample_of"), F.col("sample").alias("blob")))
             kept_totals.append(totals)
     each = np.array(kept_totals)
     all_tables, root_sums = each[:, :contexts].astype(float), each[:, contexts:].tolist()
@@ -502,10 +516,13 @@ def score_documents(df: DataFrame, held: Column, id_col: str = "doc_id", text_co
             return parts_schema.empty_table()
         own = Entries(left)
         words, state = [], {}
-        for of, blob in zip(right["sample_of"].to_pylist(), right["blob"], strict=True):
-            known_words, arrays = _thaw(blob.as_py())
-            words = known_words if of == -2 else words
-            state |= {f"{name}{of}" if of >= 0 else name: x for name, x in arrays.items()}
+        for part, named, fixed in zip(right["part"].to_pylist(), right["words"], right["pairs"], strict=True):
+            words, (_, arrays) = _thaw(named.as_py())[0], _thaw(fixed.as_py())
+            pairs, pair_count = np.cumsum(_from_planes(arrays["pairs"], "<i8")), arrays["pair_count"]
+            state = {"pairs": pairs, "pair_count": pair_count, "count": np.bincount(pairs // contexts, pair_count, len(words))}
+            for sample in range(SAMPLES):
+                _, now = _thaw(get_file(folder, f"{burn + sample + 1}-{part}"))
+                state |= {f"tables{sample}": now["tables"], f"parent{sample}": now["customers"] - ROOT[0] * now["root"]}
         code = {w: k for k, w in enumerate(words)}
         of_word = np.fromiter((code.get(w, -1) for w in own.codes), np.int64, len(own.codes))
         number = lambda name: np.append(state.get(name, np.zeros(0)), 0)  # noqa: E731  a last place for what is unknown
@@ -543,12 +560,8 @@ def score_documents(df: DataFrame, held: Column, id_col: str = "doc_id", text_co
         keys = table["slice"][0].as_py() + np.arange(texts_here)
         return pa.table([keys, total[0].astype("i8"), total[1], total[2]], schema=sums_schema)
 
-    states = seating.select("part", F.lit(-1).alias("sample_of"), F.col("state").alias("blob"))
-    states = states.unionByName(first.select("part", F.lit(-2).alias("sample_of"), F.col("words").alias("blob")))
-    for sample in held_samples:
-        states = states.unionByName(sample)
-    states = states.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
-    parts = blobs.groupBy("part", "salt").cogroup(states.groupBy("part", "salt")).applyInArrow(partial, "slice long, n long, blob binary")
+    restaurants = base.select("part", "words", "pairs").withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
+    parts = blobs.groupBy("part", "salt").cogroup(restaurants.groupBy("part", "salt")).applyInArrow(partial, "slice long, n long, blob binary")
     by_text = parts.groupBy("slice").applyInArrow(whole, "key long, n_known long, base_score double, score double")
     return texts.join(by_text, "key").select("doc_id", "held_out", "n_tokens", "n_known", F.lit(train_tokens).cast("long").alias("train_tokens"), "base_score", "score")
 

@@ -50,6 +50,30 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def open_store(uri: str):
+    """The file system of a folder, and the folder's path in it; works on the driver and in tasks."""
+    from pyarrow import fs
+
+    return fs.FileSystem.from_uri(uri) if "://" in uri or uri.startswith("file:") else (fs.LocalFileSystem(), uri)
+
+
+def put_file(uri: str, name: str, data: bytes) -> None:
+    """A small file in the shared folder, put in place when it is whole; a repeated task writes the same again."""
+    store, root = open_store(uri)
+    aside = f"{root}/.{name}-{uuid.uuid4().hex}"
+    with store.open_output_stream(aside) as f:
+        f.write(data)
+    if store.get_file_info(f"{root}/{name}").is_file:  # some stores do not overwrite
+        store.delete_file(f"{root}/{name}")
+    store.move(aside, f"{root}/{name}")
+
+
+def get_file(uri: str, name: str) -> bytes:
+    store, root = open_store(uri)
+    with store.open_input_file(f"{root}/{name}") as f:
+        return f.read()
+
+
 class Salts:
     """Equi-joins of rows with a table of one row a key, where one key may hold any share of the rows.
 

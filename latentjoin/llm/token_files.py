@@ -20,7 +20,7 @@ from pyspark.sql import functions as F
 
 from latentjoin.llm.byte_bpe import to_letters
 from latentjoin.llm.chunks import PLAIN_WORD, Cache, agrees
-from latentjoin.llm.shared import resident, scratch, settle, slices
+from latentjoin.llm.shared import open_store, resident, scratch, settle, slices
 
 MAGIC = b"TOKIDX01"
 #: Bytes of text encoded at once: larger slices repeat fewer rare words, and take some ten times their size in memory.
@@ -82,12 +82,6 @@ def shared_encoder(path: str, dtype: str) -> LibraryEncoder:
     return resident(__name__, (path, dtype), lambda: LibraryEncoder(path, dtype))
 
 
-def _store(uri: str):
-    from pyarrow import fs
-
-    return fs.FileSystem.from_uri(uri) if "://" in uri or uri.startswith("file:") else (fs.LocalFileSystem(), uri)
-
-
 def write_tokens(
     df: DataFrame, tokenizer_path: str, end_id: int | None, out: str | None = None, dtype: str = "<u2", id_col: str = "doc_id", text_col: str = "text", partitions: int | None = None
 ) -> tuple[str, list[tuple[int, int, int, int]]]:
@@ -100,14 +94,14 @@ def write_tokens(
     spark = df.sparkSession
     out = out or scratch(spark, "tokens")
     n = partitions or int(spark.conf.get("spark.sql.shuffle.partitions"))
-    store, root = _store(out)
+    store, root = open_store(out)
     store.create_dir(root, recursive=True)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
         part, encoder = TaskContext.get().partitionId(), shared_encoder(tokenizer_path, dtype)
-        there, root = _store(out)
+        there, root = open_store(out)
         own, base = f".{uuid.uuid4().hex}", f"{root}/part-{part:06d}"
         ids, lengths = [], []
         with there.open_output_stream(f"{base}.bin{own}") as bin_file:
@@ -166,7 +160,7 @@ class TokenFile:
     """One partition's files. Local files are memory-mapped; of others, ranges are read."""
 
     def __init__(self, folder: str, part: int):
-        store, root = _store(folder)
+        store, root = open_store(folder)
         base = f"{root}/part-{part:06d}"
         self.local = store.type_name == "local"
 

@@ -137,8 +137,8 @@ def _sums(packed: DataFrame, open_rows, open_fixed) -> tuple[float, float, int]:
 class _Data:
     """Indexed triples and the layouts made of them, each built once when it is first asked for (or anew each time, without cache)."""
 
-    def __init__(self, indexed: DataFrame, n_parts: int, chunk: int, cache: bool):
-        self.triples, self.n_parts, self.chunk, self.cache, self.layouts, self.many = indexed, n_parts, chunk, cache, {}, {}
+    def __init__(self, indexed: DataFrame, n_parts: int, chunk: int, cache: bool, base: DataFrame | None = None):
+        self.triples, self.n_parts, self.chunk, self.cache, self.layouts, self.many, self.base = indexed, n_parts, chunk, cache, {}, {}, base
 
     def packed(self, side: str) -> DataFrame:
         if side not in self.layouts or not self.cache:
@@ -153,12 +153,44 @@ class _Data:
 
     def release(self) -> None:
         if self.cache:
-            for kept in (self.triples, *self.layouts.values()):
+            for kept in (*self.layouts.values(), self.triples, *([self.base] if self.base is not None else [])):
                 kept.unpersist()
 
 
+@dataclass
+class Prepared:
+    """Indexed interactions and their layouts, for one fit or for several with other parameters; ``release`` drops what is cached."""
+
+    users: DataFrame
+    items: DataFrame
+    size: dict[str, int]
+    nnz: int
+    data: _Data
+
+    def release(self) -> None:
+        self.data.release()
+
+
+def prepare(inter: DataFrame, n_parts: int | None = None, chunk: int = 65_536, keep_zero: bool = False, cache: bool = True) -> Prepared:
+    """Index the ids of ``inter`` and renumber it, once."""
+    base = checked(inter, keep_zero).select("user", "item", "rating")
+    base = base.persist() if cache else base
+    users, items = (index_ids(base, s) for s in ("user", "item"))
+    size = {"user": users.count(), "item": items.count()}
+    if not size["user"]:
+        base.unpersist()
+        raise ValueError("no interactions")
+    renumbered = lambda t, s: t.select(F.col("id").alias(f"_{s}"), F.col("idx").alias(f"{s}_idx"))
+    indexed = base.join(renumbered(users, "user"), base["user"] == F.col("_user")).join(renumbered(items, "item"), base["item"] == F.col("_item")).select(F.col("user_idx").alias("user"), F.col("item_idx").alias("item"), "rating")
+    indexed = indexed.persist() if cache else indexed
+    nnz = indexed.count()
+    # cached layouts keep their partitions for the whole fit, so their number follows the data
+    n_parts = n_parts or max(min(inter.sparkSession.sparkContext.defaultParallelism, 64), -(-nnz // PART_ENTRIES))
+    return Prepared(users, items, size, nnz, _Data(indexed, n_parts, chunk, cache, base))
+
+
 def fit_als(
-    inter: DataFrame,
+    inter: DataFrame | Prepared,
     rank: int = 10,
     iters: int = 15,
     reg: float = 0.1,
@@ -180,7 +212,7 @@ def fit_als(
 ) -> LatentModel:
     """Fix one factor, re-compute the other, swap; ``iters`` times or until the objective falls by less than ``tol`` of itself.
 
-    ``inter`` has one row a pair. Ids are indexed; triples and the layouts that the strategy reads are built once and kept
+    ``inter`` has one row a pair, or is what ``prepare`` made of such a table. Ids are indexed; triples and the layouts that the strategy reads are built once and kept
     for the fit (``layout_cache=False`` re-reads and re-shuffles them every half-step, as separate jobs would). Each half-step is
     materialised before the next begins, so lineage stays short, and nothing stays cached after the fit. A row without interactions has no factor.
 
@@ -202,23 +234,10 @@ def fit_als(
         return _fit_ranking(checked(inter, keep_zero), rank, iters, reg, strategy)
     if strategy != "auto":
         halfstep.require(strategy, mode, rank)
-    spark, cluster = inter.sparkSession, cluster or ClusterSpec()
-    base = checked(inter, keep_zero)
-    base = base.select("user", "item", "rating").persist() if layout_cache else base.select("user", "item", "rating")
-    users, items = (index_ids(base, s) for s in ("user", "item"))
-    n_users, n_items = users.count(), items.count()
-    if not n_users:
-        base.unpersist()
-        raise ValueError("no interactions")
-    renumbered = lambda t, s: t.select(F.col("id").alias(f"_{s}"), F.col("idx").alias(f"{s}_idx"))
-    indexed = base.join(renumbered(users, "user"), base["user"] == F.col("_user")).join(renumbered(items, "item"), base["item"] == F.col("_item")).select(F.col("user_idx").alias("user"), F.col("item_idx").alias("item"), "rating")
-    if layout_cache:
-        indexed = indexed.persist()
-    nnz = indexed.count()
-    base.unpersist()
-    # cached layouts keep their partitions for the whole fit, so their number follows the data
-    n_parts = n_parts or max(min(spark.sparkContext.defaultParallelism, 64), -(-nnz // PART_ENTRIES))
-    data, size = _Data(indexed, n_parts, chunk, layout_cache), {"user": n_users, "item": n_items}
+    held = isinstance(inter, Prepared)
+    ready = inter if held else prepare(inter, n_parts, chunk, keep_zero, layout_cache)
+    spark, cluster, data, size, nnz = ready.users.sparkSession, cluster or ClusterSpec(), ready.data, ready.size, ready.nnz
+    n_users, n_items, indexed, users, items = size["user"], size["item"], ready.data.triples, ready.users, ready.items
     blocks = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-nnz * 20 // BLOCK_BYTES))
     if init == "hash":
         fixed = _Factor(rank, n_items, max_factor_bytes, table=hash_factors(spark.range(n_items), rank)) if n_items * rank * 8 > max_factor_bytes else _Factor(rank, n_items, max_factor_bytes, shared=SharedFactor(spark, initial(n_items, rank, init, seed)))
@@ -233,6 +252,7 @@ def fit_als(
                 fixed, n = now[halfstep.other(side)], size[side]
                 chosen = strategy if strategy != "auto" else plan[side]
                 began = time.perf_counter()
+                spark.sparkContext.setJobDescription(f"als iteration {iteration}: {side} half-step by {chosen}, rank {rank}")
                 if chosen == "gram_push" and side == "user":
                     out, push = halfstep.gram_push(data.packed("user"), fixed.shared(), rank, reg, mode, steps, data.heavy("user"))
                 elif chosen == "gram_push":
@@ -267,7 +287,9 @@ def fit_als(
         for side, ids in (("user", users), ("item", items)):
             named[side] = ids.join(now[side].kept().withColumnRenamed("id", "idx"), "idx").select("id", *columns(rank))
     finally:
-        data.release()
+        spark.sparkContext.setJobDescription(None)
+        if not held:
+            ready.release()
         for factor in now.values():
             factor.close()
     params = {"reg": reg, "mode": mode, "iters": iters, "alpha": alpha, "seed": seed, "nnz": nnz, "users": n_users, "items": n_items}

@@ -8,24 +8,25 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from latentjoin.operators import metrics
-from latentjoin.operators.als import alternate_sql, fit_als
+from latentjoin.operators.als import alternate_sql, fit_als, prepare
 from latentjoin.operators.split import by_hash
 
 
 def grid_search(inter: DataFrame, ranks: list[int], regs: list[float], folds: int = 3, iters: int = 5, seed: int = 42, **how) -> list[dict]:
     """Held-out RMSE of each setting, best first; folds are hashes of pairs, so every engine and run cuts them alike."""
-    parts = by_hash(inter, folds, seed).persist()
-    out = []
-    for rank in ranks:
-        for reg in regs:
-            scores = []
-            for fold in range(folds):
-                model = fit_als(parts.where(F.col("fold") != fold).drop("fold"), rank, iters, reg, seed=seed, **how)
-                err = metrics.errors(model.user_factors, model.item_factors, parts.where(F.col("fold") == fold), rank)
-                scores.append(metrics.rmse(err).first())
-            n = sum(s.n for s in scores)
-            out.append({"rank": rank, "reg": reg, "rmse": (sum(s.rmse**2 * s.n for s in scores if s.n) / n) ** 0.5 if n else None, "n": n})
+    parts, scores = by_hash(inter, folds, seed).persist(), {(rank, reg): [] for rank in ranks for reg in regs}
+    for fold in range(folds):
+        # ids and layouts depend on the fold alone: built once for all settings
+        ready, test = prepare(parts.where(F.col("fold") != fold).drop("fold")), parts.where(F.col("fold") == fold)
+        for rank, reg in scores:
+            model = fit_als(ready, rank, iters, reg, seed=seed, **how)
+            scores[rank, reg].append(metrics.rmse(metrics.errors(model.user_factors, model.item_factors, test, rank)).first())
+        ready.release()
     parts.unpersist()
+    out = []
+    for (rank, reg), found in scores.items():
+        n = sum(s.n for s in found)
+        out.append({"rank": rank, "reg": reg, "rmse": (sum(s.rmse**2 * s.n for s in found if s.n) / n) ** 0.5 if n else None, "n": n})
     return sorted(out, key=lambda x: (x["rmse"] is None, x["rmse"]))
 
 

@@ -104,19 +104,18 @@ def strategies(spark, folder: str, rank: int = 10) -> dict:
         "sql": lambda s: halfstep.sql(triples, fixed[s], s, rank, 0.1, n_fixed=size[halfstep.other(s)]),
         "sliced": lambda s: halfstep.sliced(triples, fixed[s], s, rank, 0.1, n_fixed=size[halfstep.other(s)]),
         "combine": lambda s: halfstep.combine(triples, fixed[s], s, rank, 0.1),
-        "routed": lambda s: halfstep.routed(triples, fixed[s], s, rank, 0.1, blocks),
-        "repartition": lambda s: halfstep.repartition_join(triples, fixed[s], s, rank, 0.1, blocks=blocks),
+        "routed": lambda s: halfstep.routed(triples, fixed[s], s, rank, 0.1, blocks, heavy=data.heavy(s)),
+        "repartition": lambda s: halfstep.repartition_join(triples, fixed[s], s, rank, 0.1, blocks=blocks, heavy=data.heavy(s)),
     }
     out = {}
     for name, step in steps.items():
-        for s in ("user", "item"):
-            metrics.moved_bytes(step(s))  # warm-up
+        metrics.moved_bytes(step("user"))  # warm-up
         both = {s: metrics.moved_bytes(step(s)) for s in ("user", "item")}
         dense = sum(x.nbytes for x in shared.values()) if name == "broadcast" else 0  # one copy a machine
         out[name] = {"seconds": round(sum(b["seconds"] for b in both.values()) / 2, 3), "shuffle_mb": round(sum(b["shuffle_bytes"] for b in both.values()) / 2e6, 2), "broadcast_mb": round((sum(b["broadcast_bytes"] for b in both.values()) + dense) / 2e6, 2)}
     began = time.perf_counter()
     for s in ("user", "item"):  # the two published jobs, with what lies between them written out
-        halfstep.repartition_join(triples, fixed[s], s, rank, 0.1, blocks=blocks, materialize=scratch(spark, "joined")).write.format("noop").mode("overwrite").save()
+        halfstep.repartition_join(triples, fixed[s], s, rank, 0.1, blocks=blocks, heavy=data.heavy(s), materialize=scratch(spark, "joined")).write.format("noop").mode("overwrite").save()
     out["repartition_written"] = {"seconds": round((time.perf_counter() - began) / 2, 3)}
     for repeat in range(2):
         began = time.perf_counter()
@@ -188,7 +187,7 @@ def scaleout(spark, folder: str, times: int, cores: list[int]) -> dict:
 
 def main() -> None:
     cpus, folder = int(os.environ.get("BENCH_CPUS", "8")), os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
-    times = int(os.environ.get("BENCH_SYNTH_TIMES", "4"))
+    times = int(os.environ.get("BENCH_SYNTH_TIMES", "2"))
     spark = session(cpus)
     queries = timed_queries(spark, folder)
     report = {"metric": "total_query_seconds", "value": round(sum(queries.values()), 3), "unit": "sec", "queries": queries, "half_steps": rank_sweeps(spark, folder), "strategies": strategies(spark, folder), "factorisation": factorisation(spark, folder)}

@@ -142,13 +142,14 @@ class _Data:
 
     def packed(self, side: str) -> DataFrame:
         if side not in self.layouts or not self.cache:
-            rows = pack(self.triples, side, halfstep.other(side), self.n_parts, self.chunk)
+            rows = pack(self.triples, side, halfstep.other(side), self.n_parts, self.chunk, self.heavy(side))
             self.layouts[side] = rows.persist() if self.cache else rows
         return self.layouts[side]
 
     def heavy(self, side: str) -> bool:
+        """Whether a row has more entries than a chunk holds."""
         if side not in self.many:
-            self.many[side] = bool(self.packed(side).where("chunk > 0").limit(1).count())
+            self.many[side] = (self.triples.groupBy(side).count().agg(F.max("count")).first()[0] or 0) > self.chunk
         return self.many[side]
 
     def release(self) -> None:
@@ -267,7 +268,7 @@ def fit_als(
                     out = halfstep.combine(data.triples, fixed.table(), side, rank, reg, mode)
                 else:
                     step = halfstep.routed if chosen == "routed" else halfstep.repartition_join
-                    out = step(data.triples, fixed.table(), side, rank, reg, mode=mode, alpha=alpha, steps=steps, blocks=blocks, chunk=chunk)
+                    out = step(data.triples, fixed.table(), side, rank, reg, mode=mode, alpha=alpha, steps=steps, blocks=blocks, chunk=data.chunk, heavy=data.heavy(side))
                 if chosen in ("broadcast", "gram_push"):
                     fresh = _Factor(rank, n, max_factor_bytes, shared=settle(out, rank, n, max_factor_bytes))
                 else:

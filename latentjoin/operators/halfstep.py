@@ -115,13 +115,14 @@ def _factor_schema(rank: int) -> tuple[str, pa.Schema]:
     return f"id long, {', '.join(f'{c} double' for c in columns(rank))}", pa.schema([("id", pa.int64()), *[(c, pa.float64()) for c in columns(rank)]])
 
 
-def _with_blocks(inter: DataFrame, side: str, blocks: int, chunk: int) -> tuple[DataFrame, bool]:
-    """``inter`` with ``block`` and ``heavy``: rows of over ``chunk`` entries are dealt over several blocks by the fixed id."""
-    fixed = other(side)
+def _with_blocks(inter: DataFrame, side: str, blocks: int, chunk: int, heavy: bool | None = None) -> tuple[DataFrame, bool]:
+    """``inter`` with ``block`` and ``heavy``: rows of over ``chunk`` entries are dealt over several blocks by the fixed id. ``heavy`` says whether there are any, if known."""
+    fixed, rows = other(side), inter.select(side, other(side), "rating")
     counts = inter.groupBy(side).agg(F.ceil(F.count("*") / chunk).cast("int").alias("_chunks")).where("_chunks > 1")
-    counts = stored(counts, "heavy")
-    rows = inter.select(side, fixed, "rating")
-    if not counts.limit(1).count():
+    if heavy is None:
+        counts = stored(counts, "heavy")
+        heavy = bool(counts.limit(1).count())
+    if not heavy:
         return rows.withColumn("block", F.pmod(F.xxhash64(side), F.lit(blocks)).cast("int")).withColumn("heavy", F.lit(False)), False
     dealt = rows.join(counts, side, "left").withColumn("heavy", F.col("_chunks").isNotNull())
     part = F.when(F.col("heavy"), F.pmod(F.xxhash64(fixed), F.col("_chunks"))).otherwise(0)
@@ -141,7 +142,7 @@ def _solve_blocks(light: DataFrame, heavy: DataFrame | None, rank: int, reg: flo
     return light.unionByName(solve_partials(heavy, gram, rank, reg, mode, steps))
 
 
-def repartition_join(inter: DataFrame, factors: DataFrame, side: str, rank: int, reg: float, mode: str = "explicit_weighted", kind: str = "merge", materialize: str | None = None, alpha: float = 1.0, steps: int = 3, blocks: int | None = None, chunk: int = 65_536) -> DataFrame:
+def repartition_join(inter: DataFrame, factors: DataFrame, side: str, rank: int, reg: float, mode: str = "explicit_weighted", kind: str = "merge", materialize: str | None = None, alpha: float = 1.0, steps: int = 3, blocks: int | None = None, chunk: int = 65_536, heavy: bool | None = None) -> DataFrame:
     """The comparison method in its two jobs: join by the fixed id (written to ``materialize``, if given), then all
     ratings and vectors of a row travel to it and are solved there.
 
@@ -150,7 +151,7 @@ def repartition_join(inter: DataFrame, factors: DataFrame, side: str, rank: int,
     """
     fixed, names, spark = other(side), columns(rank), inter.sparkSession
     blocks = blocks or int(spark.conf.get("spark.sql.shuffle.partitions"))
-    dealt, many = _with_blocks(inter, side, blocks, chunk)
+    dealt, many = _with_blocks(inter, side, blocks, chunk, heavy)
     joined = dealt.join(factors.withColumnRenamed("id", fixed).hint(kind), fixed).select("block", "heavy", side, "rating", *names)
     if materialize:
         joined.write.mode("overwrite").parquet(materialize)
@@ -175,8 +176,8 @@ def repartition_join(inter: DataFrame, factors: DataFrame, side: str, rank: int,
         return _partials(rows, found, rank)
 
     light = joined.where("not heavy").groupBy("block").applyInArrow(solve, text)
-    heavy = joined.where("heavy").groupBy("block").applyInArrow(partial, _partial_schema()) if many else None
-    return _solve_blocks(light, heavy, rank, reg, mode, gram, steps)
+    rest = joined.where("heavy").groupBy("block").applyInArrow(partial, _partial_schema()) if many else None
+    return _solve_blocks(light, rest, rank, reg, mode, gram, steps)
 
 
 def sliced(inter: DataFrame, factors: DataFrame, side: str, rank: int, reg: float, mode: str = "explicit_weighted", slices: int = 4, n_fixed: int | None = None, limit: int = 1 << 30) -> DataFrame:
@@ -390,7 +391,7 @@ def gram_push(packed: DataFrame, fixed: Dense, rank: int, reg: float, mode: str
     return solved.unionByName(rest) if heavy else solved, both.where("tag = 1").drop("tag")
 
 
-def routed(inter: DataFrame, factors: DataFrame, side: str, rank: int, reg: float, blocks: int, mode: str = "explicit_weighted", alpha: float = 1.0, steps: int = 3, chunk: int = 65_536) -> DataFrame:
+def routed(inter: DataFrame, factors: DataFrame, side: str, rank: int, reg: float, blocks: int, mode: str = "explicit_weighted", alpha: float = 1.0, steps: int = 3, chunk: int = 65_536, heavy: bool | None = None) -> DataFrame:
     """Both sides huge: each fixed vector goes once to every block of solved ids that needs it, and the block solves.
 
     A block holds its rows' interactions and the vectors they touch, so its size is set by ``blocks``; no side is
@@ -398,7 +399,7 @@ def routed(inter: DataFrame, factors: DataFrame, side: str, rank: int, reg: floa
     give partial systems.
     """
     fixed, names = other(side), columns(rank)
-    dealt, many = _with_blocks(inter, side, blocks, chunk)
+    dealt, many = _with_blocks(inter, side, blocks, chunk, heavy)
     # new names for the right side's columns: both sides come from the same table
     needed = dealt.select("block", fixed).distinct().join(factors.withColumnRenamed("id", fixed).hint("merge"), fixed).select(F.col("block").alias("to"), F.col(fixed).alias("fixed"), *names)
     gram = gram_of(factors, rank) if mode == "implicit" else None
@@ -425,8 +426,8 @@ def routed(inter: DataFrame, factors: DataFrame, side: str, rank: int, reg: floa
 
     send = lambda rows, make, kind: rows.groupBy("block").cogroup(needed.groupBy("to")).applyInArrow(make, kind)
     light = send(dealt.where("not heavy"), solve, text)
-    heavy = send(dealt.where("heavy"), partial, _partial_schema()) if many else None
-    return _solve_blocks(light, heavy, rank, reg, mode, gram, steps)
+    rest = send(dealt.where("heavy"), partial, _partial_schema()) if many else None
+    return _solve_blocks(light, rest, rank, reg, mode, gram, steps)
 
 
 def share(spark: SparkSession, factors: DataFrame, rank: int, n: int, limit: int = 8 << 30) -> Dense:

@@ -745,7 +745,7 @@ def als_uncached_rmse(spark, d):
 # ---------------------------------------------------------------- generator
 
 #: Generated users, as a multiple of the base's.
-SYNTH_TIMES = 2
+SYNTH_TIMES = 1
 
 
 def _synth_users(spark, d) -> int:

@@ -117,6 +117,7 @@ def test_signatures_estimate_similarity():
 
 
 def test_language_model_base_and_normalisation(spark, docs):
+    docs = docs.select("doc_id", "text").unionByName(spark.createDataFrame([(300, "long words " * 20_000)], "doc_id long, text string")).withColumn("score", F.lit("clash")).withColumn("held_out", F.lit(1))
     held = F.pmod(F.crc32(F.col("doc_id").cast("string").cast("binary")), F.lit(7)) == 2
     rows = docs.collect()
     tok = [re.findall(rb"[^\x20\x09-\x0D]+", (r.text or "").lower().encode()) + [b""] for r in rows]

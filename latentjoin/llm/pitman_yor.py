@@ -30,6 +30,8 @@ from pyspark.sql import functions as F
 from latentjoin.llm.shared import get_file, open_store, put_file, scratch, slices, stored
 
 CONTEXTS, SAMPLES = 1 << 18, 3
+#: Scores are sums of whole numbers of this.
+UNIT = 1e-10
 #: Bytes of text for each partition of words.
 PART_BYTES = 5 << 20
 #: Discount and strength of context restaurants and of their parent.
@@ -68,7 +70,7 @@ def _pack(words: list[bytes], counts: np.ndarray, text: np.ndarray, context: np.
     wide = "<u4" if len(text) and text.max() > 65535 else "<u2"
     far = "<u4" if len(context) and context.max() > 65535 else "<u2"
     body = [np.fromiter(map(len, words), "<u4", len(words)).tobytes(), b"".join(words), _planes(counts, "<u4"), _planes(step, wide), _planes(context, far), times.astype("u1").tobytes()]
-    return struct.pack("<IIBBI", len(words), len(text), int(wide[-1]), int(far[-1]), len(body[1])) + zstandard.ZstdCompressor(level=1).compress(b"".join(body))
+    return struct.pack("<IIBBI", len(words), len(text), int(wide[-1]), int(far[-1]), len(body[1])) + zstandard.ZstdCompressor(level=3).compress(b"".join(body))
 
 
 def _unpack(blob: bytes) -> tuple[list[bytes], np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -115,8 +117,14 @@ def occurrences(df: DataFrame, held: Column, partitions: int, id_col: str, text_
                 part = ((hashed >> np.uint64(32)) % np.uint64(partitions)).astype(np.int64)
                 by_part = np.argsort(part, kind="stable")  # words get numbers in the order of their partitions
                 words, part = [words[k] for k in by_part.tolist()], part[by_part]
-                code = np.argsort(by_part, kind="stable")[code]
-                key, times = np.unique((code * n + text) * contexts + context, return_counts=True)
+                key = np.argsort(by_part, kind="stable")[code]
+                del code, before  # a slice's arrays are the most that a worker holds
+                key *= n
+                key += text
+                key *= contexts
+                key += context
+                del text, context
+                key, times = np.unique(key, return_counts=True)
                 more = (times + 254) // 255  # entries hold up to 255 occurrences
                 key, times = np.repeat(key, more), np.where(np.arange(more.sum()) == np.repeat(np.cumsum(more) - 1, more), np.repeat(times - 255 * (more - 1), more), 255)
                 context, key = key % contexts, key // contexts
@@ -433,7 +441,7 @@ def score_documents(df: DataFrame, held: Column, id_col: str = "doc_id", text_co
     Counting and scoring take a partition's words by groups of about ``slices_at_once`` slices of texts, so that a word
     of every text does not gather in one task; seating takes a partition's word and context counts, which are bounded
     by words times contexts. Of ``burn + SAMPLES`` sweeps the last ones are kept. The number of partitions follows the bytes of text; scores do not depend
-    on it, but for the last bits of sums. Very long texts are slices of their own; there are no ties; ``df`` may hold other columns of any name.
+    on it. Very long texts are slices of their own; there are no ties; ``df`` may hold other columns of any name.
     """
     n = partitions or max(8, math.ceil((df.agg(F.sum(F.octet_length(text_col))).first()[0] or 0) / PART_BYTES))
     data = stored(occurrences(df, F.coalesce(held, F.lit(False)), n, id_col, text_col, contexts), "occurrences")
@@ -535,30 +543,33 @@ def score_documents(df: DataFrame, held: Column, id_col: str = "doc_id", text_co
             parent = (number(f"parent{s}") + (ROOT[1] + ROOT[0] * t) / (known + 1)) / (ROOT[1] + c)
             there = number("pair_count") - LEAF[0] * number(f"tables{s}")
             mean = mean + (there[at] + (LEAF[1] + LEAF[0] * all_tables[s])[context] * parent[word]) / (LEAF[1] + seated)[context]
-        columns = [seen > 0, np.log10((seen + 1) / (train_tokens + known + 1)), np.log10(mean / SAMPLES)]
+        # logarithms as whole numbers of 1e-10: their sums are exact in any order and pack well
+        columns = [seen > 0, *(np.rint(-np.log10(x) / UNIT) for x in ((seen + 1) / (train_tokens + known + 1), mean / SAMPLES))]
         rows, begin = [], 0
         for first, texts_here, end in own.slices:
             some = slice(begin, end)
             met = np.flatnonzero(np.bincount(own.text[some], minlength=texts_here))
             added = [np.bincount(own.text[some], own.times[some] * v[some], texts_here)[met] for v in columns]
-            blob = met.astype("<u4").tobytes() + added[0].astype("<u4").tobytes() + added[1].tobytes() + added[2].tobytes()
+            blob = b"".join([_planes(np.diff(met, prepend=0), "<u4"), _planes(added[0], "<u4"), _planes(added[1], "<i8"), _planes(added[2], "<i8")])
             rows.append((first, texts_here, zstandard.ZstdCompressor(level=1).compress(blob)))
             begin = end
         return pa.table(list(map(list, zip(*rows, strict=True))), schema=parts_schema)
 
     def whole(table: pa.Table) -> pa.Table:
-        """Sums of a slice's texts over all partitions; floats are added in the order of the partitions' bytes, so reruns agree."""
+        """Sums of a slice's texts over all partitions."""
         import zstandard
 
         texts_here = table["n"][0].as_py()
-        total = np.zeros((3, texts_here))
-        for blob in sorted(map(zstandard.ZstdDecompressor().decompress, table["blob"].to_pylist())):
-            m = len(blob) // 24
-            met = np.frombuffer(blob, "<u4", m)
-            total[0, met] += np.frombuffer(blob, "<u4", m, 4 * m)
-            total[1:, met] += np.frombuffer(blob, "<f8", 2 * m, 8 * m).reshape(2, m)
+        total = np.zeros((3, texts_here), np.int64)
+        for packed in table["blob"]:
+            body = np.frombuffer(zstandard.ZstdDecompressor().decompress(packed.as_py()), "u1")
+            m = len(body) // 24
+            met = np.cumsum(_from_planes(body[: 4 * m], "<u4"), dtype=np.int64)
+            total[0, met] += _from_planes(body[4 * m : 8 * m], "<u4")
+            total[1, met] += _from_planes(body[8 * m : 16 * m], "<i8")
+            total[2, met] += _from_planes(body[16 * m :], "<i8")
         keys = table["slice"][0].as_py() + np.arange(texts_here)
-        return pa.table([keys, total[0].astype("i8"), total[1], total[2]], schema=sums_schema)
+        return pa.table([keys, total[0], -UNIT * total[1], -UNIT * total[2]], schema=sums_schema)
 
     restaurants = base.select("part", "words", "pairs").withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
     parts = blobs.groupBy("part", "salt").cogroup(restaurants.groupBy("part", "salt")).applyInArrow(partial, "slice long, n long, blob binary")

@@ -280,7 +280,7 @@ def test_seating_does_not_depend_on_partitions():
 def test_scores_do_not_depend_on_partitions(spark, docs):
     held = F.pmod("doc_id", F.lit(5)) == 2
     a, b = ([(r.doc_id, r.score) for r in pitman_yor.score_documents(docs, held, partitions=n).orderBy("doc_id", "n_tokens", "score").collect()] for n in (4, 16))
-    assert [x[0] for x in a] == [x[0] for x in b] and np.allclose([x[1] for x in a], [x[1] for x in b], rtol=1e-12)
+    assert a == b
 
 
 def test_draws_by_key_have_their_distributions():

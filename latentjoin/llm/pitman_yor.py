@@ -27,7 +27,7 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from latentjoin.llm.shared import get_file, open_store, put_file, scratch, slices, stored
+from latentjoin.llm.shared import get_file, open_store, put_file, scratch, settle, slices, stored, trim
 
 CONTEXTS, SAMPLES = 1 << 18, 3
 #: Scores are sums of whole numbers of this.
@@ -106,6 +106,7 @@ def occurrences(df: DataFrame, held: Column, partitions: int, id_col: str, text_
         from pyspark import TaskContext
 
         base = TaskContext.get().partitionId() << 36
+        settle(__name__)
         for batch in batches:
             for rows in slices(batch):
                 words, code, number = _tokens(rows.column(2))
@@ -142,6 +143,8 @@ def occurrences(df: DataFrame, held: Column, partitions: int, id_col: str, text_
                 flags = np.packbits(rows.column(1).to_numpy(zero_copy_only=False).astype(bool)).tobytes()
                 yield pa.RecordBatch.from_arrays([pa.array(np.array([part[s.start] for s in here], "i4")), pa.array(np.full(m, base)), pa.nulls(m, pa.int64()), pa.nulls(m, pa.bool_()), pa.array(np.full(m, n)), pa.array([struct.pack("<I", len(flags)) + flags + p for p in packed], pa.binary())], schema=out)
                 base += n
+                del words, hashed, key, times, context, code, part, packed
+                trim()
 
     return df.select(F.col(id_col).cast("long").alias("doc_id"), held.alias("held"), F.col(text_col).alias("text")).mapInArrow(run, "part int, key long, doc_id long, held_out boolean, n_tokens long, blob binary")
 

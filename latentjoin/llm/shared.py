@@ -117,6 +117,15 @@ def resident(owner: str, key, build: Callable):
     return held[1]
 
 
+def trim() -> None:
+    """Give memory that was freed back to the machine."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except OSError:  # another C library
+        pass
+
+
 def settle(owner: str) -> None:
     """Drop what other operators keep in this worker, and give the memory back: workers outlive a pipeline's stages."""
     others = [k for k in _RESIDENT if k != owner]
@@ -124,10 +133,7 @@ def settle(owner: str) -> None:
         for k in others:
             del _RESIDENT[k]
         gc.collect()
-        try:
-            ctypes.CDLL("libc.so.6").malloc_trim(0)
-        except OSError:  # another C library
-            pass
+        trim()
 
 
 def map_texts(

@@ -356,12 +356,12 @@ def fold_in(model: LatentModel, inter: DataFrame, reg: float | None = None, mode
     return halfstep.sql(checked(inter), model.item_factors, "user", model.rank, reg, mode, n_fixed=model.params.get("items"))
 
 
-def alternate_sql(inter: DataFrame, items: DataFrame, rank: int, reg: float, iters: int, mode: str = "explicit_weighted", alpha: float | None = None) -> tuple[DataFrame, DataFrame]:
-    """A few iterations as one declarative plan from hashed item vectors; for reports over small factors."""
+def alternate_sql(inter: DataFrame, items: DataFrame, rank: int, reg: float, iters: int, mode: str = "explicit_weighted", alpha: float | None = None, keep: bool = False) -> tuple[DataFrame, DataFrame]:
+    """A few iterations as one declarative plan from hashed item vectors; for reports over small factors. With ``keep`` each factor is written once and read again."""
     m = hash_factors(items, rank)
     n = {"item": items.count(), "user": inter.select("user").distinct().count()}  # bounds of what is broadcast
     how = (lambda f, s, k: halfstep.implicit_sql(inter, f, s, rank, reg, alpha, k)) if alpha is not None else (lambda f, s, k: halfstep.sql(inter, f, s, rank, reg, mode, n_fixed=k))
-    step = lambda f, s: how(f, s, n[halfstep.other(s)])
+    step = lambda f, s: stored(how(f, s, n[halfstep.other(s)]), "factor") if keep else how(f, s, n[halfstep.other(s)])
     u = m
     for _ in range(iters):
         u = step(m, "user")

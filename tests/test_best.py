@@ -48,7 +48,7 @@ def test_a_block_of_users_and_many_items_take_little_memory():
     tracemalloc.stop()
 
 
-@pytest.mark.parametrize("name", ["recommend_arrow_r2", "precision_at_n_r2", "score_all_r2"])
+@pytest.mark.parametrize("name", ["topn_r2", "recommend_arrow_r2", "precision_at_n_r2", "score_all_r2"])
 def test_no_query_makes_all_pairs(spark, sf, name):
     plan = workloads.QUERIES[name](spark, sf)._jdf.queryExecution().executedPlan().toString()
     assert "CartesianProduct" not in plan and "NestedLoop" not in plan and "MapInArrow" in plan

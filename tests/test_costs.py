@@ -65,3 +65,12 @@ def test_loop_planner():
     assert als._planned(n, size, 10, "implicit", costs.ClusterSpec()) == {"user": "broadcast", "item": "broadcast"}
     huge = als._planned(10**12, {"user": 10**10, "item": 10**9}, 100, "explicit_weighted", costs.ClusterSpec(machines=1000, tasks=16_000))
     assert set(huge.values()) <= {"routed", "combine", "repartition"}
+
+
+@pytest.mark.parametrize("name", ["cost_choice"])
+def test_costs_follow_the_given_tables(spark, sf, name):
+    from latentjoin import workloads
+
+    got = workloads.QUERIES[name](spark, sf)
+    assert {"orders.parquet", "lineitem.parquet", "events.parquet"} <= {f.rsplit("/", 1)[-1] for f in got.inputFiles()}
+    assert {(r.dataset, r["rank"]) for r in got.collect()} == {(k, rank) for k in ("cust_part", "cust_supp", "user_key") for rank in (10, 20, 50, 100)}

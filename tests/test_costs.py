@@ -67,7 +67,7 @@ def test_loop_planner():
     assert set(huge.values()) <= {"routed", "combine", "repartition"}
 
 
-@pytest.mark.parametrize("name", ["cost_choice", "cost_crossover", "cost_flops", "cost_memory_published"])
+@pytest.mark.parametrize("name", ["cost_choice", "cost_crossover", "cost_flops", "cost_memory_published", "cost_traffic_published"])
 def test_costs_follow_the_given_tables(spark, sf, name):
     from latentjoin import workloads
 

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -86,18 +88,67 @@ def _descend(u: np.ndarray, m: np.ndarray, rows: np.ndarray, cols: np.ndarray, v
         m[j] += rate * (e * a - reg * b)
 
 
-def fit_sgd(inter: DataFrame, rank: int = 10, epochs: int = 5, rate: float = 0.02, reg: float = 0.05, seed: int = 42, limit: int = 5_000_000) -> tuple[DataFrame, DataFrame]:
-    """The sequential method: visit pairs in random order and step against each one's gradient; on one machine, so guarded by size."""
-    if inter.limit(limit + 1).count() > limit:
-        raise ValueError(f"sequential descent is for up to {limit} interactions; use fit_sgd_blocks")
-    table = inter.select("user", "item", "rating").orderBy("user", "item").toArrow()
-    users, rows = np.unique(table["user"].to_numpy(), return_inverse=True)
-    items, cols = np.unique(table["item"].to_numpy(), return_inverse=True)
-    u, m = (np.stack([hash_value(ids.astype(np.int64), k) for k in range(1, rank + 1)], 1) / np.sqrt(rank) for ids in (users, items))
-    rng = np.random.default_rng(seed)
-    for _ in range(epochs):
-        _descend(u, m, rows, cols, table["rating"].to_numpy(), rate, reg, rng.permutation(len(rows)))
-    return _frame(inter, users, u), _frame(inter, items, m)
+def _descend_together(u: np.ndarray, m: np.ndarray, rows: np.ndarray, cols: np.ndarray, vals: np.ndarray, rate: float, reg: float, first_u: np.ndarray, first_m: np.ndarray) -> None:
+    """What ``_descend`` does in the order given: pairs that share no user and no item with an earlier one step together, which changes nothing.
+
+    ``first_u`` and ``first_m`` are whole numbers by row of ``u`` and ``m``, for use here. Where hardly any pair can go, steps are taken singly.
+    """
+    left = np.arange(len(rows))
+    while len(left):
+        r, c, place = rows[left], cols[left], np.arange(len(left))
+        first_u[r[::-1]], first_m[c[::-1]] = place[::-1], place[::-1]  # of equal indices the last assigned stays
+        ready = (first_u[r] == place) & (first_m[c] == place)
+        if ready.sum() < 16:
+            _descend(u, m, rows, cols, vals, rate, reg, left)
+            return
+        r, c = r[ready], c[ready]
+        a, b = u[r], m[c]
+        e = (vals[left[ready]] - np.einsum("ij,ij->i", a, b))[:, None]
+        u[r], m[c] = a + rate * (e * b - reg * a), b + rate * (e * a - reg * b)
+        left = left[~ready]
+
+
+def fit_sgd(inter: DataFrame, rank: int = 10, epochs: int = 5, rate: float = 0.02, reg: float = 0.05, seed: int = 42, factor_bytes: int = 1 << 28) -> tuple[DataFrame, DataFrame]:
+    """The sequential method: visit pairs in random order and step against each one's gradient, one after the other.
+
+    One task holds both factors (``factor_bytes`` at most) and reads any number of pairs as a stream, which is sorted by another hash in
+    each epoch; the order does not depend on partitions.
+    """
+    spark, names = inter.sparkSession, columns(rank)
+    ids = [inter.select(s).distinct().orderBy(s).toArrow()[s].to_numpy().astype(np.int64) for s in ("user", "item")]
+    if sum(map(len, ids)) * rank * 8 > factor_bytes:
+        raise ValueError(f"sequential descent holds both factors in one task, up to {factor_bytes} bytes; use fit_sgd_blocks")
+    shared = spark.sparkContext.broadcast(ids)
+
+    def renumber(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            places = [np.searchsorted(known, batch.column(k).to_numpy()).astype(np.int32) for k, known in enumerate(shared.value)]
+            yield pa.RecordBatch.from_arrays([*map(pa.array, places), batch.column(2).cast(pa.float64())], ["row", "col", "rating"])
+
+    pairs = stored(inter.select("user", "item", "rating").mapInArrow(renumber, "row int, col int, rating double"), "pairs")
+    state = [np.stack([hash_value(x, k) for k in range(1, rank + 1)], 1) / np.sqrt(rank) for x in ids]
+    if not epochs:
+        return _frame(inter, ids[0], state[0]), _frame(inter, ids[1], state[1])
+    for epoch in range(epochs):
+        start = spark.sparkContext.broadcast(state)
+
+        def descend(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            u, m = (x.copy() for x in start.value)
+            firsts = [np.zeros(len(x), np.int64) for x in (u, m)]
+            for batch in batches:
+                _descend_together(u, m, *(batch.column(k).to_numpy() for k in range(3)), rate, reg, *firsts)
+            for side, known, f in zip(("user", "item"), shared.value, (u, m), strict=True):
+                for at in range(0, len(f), 65_536):
+                    own = f[at : at + 65_536]
+                    yield pa.RecordBatch.from_arrays([pa.array([side] * len(own)), pa.array(known[at : at + 65_536]), *[pa.array(own[:, k].copy()) for k in range(rank)]], ["side", "id", *names])
+
+        turn = pairs.withColumn("key", F.xxhash64(F.lit(seed), F.lit(epoch), "row", "col")).repartition(1).sortWithinPartitions("key", "row", "col", "rating")
+        factors = stored(turn.select("row", "col", "rating").mapInArrow(descend, f"side string, id long, {', '.join(f'{c} double' for c in names)}"), "factors")
+        sides = [factors.where(F.col("side") == s).select("id", *names) for s in ("user", "item")]
+        if epoch + 1 < epochs:
+            tables = [t.orderBy("id").toArrow() for t in sides]
+            state = [np.stack([t[c].to_numpy() for c in names], 1) for t in tables]
+    return sides[0], sides[1]
 
 
 def _frame(like: DataFrame, ids: np.ndarray, f: np.ndarray) -> DataFrame:

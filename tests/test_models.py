@@ -252,6 +252,31 @@ def test_ranking_loss_never_rises(spark, sf):
     assert brute + 0.5 * sum((x @ x) for x in (*u.values(), *m.values())) == pytest.approx(history[-1]["objective"])
 
 
+def test_steps_together_equal_steps_one_by_one():
+    rng = np.random.default_rng(3)
+    for n_u, n_m in ((40, 60), (1, 300), (500, 500)):
+        rows, cols, vals = rng.integers(0, n_u, 3000), rng.integers(0, n_m, 3000), rng.normal(size=3000)
+        u, m = rng.normal(size=(n_u, 3)), rng.normal(size=(n_m, 3))
+        a, b = u.copy(), m.copy()
+        baselines._descend(u, m, rows, cols, vals, 0.02, 0.05, np.arange(3000))
+        baselines._descend_together(a, b, rows, cols, vals, 0.02, 0.05, np.zeros(n_u, np.int64), np.zeros(n_m, np.int64))
+        assert np.allclose(a, u, atol=1e-12) and np.allclose(b, m, atol=1e-12)
+
+
+def test_sequential_descent_streams_pairs_in_any_number(spark):
+    inter = spark.range(5_000_001).select((F.col("id") % 70_001).alias("user"), F.floor(F.col("id") / 70_001).alias("item"), F.lit(1.0).alias("rating"))
+    u, m = baselines.fit_sgd(inter, 1, 1)
+    assert (u.count(), m.count()) == (70_001, 72)
+    with pytest.raises(ValueError):
+        baselines.fit_sgd(inter, 1, 1, factor_bytes=1000)
+
+
+def test_sequential_descent_does_not_depend_on_partitions(spark, sf):
+    inter = cust_part(spark, sf).select("user", "item", "rating")
+    a, b = (baselines.fit_sgd(inter.repartition(n), 2, 2)[1].orderBy("id").collect() for n in (1, 5))
+    assert a == b
+
+
 def test_model_save_load_recommend_and_sql(spark, sf, tmp_path):
     from latentjoin import sqlapi
 

@@ -111,3 +111,15 @@ def test_windows_agree_on_tables_and_streams(spark, tmp_path):
     q.stop()
     table = ev.strength(spark.read.schema(ev.SCHEMA).parquet(src), "tumbling", "1 day")
     assert sorted(spark.table("windows").collect()) == sorted(table.collect())
+
+
+def test_data_source_is_driven_by_the_given_tables(spark, sf):
+    from latentjoin import workloads
+
+    rows = workloads.QUERIES["synth_source"](spark, sf).persist()
+    known = [{r[0] for r in tables.load(spark, sf, t, [k]).collect()} for t, k in (("customer", "c_custkey"), ("part", "p_partkey"))]
+    assert {r.user for r in rows.select("user").distinct().collect()} == known[0]
+    items = {r.item for r in rows.select("item").distinct().collect()}
+    assert items <= known[1] and len(items) > len(known[1]) / 2
+    assert {r.rating for r in rows.select("rating").distinct().collect()} == {1.0, 2.0, 3.0, 4.0, 5.0}
+    rows.unpersist()

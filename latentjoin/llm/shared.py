@@ -143,11 +143,12 @@ def map_texts(
     fields: list[T.StructField],
     make: Callable[[], Callable[[pa.Array], dict[str, list]]],
     most: int = 12 << 20,
+    lean: bool = False,
 ) -> DataFrame:
     """One output row per input row: the id column and ``fields``, computed from the text by Arrow batch.
 
     ``make`` runs once per task and returns a function from an Arrow array of texts to columns by name.
-    Rows are handled in slices of about ``most`` bytes, so one batch of long texts does not swell a worker.
+    Rows are handled in slices of about ``most`` bytes, so one batch of long texts does not swell a worker; ``lean`` gives memory back after each.
     """
     schema, owner = T.StructType([df.schema[id_col], *fields]), make.__module__
 
@@ -163,6 +164,8 @@ def map_texts(
                     [part.column(0).cast(out.field(0).type), *(pa.array(columns[f.name], out.field(f.name).type) for f in fields)],
                     schema=out,
                 )
+                if lean:
+                    trim()
 
     return df.select(id_col, text_col).mapInArrow(run, schema)
 
